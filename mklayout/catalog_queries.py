@@ -1,0 +1,13 @@
+"""Registry of the engine's queries and their DuckDB equivalents."""
+
+
+def flagship(spark, sf_dir):
+    return spark.read.parquet(f"{sf_dir}/orders.parquet").groupBy("o_custkey").count()
+
+
+def queries():
+    return {}
+
+
+def oracle_sql():
+    return {}
