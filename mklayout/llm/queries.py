@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from .packing import op3_packing
 from .simhash import op8_simhash
+from .token_files import op2_simple8b
 
 
 def queries():
-    return {"op8_simhash": op8_simhash}
+    return {f.__name__: f for f in (op2_simple8b, op3_packing, op8_simhash)}
 
 
 def oracle_sql():
