@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+from .matroska import op6_matroska
 from .packing import op3_packing
 from .simhash import op8_simhash
 from .token_files import op2_simple8b
+from .warc import ORACLE as WARC_SQL
+from .warc import op5_warc
 
 
 def queries():
-    return {f.__name__: f for f in (op2_simple8b, op3_packing, op8_simhash)}
+    return {f.__name__: f for f in (op2_simple8b, op3_packing, op5_warc, op6_matroska, op8_simhash)}
 
 
 def oracle_sql():
-    return {}
+    return {"op5_warc": WARC_SQL}
