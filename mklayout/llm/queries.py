@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from .hilbert_ann import op10_hilbert
+from .hmm_lm import op9_hmm
 from .matroska import op6_matroska
 from .packing import op3_packing
 from .simhash import op8_simhash
@@ -12,7 +13,7 @@ from .warc import op5_warc
 
 
 def queries():
-    return {f.__name__: f for f in (op2_simple8b, op3_packing, op5_warc, op6_matroska, op8_simhash, op10_hilbert)}
+    return {f.__name__: f for f in (op2_simple8b, op3_packing, op5_warc, op6_matroska, op8_simhash, op9_hmm, op10_hilbert)}
 
 
 def oracle_sql():
