@@ -14,8 +14,8 @@ from .common import LOWER, batch, staged, utf8
 from .components import components
 
 BITS = 64
-#: Two segments: a pair at distance 3 or less differs by at most one bit in one of them.
-SEGMENTS = ((32, 32), (0, 32))
+#: For similarity: words of a shingle, 64-bit words of a fingerprint, bits in which linked ones may differ.
+WIDE_SHINGLE, WIDE_WORDS, WIDE_RADIUS = 5, 4, 42
 #: Stored fingerprints compared at once with the probes of one bucket.
 BLOCK = 2048
 
@@ -47,11 +47,15 @@ def fingerprints(df: DataFrame, text: str = "text", out: str = "fingerprint", sh
     return df.withColumn(out, udf(F.col(text)))
 
 
-def _forest(stored: np.ndarray, probes: np.ndarray, radius: int) -> list[tuple[int, int]]:
-    """Links that join what pairs (stored, probe) within radius join, at most one a member; by blocks, never all pairs."""
-    members = np.unique(np.concatenate([stored, probes]))
-    parent = np.arange(len(members))
-    rows, cols = np.searchsorted(members, stored), np.searchsorted(members, probes)
+def _near(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
+    """Whether rows of words of a and b differ by radius bits or less."""
+    return np.bitwise_count(a ^ b).sum(-1, dtype=np.int64) <= radius
+
+
+def _forest(prints: np.ndarray, nodes: np.ndarray, held: int, radius: int) -> list[tuple[int, int]]:
+    """Links of one bucket, whose first held rows are stored: they join what all its matches join, at most one a row; by blocks, never all pairs."""
+    names, row = np.unique(nodes, return_inverse=True)
+    parent = np.arange(len(names))
     out: list[tuple[int, int]] = []
 
     def find(i: int) -> int:
@@ -60,75 +64,107 @@ def _forest(stored: np.ndarray, probes: np.ndarray, radius: int) -> list[tuple[i
             i = parent[i]
         return i
 
-    for lo in range(0, len(stored), BLOCK):
-        part = stored[lo : lo + BLOCK]
-        for k, p in enumerate(probes):
-            near = np.flatnonzero(np.bitwise_count(part ^ p) <= radius) + lo
-            if not len(near):
-                continue
-            # one link for each tree touched
-            for r in np.unique(parent[rows[near]]):
-                a, b = find(int(r)), find(int(cols[k]))
-                if a != b:
-                    parent[max(a, b)] = min(a, b)
-                    out.append((int(members[a].view(np.int64)), int(members[b].view(np.int64))))
+    for lo in range(0, held, BLOCK):
+        stored = prints[lo : min(lo + BLOCK, held)]
+        for at in range(lo, len(prints), 128):
+            near = _near(stored[:, None], prints[None, at : at + 128], radius)
+            for k in np.flatnonzero(near.any(0)):
+                b = int(row[at + k])
+                for r in np.unique(parent[row[lo + np.flatnonzero(near[:, k])]]):  # one link for each tree touched
+                    x, y = find(int(r)), find(b)
+                    if x != y:
+                        parent[max(x, y)] = min(x, y)
+                        out.append((int(names[x]), int(names[y])))
     return out
 
 
-def links(prints: DataFrame, radius: int = 3) -> DataFrame:
-    """Links (src, dst) between distinct fingerprints (column fingerprint) at distance radius or less.
+def _small(prints: np.ndarray, nodes: np.ndarray, first: np.ndarray, size: np.ndarray, held: np.ndarray, radius: int):
+    """Matches (stored row, later row) of many small buckets at once."""
+    n = held * size
+    for lo in range(0, len(n), 1 << 14):
+        f, s, m = first[lo : lo + (1 << 14)], size[lo : lo + (1 << 14)], n[lo : lo + (1 << 14)]
+        k = np.arange(m.sum()) - np.repeat(np.cumsum(m) - m, m)
+        i = np.repeat(f, m) + k // np.repeat(s, m)
+        j = np.repeat(f, m) + k % np.repeat(s, m)
+        keep = (i < j) & (nodes[i] != nodes[j])
+        i, j = i[keep], j[keep]
+        ok = _near(prints[i], prints[j], radius)
+        yield nodes[i[ok]], nodes[j[ok]]
+
 
-    Every fingerprint is stored under each 32-bit segment and probes the segment's Hamming ball of radius one; as the
-    pair's member with the set bit reaches the other by clearing it, only cleared bits are enumerated. Links suffice
-    to join exactly what all pairs would join: a bucket adds at most one link for each of its members.
+def bucket_links(rows: DataFrame, words: int, radius: int) -> DataFrame:
+    """rows(tab, key, held, node, f0, f1, ..) -> links (src, dst) of nodes whose fingerprints meet in a bucket and are near.
+
+    Buckets are sorted runs of a hash partition, so none is ever a group in memory twice; only buckets with something
+    stored and something else are looked at.
     """
-    if radius > 3:
-        raise ValueError("two segments with balls of radius one find distances up to 3")
-    tables = F.explode(F.array(*[F.struct(F.lit(t).alias("tab"), F.shiftrightunsigned("fingerprint", shift).bitwiseAND(F.lit((1 << width) - 1)).alias("key")) for t, (shift, width) in enumerate(SEGMENTS)]))
-    stored = prints.select("fingerprint", tables.alias("t")).select("fingerprint", "t.tab", "t.key")
-    bits = F.sequence(F.lit(0), F.lit(31))
-    power = lambda b: F.call_function("shiftleft", F.lit(1).cast("long"), b)
-    ball = F.transform(F.filter(bits, lambda b: F.col("key").bitwiseAND(power(b)) != 0), lambda b: F.col("key") - power(b))
-    probes = stored.select("fingerprint", "tab", F.explode(ball).alias("key"))
-    rows = stored.select("tab", "key", "fingerprint", F.lit(True).alias("held")).union(probes.select("tab", "key", "fingerprint", F.lit(False).alias("held")))
-    n = int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = rows.repartition(n, "tab", "key").sortWithinPartitions("tab", "key", F.desc("held"))
+    n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    names = [f"f{i}" for i in range(words)]
+    dealt = rows.select("tab", "key", "held", "node", *names).repartition(n, "tab", "key").sortWithinPartitions("tab", "key", F.desc("held"))
     schema = pa.schema([("src", pa.int64()), ("dst", pa.int64())])
 
     def match(batches):
         kept = None
         for b in batches:
-            now = [b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2).to_numpy().view(np.uint64), b.column(3).to_numpy(zero_copy_only=False)]
+            now = [b.column(i).to_numpy(zero_copy_only=False) for i in range(4 + words)]
             if kept is not None:
                 now = [np.concatenate(x) for x in zip(kept, now, strict=True)]
-            same = (now[0] == now[0][-1]) & (now[1] == now[1][-1])
-            start = int(np.argmax(same))  # rows are sorted: the last bucket may go on in the next batch
+            start = int(np.argmax((now[0] == now[0][-1]) & (now[1] == now[1][-1])))  # the last bucket may go on in the next batch
             kept = [x[start:].copy() for x in now]
             yield from done([x[:start] for x in now])
         if kept is not None:
             yield from done(kept)
 
     def done(now):
-        tab, key, fp, held = now
+        tab, key, held, node = now[:4]
         if len(tab) < 2:
             return
+        prints = np.stack(now[4:], 1).view(np.uint64)
         first = np.flatnonzero(np.r_[True, (tab[1:] != tab[:-1]) | (key[1:] != key[:-1])])
         size = np.diff(np.r_[first, len(tab)])
-        n_held = np.add.reduceat(held.astype(np.int64), first)
-        pairs: list[tuple[int, int]] = []
-        simple = (size == 2) & (n_held >= 1)
-        a = first[simple]
-        ok = a[np.bitwise_count(fp[a] ^ fp[a + 1]) <= radius]
-        pairs += zip(fp[ok].view(np.int64).tolist(), fp[ok + 1].view(np.int64).tolist(), strict=True)
-        for f, s, h in zip(first[(size > 2) & (n_held > 0)], size[(size > 2) & (n_held > 0)], n_held[(size > 2) & (n_held > 0)], strict=True):
-            pairs += _forest(fp[f : f + h], fp[f : f + s], radius)
-        if pairs:
-            src, dst = zip(*pairs, strict=True)
-            yield batch({"src": src, "dst": dst}, schema)
+        stored = np.add.reduceat(held.astype(np.int64), first)
+        use = (size > 1) & (stored > 0)
+        first, size, stored = first[use], size[use], stored[use]
+        small = size * stored <= 4096
+        for src, dst in _small(prints, node, first[small], size[small], stored[small], radius):
+            if len(src):
+                yield batch({"src": pa.array(src), "dst": pa.array(dst)}, schema)
+        for f, s, h in zip(first[~small], size[~small], stored[~small], strict=True):
+            if pairs := _forest(prints[f : f + s], node[f : f + s], int(h), radius):
+                src, dst = zip(*pairs, strict=True)
+                yield batch({"src": src, "dst": dst}, schema)
 
     return dealt.mapInArrow(match, "src long, dst long")
 
 
+def _buckets(prints: DataFrame, words: int, width: int) -> DataFrame:
+    """Table rows and probes of nodes(node, f0, f1, ..): every segment of width bits, and its ball of radius one.
+
+    Of two keys that differ in one bit, that with the bit set reaches the other by clearing it: only such probes are made.
+    """
+    one = F.lit(1).cast("long")
+    keys = [F.shiftrightunsigned(F.col(f"f{w}"), shift).bitwiseAND(F.lit((1 << width) - 1)) for w in range(words) for shift in range(0, BITS, width)]
+    names = [f"f{i}" for i in range(words)]
+    tables = F.explode(F.array(*[F.struct(F.lit(t).alias("tab"), k.alias("key")) for t, k in enumerate(keys)]))
+    stored = prints.select("node", *names, tables.alias("t")).select("t.tab", "t.key", "node", *names)
+    power = lambda b: F.call_function("shiftleft", one, b)
+    bits = F.sequence(F.lit(0), F.lit(width - 1))
+    ball = F.transform(F.filter(bits, lambda b: F.col("key").bitwiseAND(power(b)) != 0), lambda b: F.col("key") - power(b))
+    spread = F.explode(F.concat(F.array(F.struct(F.col("key").alias("key"), F.lit(True).alias("held"))), F.transform(ball, lambda k: F.struct(k.alias("key"), F.lit(False).alias("held")))))
+    return stored.select("tab", "node", *names, spread.alias("p")).select("tab", "p.key", "p.held", "node", *names)
+
+
+def links(prints: DataFrame, radius: int = 3) -> DataFrame:
+    """Links (src, dst) between distinct 64-bit fingerprints (column fingerprint) at distance radius or less.
+
+    Two segments of 32 bits: a pair at distance 3 or less differs by at most one bit in one of them. Links join exactly
+    what all pairs would join; a large bucket adds at most one for each of its rows.
+    """
+    if radius > 3:
+        raise ValueError("two segments with balls of radius one find distances up to 3")
+    return bucket_links(_buckets(prints.select(F.col("fingerprint").alias("node"), F.col("fingerprint").alias("f0")), 1, 32), 1, radius)
+
+
 def near_components(prints: DataFrame, radius: int = 3) -> DataFrame:
     """prints(id, fingerprint) -> (fingerprint, component_id): the smallest id of all rows whose fingerprints connect.
 
@@ -152,6 +188,43 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", r
     return prints.join(near_components(prints, radius), "fingerprint").select(F.col("id").alias(id_col), "fingerprint", "component_id")
 
 
+def wide_simhash(text: str | None, shingle: int = WIDE_SHINGLE, words: int = WIDE_WORDS) -> bytes:
+    """A fingerprint of 64 * words bits, from as many bits of each distinct shingle; no words: zeros."""
+    found = utf8(text).translate(LOWER).split()
+    if not found:
+        return bytes(8 * words)
+    grams = {b" ".join(found)} if len(found) <= shingle else set(map(b" ".join, zip(*(found[i:] for i in range(shingle)), strict=False)))
+    digest, seeds = xxhash.xxh3_128_digest, range(-(-words // 2))
+    raw = np.frombuffer(b"".join([digest(g, s) for g in grams for s in seeds]), np.uint8).reshape(len(grams), -1)[:, : 8 * words]
+    ones = np.zeros(64 * words, np.int64)
+    for lo in range(0, len(raw), 1 << 14):
+        ones += np.unpackbits(raw[lo : lo + (1 << 14)], axis=1).sum(axis=0, dtype=np.int64)
+    return np.packbits(2 * ones > len(raw)).tobytes()
+
+
+def similar_groups(df: DataFrame, radius: int = WIDE_RADIUS, words: int = WIDE_WORDS, text: str = "text") -> DataFrame:
+    """df(uid, text) -> (uid, group): rows whose five-word shingle sets are about 0.8 alike or more, joined; group is the smallest uid.
+
+    Fingerprints have 256 bits. Sets of Jaccard similarity 0.8 differ in 39 bits on average and 6 either way, so
+    fingerprints link at WIDE_RADIUS bits. Sixteen tables of sixteen bits with balls of radius one find every pair up to
+    31 bits and, of those at 42, about 99 in 100; complete distances decide. Equal fingerprints are one node.
+    """
+    names = [f"f{i}" for i in range(words)]
+    kind = pa.schema([("uid", pa.int64()), *((n, pa.int64()) for n in names)])
+
+    def run(batches):
+        for b in batches:
+            if b.num_rows:
+                x = np.frombuffer(b"".join([wide_simhash(t, words=words) for t in b.column(1).to_pylist()]), ">i8").reshape(-1, words).astype(np.int64)
+                yield batch({"uid": b.column(0), **{n: pa.array(np.ascontiguousarray(x[:, i])) for i, n in enumerate(names)}}, kind)
+
+    prints = staged(df.select("uid", text).mapInArrow(run, "uid long, " + ", ".join(f"{n} long" for n in names)), "wide-prints")
+    nodes = staged(prints.groupBy(*names).agg(F.min("uid").alias("node")), "wide-nodes")
+    roots = components(bucket_links(_buckets(nodes, words, 16), words, radius))
+    grouped = nodes.join(roots, "node", "left").select(*names, F.coalesce("root", "node").alias("group"))
+    return prints.join(grouped, names).select("uid", "group")
+
+
 def op8_simhash(spark, sf_dir: str) -> DataFrame:
     """Near-duplicate components of every document."""
     out = near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
