@@ -8,12 +8,14 @@ from .matroska import op6_matroska
 from .packing import op3_packing
 from .simhash import op8_simhash
 from .token_files import op2_simple8b
+from .toxicity import op1_toxicity
 from .warc import ORACLE as WARC_SQL
+from .toxicity import op1_toxicity
 from .warc import op5_warc
 
 
 def queries():
-    return {f.__name__: f for f in (op2_simple8b, op3_packing, op5_warc, op6_matroska, op8_simhash, op9_hmm, op10_hilbert)}
+    return {f.__name__: f for f in (op1_toxicity, op2_simple8b, op3_packing, op5_warc, op6_matroska, op8_simhash, op9_hmm, op10_hilbert)}
 
 
 def oracle_sql():
