@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import gzip
 import hashlib
 import io
 import json
 import re
+import struct
 import uuid
+import zlib
 from dataclasses import dataclass
 
 import pyarrow as pa
@@ -84,7 +85,7 @@ def write_warc(planned: DataFrame, path: str, compress: bool = False, file_bytes
                     here, top = open_fs(path)
                     out, size, turn = here.open_output_stream(f"{top}/{name}", compression=None), 0, turn + 1
                 raw = record(page, url, utf8(payload), digest, ref, ref is not None)
-                raw = gzip.compress(raw, 6, mtime=0) if compress else raw
+                raw = member(raw) if compress else raw
                 out.write(raw)
                 size += len(raw)
                 if size >= file_bytes:
@@ -169,37 +170,51 @@ class WarcReader(DataSourceReader):
             yield batch(dict(zip(ARROW.names, zip(*rows, strict=True), strict=True)), ARROW)
 
     def _records(self, fs, name):
-        if name.endswith(".gz"):
-            raw = fs.open_input_stream(name, compression=None)
-            f = io.BufferedReader(gzip.GzipFile(fileobj=raw), 1 << 18)
-            seek = lambda n: _skip(f, n)
-        else:
-            f = io.BufferedReader(fs.open_input_file(name), 1 << 18)
-            seek = lambda n: f.seek(n, 1)
-        with f:
+        yield from (self._members if name.endswith(".gz") else self._plain)(fs.open_input_file(name), name)
+
+    def _plain(self, source, name):
+        with io.BufferedReader(source, 1 << 18) as f:
             at = 0
             while line := f.readline():
-                if not line.strip():
+                if line.strip():
+                    offset, head, n = at, *_head(f, line, name)
+                    length = int(head["content-length"])
+                    at += n + length + 4
+                    if self._passes(head):
+                        yield self._row(name, offset, head, f, length, lambda n: f.seek(n, 1))
+                    else:
+                        f.seek(length + 4, 1)
+                else:
                     at += len(line)
-                    continue
-                if not line.startswith(b"WARC/"):
-                    raise ValueError(f"{name}: no record at byte {at}")
-                offset, head, n = at, {}, len(line)
-                last = None
-                while (line := f.readline()).strip():
-                    n += len(line)
-                    if line[:1] in b" \t" and last:
-                        head[last] += " " + line.decode("utf-8", "surrogatepass").strip()
-                        continue
-                    k, _, v = line.decode("utf-8", "surrogatepass").partition(":")
-                    last = k.strip().lower()
-                    head[last] = v.strip()
-                length = int(head["content-length"])
-                at += n + len(line) + length + 4
-                if not self._passes(head):
-                    seek(length + 4)
-                    continue
-                yield self._row(name, offset, head, f, length, seek)
+
+    def _members(self, f, name):
+        """Compressed records: inflate the start of a member, then the rest of it only if its header passes; a member's skip length finds the next."""
+        with f:
+            at, end = 0, f.size()
+            while at < end:
+                raw = f.read_at(min(1 << 12, end - at), at)
+                skip = _skip_length(raw)
+                box, read = zlib.decompressobj(31), at + len(raw)
+                text = box.decompress(raw)
+                while b"\r\n\r\n" not in text and not box.eof and read < end:
+                    raw = f.read_at(min(1 << 16, end - read), read)
+                    read += len(raw)
+                    text += box.decompress(raw)
+                body = io.BytesIO(text)
+                head, n = _head(body, body.readline(), name)
+                passes, parts = self._passes(head), [text]
+                if passes or not skip:
+                    while not box.eof and read < end:
+                        raw = f.read_at(min(1 << 20, end - read), read)
+                        read += len(raw)
+                        more = box.decompress(raw)
+                        if passes:
+                            parts.append(more)
+                if passes:
+                    body = io.BytesIO(b"".join(parts))
+                    body.seek(n)
+                    yield self._row(name, at, head, body, int(head["content-length"]), lambda n, body=body: body.seek(n, 1))
+                at = at + skip if skip else read - len(box.unused_data)
 
     def _row(self, name, offset, head, f, length, seek):
         left, payload_bytes = length, None
@@ -228,9 +243,35 @@ class WarcReader(DataSourceReader):
         return (name, offset, head["warc-type"], head.get("warc-record-id"), head.get("warc-target-uri"), number("x-page-id"), digest, payload_bytes, number("x-refers-to-page-id"), length, list(head.items()), body if self.payload else None)
 
 
-def _skip(f, n: int) -> None:
-    while n > 0:
-        n -= len(f.read(min(n, 1 << 20))) or n
+def _head(f, line: bytes, name: str) -> tuple[dict[str, str], int]:
+    """A record's fields by lower-case name, and the bytes of its header."""
+    if not line.startswith(b"WARC/"):
+        raise ValueError(f"{name}: no record where one should start")
+    head: dict[str, str] = {}
+    n, last = len(line), None
+    while (line := f.readline()).strip():
+        n += len(line)
+        if line[:1] in b" \t" and last:
+            head[last] += " " + line.decode("utf-8", "surrogatepass").strip()
+            continue
+        k, _, v = line.decode("utf-8", "surrogatepass").partition(":")
+        last = k.strip().lower()
+        head[last] = v.strip()
+    return head, n + len(line)
+
+
+def member(raw: bytes, level: int = 1) -> bytes:
+    """A gzip member with the skip-length field of the archive format: its own size, and the record's."""
+    box = zlib.compressobj(level, zlib.DEFLATED, -15)
+    body = box.compress(raw) + box.flush()
+    head = struct.pack("<4sIBBH2sH", b"\x1f\x8b\x08\x04", 0, 0, 255, 12, b"sl", 8)
+    return head + struct.pack("<II", len(head) + 8 + len(body) + 8, len(raw) & 0xFFFFFFFF) + body + struct.pack("<II", zlib.crc32(raw), len(raw) & 0xFFFFFFFF)
+
+
+def _skip_length(raw: bytes) -> int:
+    if len(raw) >= 24 and raw[3] & 4 and raw[12:16] == b"sl\x08\x00":
+        return struct.unpack_from("<I", raw, 16)[0]
+    return 0
 
 
 class WarcSource(DataSource):
@@ -257,7 +298,7 @@ def read_warc(spark, path: str, payload: bool = True, verify: bool = False) -> D
 def op5_warc(spark, sf_dir: str) -> DataFrame:
     """Every page through an archive."""
     path = new_path(spark, "warc")
-    write_warc(plan_revisits(spark.read.parquet(f"{sf_dir}/pages.parquet")), path)
+    write_warc(plan_revisits(spark.read.parquet(f"{sf_dir}/pages.parquet")), path, compress=True)
     out = read_warc(spark, path, payload=False, verify=True)
     return out.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "target_uri")
 

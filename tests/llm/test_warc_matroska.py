@@ -48,6 +48,18 @@ def test_headers_decide_before_payloads(tmp_path):
     assert b.column("page_id").to_pylist() == [1]
 
 
+def test_gzip_members_of_others(tmp_path):
+    import gzip
+
+    raw = [warc.record(i, f"u{i}", b"p" * 50_000, hashlib.sha256(b"p" * 50_000).hexdigest(), None, False) for i in range(4)]
+    (tmp_path / "a.warc.gz").write_bytes(gzip.compress(raw[0]) + warc.member(raw[1]) + warc.member(raw[2]) + gzip.compress(raw[3]))
+    assert gzip.decompress((tmp_path / "a.warc.gz").read_bytes()) == b"".join(raw)
+    r = warc.WarcReader({"path": str(tmp_path)})
+    assert [i for b in r.read(r.partitions()[0]) for i in b.column("page_id").to_pylist()] == [0, 1, 2, 3]
+    r.wanted = {"page_id": {1, 3}}
+    assert [i for b in r.read(r.partitions()[0]) for i in b.column("page_id").to_pylist()] == [1, 3]
+
+
 @settings(max_examples=80, deadline=None)
 @given(st.binary(max_size=9000), st.integers(1, 9))
 def test_mux_round_trip(raw, copies):
