@@ -14,11 +14,13 @@ _LOW60 = np.uint64((1 << 60) - 1)
 def _plan(ids: np.ndarray) -> np.ndarray:
     """Best selector for a word that starts at each position; a word never leaves its block."""
     n = len(ids)
-    at = np.arange(n, dtype=np.int64)
+    at = np.arange(n, dtype=np.int32)
     left = np.minimum(BLOCK - at % BLOCK, n - at)
     out = np.full(n, ESCAPE, np.int8)
     todo = np.ones(n, bool)
-    for s in (0, *range(2, 16)):
+    # where no eight ids in a row have seven bits, words of eight or more could only end a block: leave them out
+    plain = n >= 64 and not (_windows(ids < 128) == 8).any()
+    for s in range(9, 16) if plain else (0, *range(2, 16)):
         small = ids < (np.uint64(1) << np.uint64(WIDTHS[s]))
         if s < 15 and not small.any():
             continue
@@ -30,9 +32,19 @@ def _plan(ids: np.ndarray) -> np.ndarray:
         fits = todo & (run >= np.minimum(COUNTS[s], left))
         out[fits] = s
         todo &= ~fits
+        if not todo.any():
+            break
     return out
 
 
+def _windows(small: np.ndarray) -> np.ndarray:
+    """How many of the eight values from each place on are small."""
+    x = small.astype(np.int8)
+    for w in (1, 2, 4):
+        x = x[:-w] + x[w:]
+    return x
+
+
 def encode(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(words uint64, word offset of each block of BLOCK ids plus the end)."""
     ids = np.ascontiguousarray(ids, np.uint64)

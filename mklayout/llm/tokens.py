@@ -2,23 +2,45 @@
 
 from __future__ import annotations
 
+import json
 import os
 import re
+from array import array
 
 import numpy as np
 
-from .common import utf8
-
-#: White space that pre-tokenizers see as such besides space, tab and line feed, or a special token's start: such texts go to the library whole.
-ODD = re.compile(r"[\x0b-\r\x1c-\x1f\x85\xa0 ᠎ -​    　﻿]|<\|")
+#: Code points of NUL and of white space besides space, tab and line feed.
+SPACES = (0, *range(0x0B, 0x0E), *range(0x1C, 0x20), 0x85, 0xA0, 0x1680, 0x180E, *range(0x2000, 0x200C), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000, 0xFEFF)
+#: Odd white space or a special token's start: such texts go to the library whole.
+ODD = re.compile(f"[{''.join(map(chr, SPACES))}]|<[|]")
 #: A run of non-space with the space before it. No pre-token of the two vocabularies crosses the end of such a run.
 RUN = re.compile(r"[ \n\t]*[^ \n\t]+|[ \n\t]+")
-LONGEST, HELD = 48, 400_000
+LONGEST, HELD, MARKS = 48, 450_000, ".,;:!?"
+
+
+def _keys(text: str) -> list[str]:
+    """The runs of a text without NUL: a run after one space goes without it, one after one line feed as it is, any other after a NUL."""
+    keys = text.replace("\n", " \n").split(" ")
+    if "" in keys or "\n" in keys or "\t" in text:
+        return [r[1:] if r[0] == " " and r[1:2] not in ("", " ", "\n", "\t") else r if r[0] == "\n" and r[1:2] not in ("", " ", "\n", "\t") else "\0" + r for r in RUN.findall(text)]
+    keys[0] = "\0" + keys[0]
+    return keys
+
+
+def _latin(text: str) -> bool:
+    """Whether lower case is one to one here and nothing composes: then a vocabulary that folds case may be given lower case."""
+    try:
+        text.encode("latin-1")
+    except UnicodeEncodeError:
+        return False
+    return True
+
+
 _workers: dict[str, Encoder] = {}
 
 
 class Encoder:
-    """Encodes whole texts; runs of at most LONGEST characters are remembered, and forgotten together at HELD entries.
+    """Encodes whole texts; runs of at most LONGEST characters are remembered in two generations of HELD entries.
 
     The memory only saves time: ids are those of encode(text, add_special_tokens=False) whatever it holds.
     """
@@ -29,26 +51,43 @@ class Encoder:
 
         self.library = Tokenizer.from_file(path)
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         self.wide = self.library.get_vocab_size() > 1 << 16
-        self.kind = np.dtype("<u4" if self.wide else "<u2")
+        self.folds = "Lowercase" in json.dumps(json.loads(self.library.to_str())["normalizer"])
+        self.kind, self.code = np.dtype("<u4" if self.wide else "<u2"), "I" if self.wide else "H"
+        self.marks = dict(zip(MARKS, self._direct(list(MARKS)), strict=True))
 
     def _direct(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch(texts, add_special_tokens=False)]
+        code = self.code
+        return [array(code, e.ids).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _raw(self, text: str) -> bytes:
         if ODD.search(text):
             return self._direct([text])[0]
-        known, runs = self.known, RUN.findall(text)
-        try:
-            return b"".join([known[r] for r in runs])
-        except KeyError:
-            pass
+        if self.folds and _latin(text):
+            text = text.lower()
+        keys, known = _keys(text), self.known
+        missing = set(keys).difference(known)
+        long = {}
+        if missing:
+            older = self.older
+            known.update({k: older[k] for k in missing if k in older})
+            new = [k for k in missing if k not in older]
+            # a mark after a letter or digit is a pre-token of its own
+            bare = {k: k[:-1] for k in new if k[-1] in MARKS and k[-2:-1].isalnum()}
+            known.update({k: older[k] for k in bare.values() if k not in known and k in older})
+            ask = list({bare.get(k, k) for k in new}.difference(known))
+            for k, ids in zip(ask, self._direct([k[1:] if k[0] == "\0" else k if k[0] == "\n" else " " + k for k in ask]), strict=True):
+                (known if len(k) < LONGEST else long)[k] = ids
+            for k, base in bare.items():
+                (known if len(k) <= LONGEST else long)[k] = (long[base] if base in long else known[base]) + self.marks[k[-1]]
+        if long:
+            out = b"".join([long[k] if k in long else known[k] for k in keys])
+        else:
+            out = b"".join(map(known.__getitem__, keys))
         if len(known) > HELD:
-            known.clear()
-        new = list({r for r in runs if r not in known})
-        found = dict(zip(new, self._direct(new), strict=True))
-        known.update((r, b) for r, b in found.items() if len(r) <= LONGEST)
-        return b"".join([found.get(r) or known.get(r, b"") for r in runs])
+            self.older, self.known = known, {}
+        return out
 
     def encode(self, text: str | None, end: int | None = None) -> np.ndarray:
         """Ids as little-endian unsigned 32-bit; null counts as empty; end is appended if given."""
@@ -75,6 +114,3 @@ def vocabulary(name: str, path: str | None = None) -> str:
     from mklayout import _tokenizer_assets
 
     return str(_tokenizer_assets.path(name))
-
-
-__all__ = ["Encoder", "encoder", "utf8", "vocabulary"]
