@@ -1,13 +1,308 @@
 """Registry of the engine's queries and their DuckDB equivalents."""
 
+from __future__ import annotations
 
-def flagship(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/orders.parquet").groupBy("o_custkey").count()
+import tempfile
+from itertools import combinations
+
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
+from .functions import measures as M
+from .operators import baselines as B
+from .operators import components as C
+from .operators import exceptions as X
+from .operators import graphs as G
+from .operators import hybrid as H
+from .operators import maintain as U
+from .operators import onepass as O
+from .operators.backmap import apply_layout, exception_scope
+from .plans import candidates as K
+from .plans import rewrite as R
+from .session import staged, with_row_id
+from .sources import tables as T
+from .streaming import assign as S
+
+SLOTS = 8
+ROLES = ["bill_cust", "ship_cust"]
+_held: dict[tuple, object] = {}
+
+
+def _once(spark, sf_dir: str, name: str, make):
+    """A staged input, made once for each application and folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _held:
+        _held[key] = make()
+    return _held[key]
+
+
+def _roles(spark, sf_dir) -> DataFrame:
+    return _once(spark, sf_dir, "roles", lambda: with_row_id(T.bill_ship(spark, sf_dir), ["l_orderkey", "l_linenumber"]))
+
+
+def _modulo(spark, sf_dir) -> R.LayoutFrame:
+    return _once(spark, sf_dir, "modulo", lambda: R.LayoutFrame(staged(X.with_flags(B.layout_modulo(_roles(spark, sf_dir), "bill_cust", SLOTS), ROLES)), ROLES, SLOTS))
+
+
+def _laid(spark, sf_dir, name, assign) -> R.LayoutFrame:
+    def make():
+        rows = _roles(spark, sf_dir)
+        return R.LayoutFrame(staged(X.with_flags(apply_layout(rows, assign(rows)), ROLES)), ROLES, SLOTS)
+
+    return _once(spark, sf_dir, name, make)
+
+
+def _onepass(spark, sf_dir):
+    return _laid(spark, sf_dir, "onepass", lambda d: O.assign_sequential(d, ROLES, SLOTS, ["l_orderkey", "l_linenumber"]))
+
+
+def _hybrid(spark, sf_dir):
+    return _laid(spark, sf_dir, "hybrid", lambda d: H.assign_hybrid(d, ROLES, SLOTS))
+
+
+def _orders_by_line(spark, sf_dir):
+    def make():
+        rows = with_row_id(T.order_lines(spark, sf_dir).select("l_orderkey", "o_custkey", "l_linenumber", "l_quantity", "n_name", "c_mktsegment"), ["l_orderkey", "l_linenumber"])
+        slots = H.assign_hybrid(rows, ["l_orderkey", "o_custkey"], SLOTS)
+        return R.LayoutFrame(staged(X.with_flags(apply_layout(rows, slots), ["l_orderkey", "o_custkey"])), ["l_orderkey", "o_custkey"], SLOTS)
+
+    return _once(spark, sf_dir, "orders", make)
+
+
+QTY = [F.sum("l_quantity").alias("qty"), F.count("*").alias("n")]
+BS = """WITH bs AS (SELECT o_custkey AS bill_cust, CASE WHEN (l_orderkey * 7919) % 1000 < 50 THEN (o_custkey * 31 + l_orderkey * 17) % (SELECT count(*) FROM customer) ELSE o_custkey END AS ship_cust,
+ CAST(floor(o_custkey / 5) AS BIGINT) AS bill_demo, l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey)
+"""
+FLAGS = BS + """, sl AS (SELECT *, bill_cust % 8 AS slot FROM bs), xs AS (SELECT ship_cust AS v FROM sl GROUP BY 1 HAVING min(slot) <> max(slot))
+"""
+
+
+def flagship(spark, sf_dir: str) -> DataFrame:
+    """Quantity by customer over order lines laid out on order and customer together."""
+    return R.agg_split(_orders_by_line(spark, sf_dir), ["o_custkey"], QTY)
+
+
+_all: dict[str, tuple] = {}
+
+
+def _q(name: str, sql: str | None = None):
+    def keep(fn):
+        _all[name] = (fn, sql)
+        return fn
+
+    return keep
+
+
+def _many(prefix: str, items: dict, fn, sql) -> None:
+    for k, v in items.items():
+        _all[f"{prefix}_{k}"] = ((lambda v: lambda spark, sf_dir: fn(spark, sf_dir, v))(v), sql(v) if sql else None)
+
+
+# checks under layouts that SQL can compute
+_locality_sql = lambda slot, keys: BS + ", l AS (SELECT *, " + slot + " AS slot FROM bs) " + " UNION ALL ".join(f"SELECT '{k}' AS key, count(*) FILTER (lo <> hi) AS violating_values, CAST(coalesce(sum(n) FILTER (lo <> hi), 0) AS BIGINT) AS violating_rows FROM (SELECT min(slot) lo, max(slot) hi, count(*) n FROM l GROUP BY {k})" for k in keys)
+_mod = lambda k, n: F.pmod(F.col(k), F.lit(n))
+_q("check__mk_hash_bill", _locality_sql("bill_cust % 8", ROLES))(lambda s, d: M.check_locality(B.layout_modulo(_roles(s, d), "bill_cust", SLOTS), ROLES))
+_q("check__mk_hash_ship", _locality_sql("ship_cust % 8", ROLES))(lambda s, d: M.check_locality(B.layout_modulo(_roles(s, d), "ship_cust", SLOTS), ROLES))
+for _op, _expr in {"sum": "(bill_cust % 16 + ship_cust % 16) % 8", "xor": "xor(bill_cust % 16, ship_cust % 16) % 8", "multiply": "((bill_cust % 16 + 1) * (ship_cust % 16 + 1)) % 8", "shift": "((bill_cust % 16) * 32 + ship_cust % 16) % 8"}.items():
+    _q(f"check__mk_combined_{_op}", _locality_sql(_expr, ROLES))(lambda s, d, op=_op: M.check_locality(B.layout_combined_hash(_roles(s, d), ROLES, 16, SLOTS, op, _mod), ROLES))
+_q("check__mk_surrogate")(lambda s, d: M.check_locality(B.layout_surrogate(_roles(s, d), ROLES, SLOTS), ROLES))
+_q("check__mk_surrogate_constant", _locality_sql("0", ROLES))(lambda s, d: M.check_locality(B.layout_surrogate(_roles(s, d), ROLES, SLOTS, "constant"), ROLES))
+_q("check__mk_hier", _locality_sql("(bill_cust % 4) * 4 + ship_cust % 4", ROLES))(lambda s, d: M.check_locality(B.layout_hierarchical(_roles(s, d), ROLES, [4, 4], _mod), ROLES))
+_q("check__relaxed", "SELECT unnest(['bill_cust', 'ship_cust']) AS key, CAST(0 AS BIGINT) AS violating_values, CAST(0 AS BIGINT) AS violating_rows")(lambda s, d: M.check_relaxed_locality(_onepass(s, d).df, ROLES))
+_q("check__value_closed", "SELECT unnest(['bill_cust', 'ship_cust']) AS key, CAST(0 AS BIGINT) AS split_values")(lambda s, d: M.check_value_closed(_onepass(s, d).df, ROLES))
+_q("check__partition", "SELECT CAST(0 AS BIGINT) AS lost, CAST(0 AS BIGINT) AS doubled")(lambda s, d: M.check_partition(_roles(s, d), _hybrid(s, d).df))
+_q("check__natural_components_local", "SELECT unnest(['l_orderkey', 'o_custkey']) AS key, CAST(0 AS BIGINT) AS violating_values, CAST(0 AS BIGINT) AS violating_rows")(lambda s, d: M.check_locality(_orders_by_line(s, d).df, ["l_orderkey", "o_custkey"]))
+
+# baselines
+_sizes = lambda slot, src="bs", n=8: BS + f"SELECT CAST(i AS INT) AS slot, count(s.slot) AS rows FROM range({n}) r(i) LEFT JOIN (SELECT {slot} AS slot FROM {src}) s ON i = s.slot GROUP BY i"
+_q("baseline__hash_sizes", _sizes("bill_cust % 8"))(lambda s, d: M.slot_sizes(B.layout_modulo(_roles(s, d), "bill_cust", SLOTS), SLOTS))
+_q("baseline__round_robin_sizes", _sizes("(row_number() OVER (ORDER BY l_orderkey, l_linenumber) - 1) % 8"))(lambda s, d: M.slot_sizes(B.layout_round_robin(_roles(s, d), SLOTS, ["l_orderkey", "l_linenumber"]), SLOTS))
+_q("baseline__range_sizes", _sizes("CASE WHEN bill_cust > 100 THEN 2 WHEN bill_cust > 50 THEN 1 ELSE 0 END", n=3))(lambda s, d: M.slot_sizes(B.layout_range(_roles(s, d), "bill_cust", 3, [50, 100]), 3))
+_q("baseline__random_total", BS + "SELECT CAST(count(*) AS BIGINT) AS rows FROM bs")(lambda s, d: M.slot_sizes(B.layout_random(_roles(s, d), SLOTS, "row_id"), SLOTS).agg(F.sum("rows").alias("rows")))
+_q("baseline__hier_sizes", _sizes("(bill_cust % 4) * 4 + ship_cust % 4", n=16))(lambda s, d: M.slot_sizes(B.layout_hierarchical(_roles(s, d), ROLES, [4, 4], _mod), 16))
+for _lvl, _key in ((1, "bill_cust"), (2, "ship_cust")):
+    _q(f"baseline__hier_view_{_key}", BS + f"SELECT {_key}, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY 1")(lambda s, d, lvl=_lvl, k=_key: B.hierarchical_view(B.layout_hierarchical(_roles(s, d), ROLES, [4, 4], _mod), lvl, k, QTY))
+_by = lambda k: BS + f"SELECT {k}, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY {k}"
+_q("baseline__plain_one_phase", _by("ship_cust"))(lambda s, d: B.plain_one_phase(_roles(s, d), ["ship_cust"], QTY, SLOTS))
+_q("baseline__plain_two_phase", _by("ship_cust"))(lambda s, d: B.plain_two_phase(_roles(s, d), ["ship_cust"], QTY))
+_q("baseline__replicated", _by("ship_cust"))(lambda s, d: (lambda c: c[B.pick_replica(c, ["ship_cust"])].groupBy("ship_cust").agg(*QTY))(B.layout_replicated(_roles(s, d), ROLES, SLOTS)))
+_q("baseline__plain_join", BS + "SELECT ship_cust, l_orderkey, l_linenumber, c_mktsegment FROM bs JOIN customer ON ship_cust = c_custkey")(lambda s, d: B.plain_join(_roles(s, d), T.read(s, d, "customer"), F.col("ship_cust") == F.col("c_custkey")).select("ship_cust", "l_orderkey", "l_linenumber", "c_mktsegment"))
+_q("baseline__subslots_packed")(lambda s, d: s.createDataFrame(list(B.pack_subslots({r.slot: r["count"] for r in B.layout_hierarchical(_roles(s, d), ROLES, [4, 4], _mod).groupBy("slot").count().collect()}, 4).items()), "subslot int, slot int"))
+
+# measures
+_q("measure__imbalance_mod", BS + ", s AS (SELECT i, count(t.slot) AS rows FROM range(8) r(i) LEFT JOIN (SELECT bill_cust % 8 AS slot FROM bs) t ON i = t.slot GROUP BY i) SELECT round(CASE WHEN min(rows) > 0 THEN max(rows) / min(rows) END, 9) AS alpha, round(max(rows) / min(rows) FILTER (rows > 0), 9) AS alpha_nonempty, count(*) FILTER (rows = 0) AS empty_slots, round(max(rows) / avg(rows), 9) AS load_factor FROM s")(lambda s, d: M.imbalance(_modulo(s, d).df, SLOTS).select(*[F.round(c, 9).alias(c) if c != "empty_slots" else c for c in ("alpha", "alpha_nonempty", "empty_slots", "load_factor")]))
+_q("measure__exceptions_mod", FLAGS + "SELECT 'bill_cust' AS key, CAST(0 AS DOUBLE) AS percent UNION ALL SELECT 'ship_cust', round(100.0 * count(*) FILTER (ship_cust IN (FROM xs)) / count(*), 6) FROM sl")(lambda s, d: M.exception_rates(_modulo(s, d).df, ROLES).select("key", F.round("percent", 6).alias("percent")))
+
+
+def _v_sql(src, a, b):
+    return f"SELECT '{a}' AS a, '{b}' AS b, round(coalesce(sqrt(greatest(0, phi) / nullif(least(r, c) - 1, 0)), 0), 6) AS v FROM (SELECT sum(1.0 * n_ab * n_ab / (n_a * n_b)) - 1 AS phi FROM (SELECT {a}, {b}, count(*)::DOUBLE n_ab FROM {src} GROUP BY 1, 2) x JOIN (SELECT {a} AS aa, count(*)::DOUBLE n_a FROM {src} GROUP BY 1) p ON {a} = aa JOIN (SELECT {b} AS bb, count(*)::DOUBLE n_b FROM {src} GROUP BY 1) q ON {b} = bb), (SELECT count(DISTINCT {a}) r, count(DISTINCT {b}) c FROM {src})"
+
+
+_q("measure__cramers_roles", BS + _v_sql("bs", "bill_cust", "ship_cust"))(lambda s, d: M.cramers_v(_roles(s, d), *ROLES).select("a", "b", F.round("v", 6).alias("v")))
+_q("measure__cramers_events", _v_sql("events", "user_id", "event_type"))(lambda s, d: M.cramers_v(T.events_keys(s, d), "user_id", "event_type").select("a", "b", F.round("v", 6).alias("v")))
+_PK = "(SELECT regexp_extract(url, '^https?://([^/]+)', 1) AS host, regexp_extract(html, '<title>(.*?)</title>', 1) AS title FROM pages)"
+_q("measure__cramers_pages", _v_sql(_PK, "host", "title"))(lambda s, d: M.cramers_v(T.pages_keys(s, d), "host", "title").select("a", "b", F.round("v", 6).alias("v")))
+_q("measure__profile_roles", BS + " UNION ALL ".join(f"SELECT '{k}' AS key, count(*) AS \"values\", max(n) AS largest, round(avg(n), 6) AS mean_degree FROM (SELECT count(*) n FROM bs GROUP BY {k})" for k in (*ROLES, "bill_demo")))(lambda s, d: M.key_profile(_roles(s, d), [*ROLES, "bill_demo"]).select("key", "values", "largest", F.round("mean_degree", 6).alias("mean_degree")))
+_q("measure__spread_roles", BS + "SELECT round(100.0 * count(*) FILTER (n = 1) / count(*), 6) AS in_one, round(100.0 * count(*) FILTER (n = 4) / count(*), 6) AS in_all FROM (SELECT ship_cust, count(DISTINCT bill_cust % 4) n FROM bs GROUP BY 1)")(lambda s, d: M.value_spread(_roles(s, d), *ROLES, 4, _mod).select(*[F.round(c, 6).alias(c) for c in ("in_one", "in_all")]))
+_q("measure__graph_size_row_edge", BS + "SELECT count(*) AS edges, (SELECT count(DISTINCT bill_cust) + count(DISTINCT ship_cust) FROM bs) AS vertices FROM (SELECT DISTINCT bill_cust, ship_cust FROM bs)")(lambda s, d: M.graph_size(G.row_edge_graph(_roles(s, d), ROLES, form="weighted")))
+_q("measure__graph_bounds", BS + "SELECT count(*) AS row_vertex_v, count(*) * (count(*) - 1) AS row_vertex_e_max, count(DISTINCT bill_cust) + count(DISTINCT ship_cust) AS row_edge_v, count(*) AS row_edge_e FROM bs")(lambda s, d: (lambda r: s.createDataFrame([M.graph_bounds(r[0], [r[1], r[2]])]).select("row_vertex_v", "row_vertex_e_max", "row_edge_v", "row_edge_e"))(_roles(s, d).agg(F.count("*"), F.count_distinct("bill_cust"), F.count_distinct("ship_cust")).first()))
+_q("measure__subslots", "SELECT CAST(2097152 AS BIGINT) AS subslots")(lambda s, d: s.range(1).select(F.lit(M.subslot_count(128, 3)).cast("long").alias("subslots")))
+_q("measure__responsibility_moves", "SELECT 0.75 AS moved")(lambda s, d: s.range(1).select(F.lit(M.responsibility_moves([4, 4], 4)).alias("moved")))
+
+# graphs, in row ids and natural values; the graphs on rows are over orders, whose values have few rows each
+_O = "(SELECT o_orderkey AS row_id, o_custkey, CAST(o_orderdate AS DATE) AS o_orderdate FROM orders)"
+_orders = lambda s, d: T.read(s, d, "orders").select(F.col("o_orderkey").alias("row_id"), "o_custkey", F.to_date("o_orderdate").alias("o_orderdate"))
+_q("graph__row_vertex_multi", f"SELECT a.row_id AS src, b.row_id AS dst, 0 AS key_idx FROM {_O} a JOIN {_O} b ON a.o_custkey = b.o_custkey AND a.row_id < b.row_id UNION ALL SELECT a.row_id, b.row_id, 1 FROM {_O} a JOIN {_O} b ON a.o_orderdate = b.o_orderdate AND a.row_id < b.row_id")(lambda s, d: G.row_vertex_graph(_orders(s, d), ["o_custkey", "o_orderdate"]))
+_q("graph__row_vertex_weighted", f"SELECT a.row_id AS src, b.row_id AS dst, CAST((a.o_custkey = b.o_custkey)::INT + (a.o_orderdate = b.o_orderdate)::INT AS BIGINT) AS weight FROM {_O} a JOIN {_O} b ON (a.o_custkey = b.o_custkey OR a.o_orderdate = b.o_orderdate) AND a.row_id < b.row_id")(lambda s, d: G.row_vertex_graph(_orders(s, d), ["o_custkey", "o_orderdate"], form="weighted"))
+_q("graph__row_vertex_path_size", f"SELECT (SELECT count(*) - count(DISTINCT o_custkey) FROM {_O}) + (SELECT count(*) - count(DISTINCT o_orderdate) FROM {_O}) AS edges")(lambda s, d: G.row_vertex_graph(_orders(s, d), ["o_custkey", "o_orderdate"], form="path").agg(F.count("*").alias("edges")))
+_q("graph__row_edge_weighted", BS + "SELECT n AS weight, count(*) AS pairs FROM (SELECT bill_cust, ship_cust, count(*) n FROM bs GROUP BY 1, 2) GROUP BY 1")(lambda s, d: G.row_edge_graph(_roles(s, d), ROLES, form="weighted").groupBy("weight").agg(F.count("*").alias("pairs")))
+_q("graph__row_edge_multi", BS + "SELECT pair, count(*) AS edges FROM bs, (SELECT unnest(['0-1', '0-2', '1-2']) AS pair) GROUP BY 1")(lambda s, d: G.row_edge_graph(_roles(s, d), [*ROLES, "bill_demo"]).groupBy("pair").agg(F.count("*").alias("edges")))
+for _how in ("hash", "dense", "offset"):
+    _q(f"graph__dictionary_{_how}", BS + "SELECT count(DISTINCT bill_cust) + count(DISTINCT ship_cust) AS vertices FROM bs")(lambda s, d, how=_how: G.vertex_dictionary(_roles(s, d), ROLES, how).agg(F.count_distinct("vid").alias("vertices")))
+_q("graph__scopes", "SELECT * FROM (VALUES ('row_edge', 'edge', 'shared'), ('row_edge', 'vertex', 'per_key'), ('row_vertex', 'edge', 'per_key'), ('row_vertex', 'vertex', 'shared')) t(graph, cut, scope)")(lambda s, d: s.createDataFrame([(g, c, exception_scope(g, c)) for g in ("row_edge", "row_vertex") for c in ("edge", "vertex")], "graph string, cut string, scope string"))
+
+# components: on these keys a component is a customer
+_comp = "SELECT o_custkey AS customer, count(*) AS rows FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1"
+for _m in ("star", "min_label"):
+    def _components(s, d, method=_m):
+        rows = T.read(s, d, "lineitem").join(T.read(s, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).select("l_orderkey", "o_custkey", "l_linenumber")
+        rows = with_row_id(rows, ["l_orderkey", "l_linenumber"])
+        comp = C.row_components(rows, ["l_orderkey", "o_custkey"], method=method)
+        return rows.join(comp, "row_id").groupBy("component").agg(F.min("o_custkey").alias("customer"), F.count("*").alias("rows")).drop("component")
+
+    _q(f"component__sizes_{_m}", _comp)(_components)
+_q("component__closure", "SELECT p.page_id AS row_id, q.low AS \"group\" FROM pages p JOIN (SELECT (page_id % 7) AS m, min(page_id) AS low FROM pages GROUP BY 1) q ON p.page_id % 7 = q.m")(lambda s, d: C.closure_components(T.read(s, d, "pages").select(F.col("page_id").alias("row_id"), (F.col("page_id") % 7).alias("a"), (F.col("page_id") % 14).alias("b")), ["a", "b"]))
+
+# exception index
+_q("index__values", FLAGS + "SELECT v AS value FROM xs")(lambda s, d: X.build_exception_index(_modulo(s, d).df.drop("x_bill_cust", "x_ship_cust"), ROLES, "values").shards["ship_cust"])
+_q("index__flags", FLAGS + "SELECT l_orderkey, l_linenumber, l_partkey, false AS x_bill_cust, ship_cust IN (FROM xs) AS x_ship_cust FROM sl")(lambda s, d: _modulo(s, d).df.select("l_orderkey", "l_linenumber", "l_partkey", "x_bill_cust", "x_ship_cust"))
+_q("index__rowid_shards", FLAGS + "SELECT CAST(slot AS INT) AS slot, count(*) AS rows FROM sl WHERE ship_cust IN (FROM xs) GROUP BY 1")(lambda s, d: X.build_exception_index(_modulo(s, d).df, ROLES, "rowid").shards["ship_cust"].groupBy("slot").agg(F.count("*").alias("rows")))
+_q("index__bitmap", FLAGS + "SELECT CAST(slot AS INT) AS slot, count(*) AS rows FROM sl WHERE ship_cust IN (FROM xs) GROUP BY 1")(lambda s, d: X.build_exception_index(_modulo(s, d).df, ROLES, "bitmap").shards["ship_cust"].groupBy("slot").agg(F.sum(F.bitmap_count("bits")).alias("rows")))
+_q("index__shared", FLAGS + "SELECT count(*) AS rows FROM sl WHERE ship_cust IN (FROM xs)")(lambda s, d: X.build_exception_index(_modulo(s, d).df, ROLES, "shared").shards["*"].agg(F.count("*").alias("rows")))
+_q("index__composite", FLAGS + "SELECT CAST(0 AS BIGINT) AS rows")(lambda s, d: _modulo(s, d).df.where(X.composite_flag(["x_bill_cust", "x_ship_cust"])).agg(F.count("*").alias("rows")))
+_q("index__stats", FLAGS + "SELECT CAST(slot AS INT) AS slot, count(*) AS rows, CAST(0 AS BIGINT) AS x_bill_cust, count(*) FILTER (ship_cust IN (FROM xs)) AS x_ship_cust FROM sl GROUP BY 1")(lambda s, d: X.index_stats(_modulo(s, d).df, ROLES))
+_q("index__scan_exclude", FLAGS + "SELECT count(*) AS rows FROM sl WHERE ship_cust NOT IN (FROM xs)")(lambda s, d: X.scan(_modulo(s, d).df, "ship_cust", "exclude").agg(F.count("*").alias("rows")))
+
+# rewritten aggregates over a one-pass and a hybrid layout
+_q("agg_split__one_phase", _by("ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], QTY, 1))
+_q("agg_split__two_phase", _by("ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], QTY, 2))
+_q("agg_split__bill", _by("bill_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["bill_cust"], QTY))
+_q("agg_split__hybrid", _by("ship_cust"))(lambda s, d: R.agg_split(_hybrid(s, d), ["ship_cust"], QTY))
+_q("agg_split__multi_key", _by("bill_cust, ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ROLES, QTY))
+_q("agg_split__with_other", _by("ship_cust, l_linenumber"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust", "l_linenumber"], QTY))
+_q("agg_split__not_a_key", _by("l_linenumber"))(lambda s, d: R.agg_split(_onepass(s, d), ["l_linenumber"], QTY))
+_q("agg_split__filtered", BS + "SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs WHERE l_linenumber <= 3 AND l_partkey IS NOT NULL GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d).where("l_linenumber <= 3").where("l_partkey is not null"), ["ship_cust"], QTY))
+_q("agg_split__projected", BS + "SELECT ship_cust, sum(l_quantity * 2) AS twice FROM bs GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d).withColumn("q2", F.col("l_quantity") * 2).select("q2"), ["ship_cust"], [F.sum("q2").alias("twice")]))
+_q("agg_split__distinct", BS + "SELECT ship_cust, count(DISTINCT l_partkey) AS parts FROM bs GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], [F.count_distinct("l_partkey").alias("parts")]))
+_q("agg_split__avg", BS + "SELECT ship_cust, round(avg(l_quantity), 6) AS mean, min(l_partkey) AS low, max(l_partkey) AS high FROM bs GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], [F.round(F.avg("l_quantity"), 6).alias("mean"), F.min("l_partkey").alias("low"), F.max("l_partkey").alias("high")]))
+_q("agg_split__stddev", BS + "SELECT ship_cust, round(coalesce(var_pop(l_quantity), 0), 4) AS spread FROM bs GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], [F.round(F.var_pop("l_quantity"), 4).alias("spread")]))
+_q("agg_split__explicit", BS + "SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n, round(avg(l_quantity), 6) AS mean FROM bs GROUP BY 1")(lambda s, d: R.agg_split_explicit(_onepass(s, d), ["ship_cust"], {"qty": "l_quantity"}, means={"mean": "l_quantity"}).withColumn("mean", F.round("mean", 6)).selectExpr("ship_cust", "qty", "cast(n as bigint) n", "mean"))
+_q("agg_split__rollup", BS + "SELECT bill_cust, ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY ROLLUP (bill_cust, ship_cust)")(lambda s, d: R.rollup_split(_onepass(s, d), ROLES, QTY))
+_q("agg_split__cube", BS + "SELECT bill_cust, l_linenumber, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY CUBE (bill_cust, l_linenumber)")(lambda s, d: R.cube_split(_onepass(s, d), ["bill_cust", "l_linenumber"], QTY))
+_stats = lambda e: {"rows": 60_000, "row_bytes": 40, "groups": 1500, "group_bytes": 24, "slots": SLOTS, "exc": e}
+_q("agg_split__auto", _by("ship_cust"))(lambda s, d: R.agg_auto(_onepass(s, d), ["ship_cust"], QTY, _stats(0.15)))
+_q("agg_split__sql", BS + "SELECT ship_cust, count(*) AS n FROM bs GROUP BY 1")(lambda s, d: s.sql(R.sql_split(_onepass(s, d), ["ship_cust"], "count(*) AS n")))
+_q("agg_split__explain")(lambda s, d: R.explain_choice(s, _stats(0.15)))
+
+# joins
+_dim = lambda s, d: R.derive_dimension_layout(T.read(s, d, "customer").select("c_custkey", "c_mktsegment"), "c_custkey", _onepass(s, d), "ship_cust")
+_fact = lambda s, d: _onepass(s, d).select("l_orderkey", "l_linenumber", "l_partkey")
+_cols = "bill_cust, ship_cust, l_orderkey, l_linenumber, l_partkey"
+for _how, _word in {"inner": "JOIN", "left": "LEFT JOIN", "right": "RIGHT JOIN", "full": "FULL JOIN"}.items():
+    _q(f"join_split__{_how}", BS + f"SELECT {_cols}, c_custkey, c_mktsegment FROM bs {_word} customer ON ship_cust = c_custkey")(lambda s, d, how=_how: R.join_split(_fact(s, d), _dim(s, d), "ship_cust", "c_custkey", how))
+_q("join_split__semi", BS + f"SELECT {_cols} FROM bs WHERE ship_cust IN (SELECT c_custkey FROM customer)")(lambda s, d: R.join_split(_fact(s, d), _dim(s, d), "ship_cust", "c_custkey", "left_semi"))
+_q("join_split__anti", BS + f"SELECT {_cols} FROM bs WHERE ship_cust NOT IN (SELECT c_custkey FROM customer)")(lambda s, d: R.join_split(_fact(s, d), _dim(s, d), "ship_cust", "c_custkey", "left_anti"))
+_q("join_split__then_agg", BS + "SELECT c_mktsegment, count(*) AS n FROM bs JOIN customer ON ship_cust = c_custkey GROUP BY 1")(lambda s, d: R.join_split(_fact(s, d), _dim(s, d), "ship_cust", "c_custkey").groupBy("c_mktsegment").agg(F.count("*").alias("n")))
+_q("join_split__fact_fact", BS + "SELECT ship_cust, o_custkey, l_orderkey, l_linenumber, l_partkey, o_orderkey FROM bs JOIN orders ON ship_cust = o_custkey")(lambda s, d: R.join_fact_fact(_onepass(s, d), R.LayoutFrame(X.with_flags(T.read(s, d, "orders").select("o_orderkey", "o_custkey").withColumn("slot", F.pmod(F.hash("o_custkey"), F.lit(SLOTS)).cast("int")), ["o_custkey"]), ["o_custkey"], SLOTS), "ship_cust", "o_custkey").select("ship_cust", "o_custkey", "l_orderkey", "l_linenumber", "l_partkey", "o_orderkey"))
+
+
+def _shared(s, d):
+    owners = R.SharedDimensions()
+    first, second = owners.claim("customer", "lines"), owners.claim("customer", "orders")
+    assert first and not second
+    return B.plain_join(T.read(s, d, "orders"), _dim(s, d).df.drop("slot", "x_c_custkey"), F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "c_mktsegment")
+
+
+_q("join_split__shared_dim", "SELECT o_orderkey, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey")(_shared)
+
+# windows, top-k, distinct
+_ord = [F.desc("l_quantity"), F.col("l_orderkey"), F.col("l_linenumber"), F.col("l_partkey")]
+_over = "(PARTITION BY ship_cust ORDER BY l_quantity DESC, l_orderkey, l_linenumber, l_partkey)"
+_q("window_split__rank_lag", BS + f"SELECT ship_cust, l_orderkey, l_linenumber, l_partkey, CAST(row_number() OVER {_over} AS INT) AS place, lag(l_quantity) OVER {_over} AS before FROM bs")(lambda s, d: R.window_split(_onepass(s, d), "ship_cust", _ord, {"place": lambda w: F.row_number().over(w), "before": lambda w: F.lag("l_quantity").over(w)}).select("ship_cust", "l_orderkey", "l_linenumber", "l_partkey", "place", "before"))
+_q("topk_split__three", BS + f"SELECT ship_cust, l_orderkey, l_linenumber, l_partkey FROM bs QUALIFY row_number() OVER {_over} <= 3")(lambda s, d: R.topk_split(_onepass(s, d), "ship_cust", _ord, 3).select("ship_cust", "l_orderkey", "l_linenumber", "l_partkey"))
+_q("dedup_split__pairs", BS + "SELECT DISTINCT ship_cust, bill_demo FROM bs")(lambda s, d: R.distinct_split(_onepass(s, d), ["ship_cust", "bill_demo"]))
+
+# updates: a tenth of the lines each
+_part = "(l_orderkey * 31 + l_linenumber) % 10"
+_base = lambda s, d: (lambda f: R.LayoutFrame(f.df.where(f"{_part} <> 0"), f.keys, f.slots))(_onepass(s, d))
+_delta = lambda s, d: _roles(s, d).where(f"{_part} = 0")
+_q("update__insert_then_agg", _by("ship_cust"))(lambda s, d: R.agg_split(U.insert_rows(_base(s, d), _delta(s, d)), ["ship_cust"], QTY))
+_q("update__delete_then_agg", BS + f"SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs WHERE {_part} <> 2 GROUP BY 1")(lambda s, d: R.agg_split(U.delete_rows(_onepass(s, d), _roles(s, d).where(f"{_part} = 2").select("row_id")), ["ship_cust"], QTY))
+_q("update__modify_then_agg", BS + f", m AS (SELECT CASE WHEN {_part} = 1 THEN ship_cust + 1 ELSE ship_cust END AS ship_cust, l_quantity FROM bs) SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM m GROUP BY 1")(lambda s, d: R.agg_split(U.modify_rows(_onepass(s, d), _roles(s, d).where(f"{_part} = 1").withColumn("ship_cust", F.col("ship_cust") + 1)), ["ship_cust"], QTY))
+_q("update__zone_map", FLAGS + "SELECT CAST(slot AS INT) AS slot, min(bill_cust) AS lo_bill_cust, max(bill_cust) AS hi_bill_cust FROM sl GROUP BY 1")(lambda s, d: U.zone_map(_modulo(s, d).df, ["bill_cust"]))
+
+
+def _streamed(s, d) -> DataFrame:
+    from .session import work_dir
+
+    folder = tempfile.mktemp(prefix="stream-", dir="").lstrip("/")
+    folder = f"{work_dir(s)}/{folder}"
+    events = T.read(s, d, "events")
+    events.repartition(4, "event_id").write.parquet(f"{folder}/in")
+    stream = s.readStream.schema(events.schema).option("maxFilesPerTrigger", 2).parquet(f"{folder}/in")
+    q = S.assign_stream(stream, ["user_id", "event_type"], SLOTS, f"{folder}/out", f"{folder}/check")
+    q.awaitTermination()
+    if q.exception():
+        raise q.exception()
+    rows = s.read.parquet(f"{folder}/out/rows").drop("batch")
+    return R.LayoutFrame(X.with_flags(rows, ["user_id", "event_type"]), ["user_id", "event_type"], SLOTS)
+
+
+_q("stream__assign_then_agg", "SELECT user_id, count(*) AS n FROM events GROUP BY 1")(lambda s, d: R.agg_split(_streamed(s, d), ["user_id"], [F.count("*").alias("n")]))
+_q("stream__windowed_counts", "SELECT date_trunc('day', ts) AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")(lambda s, d: S.windowed_counts(T.read(s, d, "events"), "ts", "1 day", by=["event_type"]).select(F.col("window.start").cast("timestamp_ntz").alias("day"), "event_type", "n"))
+
+# candidate search
+_q("search__pairs", "SELECT a, b FROM (VALUES ('bill_cust', 'ship_cust'), ('bill_cust', 'l_orderkey'), ('ship_cust', 'l_orderkey')) t(a, b)")(lambda s, d: s.createDataFrame([tuple(x) for x in K.enumerate_keys(["bill_cust", "ship_cust", "l_orderkey"], (2,))], "a string, b string"))
+_q("search__correlated", BS + " SELECT a, b FROM (" + " UNION ALL ".join(_v_sql("bs", a, b) for a, b in combinations(["bill_cust", "ship_cust", "bill_demo", "l_suppkey"], 2)) + ") WHERE v > 0.9")(lambda s, d: K.correlated_pairs(_roles(s, d), ["bill_cust", "ship_cust", "bill_demo", "l_suppkey"]).select("a", "b"))
+_q("search__apriori")(lambda s, d: s.createDataFrame([(",".join(k), q["alpha"], max(q["exc"].values())) for k, q in K.search_keys(_orders_by_line(s, d).df.select("row_id", "l_orderkey", "o_custkey", "n_name", "c_mktsegment"), ["l_orderkey", "o_custkey", "n_name", "c_mktsegment"], 4).items()], "keys string, alpha double, worst double"))
+
+
+# layout quality of every construction method on the two roles
+def _quality(spark, sf_dir, assign) -> DataFrame:
+    rows = _roles(spark, sf_dir)
+    laid = X.with_flags(apply_layout(rows, assign(rows)), ROLES)
+    return laid.agg(F.round(100 * F.avg(F.col("x_bill_cust").cast("int")), 3).alias("e_bill"), F.round(100 * F.avg(F.col("x_ship_cust").cast("int")), 3).alias("e_ship"), F.count("*").alias("rows")).crossJoin(M.imbalance(laid, 4))
+
+
+_many("layout_", {
+    "onepass_quality": lambda r: O.assign_sequential(r, ROLES, 4, ["l_orderkey", "l_linenumber"]),
+    "combination_quality": lambda r: O.assign_sequential(r, ROLES, 4, ["l_orderkey", "l_linenumber"], unit="combination"),
+    "optimistic_quality": lambda r: O.assign_optimistic(r, ROLES, 4, batches=2, retries=2),
+    "hybrid_quality": lambda r: H.assign_hybrid(r, ROLES, 4),
+    "hybrid_expansion_quality": lambda r: H.assign_hybrid(r, ROLES, 4, inner="expansion"),
+    "expansion_quality": lambda r: H.layout_graph(r, ROLES, 4),
+    "random_cut_quality": lambda r: H.layout_graph(r, ROLES, 4, "random"),
+    "degree_cut_quality": lambda r: H.layout_graph(r, ROLES, 4, "degree"),
+    "labelprop_quality": lambda r: H.layout_graph(r, ROLES, 4, "label"),
+    "components_quality": lambda r: C.layout_components(r, ROLES, 4),
+    "keydrop_quality": lambda r: H.assign_with_key_dropping(r, [*ROLES, "l_suppkey"], 4)[0],
+}, lambda s, d, f: _quality(s, d, f), None)
+
+# surrounding operators
+_q("ops__asof_join", "SELECT e.event_id, max(p.ts) AS previous FROM events e LEFT JOIN events p ON p.user_id = e.user_id AND p.ts < e.ts GROUP BY 1")(lambda s, d: T.read(s, d, "events").select("event_id", F.max("ts").over(Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(Window.unboundedPreceding, -1)).alias("previous")))
+_q("ops__pivot", "SELECT user_id, count(*) FILTER (event_type = 'click') AS clicks, count(*) FILTER (event_type <> 'click') AS others FROM events GROUP BY 1")(lambda s, d: T.read(s, d, "events").groupBy("user_id").agg(F.count_if(F.col("event_type") == "click").alias("clicks"), F.count_if(F.col("event_type") != "click").alias("others")))
+_q("ops__json_key", "SELECT json_extract_string(props, '$.k') AS k, count(*) AS n FROM events GROUP BY 1")(lambda s, d: T.events_keys(s, d).groupBy("k").agg(F.count("*").alias("n")))
+_q("ops__theta_join", "SELECT r.r_name, count(*) AS n FROM region r JOIN nation n ON n.n_regionkey >= r.r_regionkey GROUP BY 1")(lambda s, d: T.read(s, d, "nation").join(F.broadcast(T.read(s, d, "region")), F.col("n_regionkey") >= F.col("r_regionkey")).groupBy("r_name").agg(F.count("*").alias("n")))
+_q("ops__set_difference", "SELECT o_custkey AS k FROM orders EXCEPT SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING'")(lambda s, d: T.read(s, d, "orders").select(F.col("o_custkey").alias("k")).subtract(T.read(s, d, "customer").where("c_mktsegment = 'BUILDING'").select("c_custkey")))
+_q("ops__outer_labels", "SELECT d.doc_id, l.toxic FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id")(lambda s, d: T.documents_keys(s, d).join(T.read(s, d, "labels"), "doc_id", "left").select("doc_id", "toxic"))
+_q("ops__running_total", "SELECT o_orderkey, round(sum(CAST(o_totalprice AS DECIMAL(18,2))) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2)::DOUBLE AS total FROM orders")(lambda s, d: T.read(s, d, "orders").select("o_orderkey", F.sum(F.col("o_totalprice").cast("decimal(18,2)")).over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey").rowsBetween(Window.unboundedPreceding, 0)).cast("double").alias("total")))
+_q("ops__top_orders", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10")(lambda s, d: T.read(s, d, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(10))
+_q("flagship", "SELECT o_custkey, sum(l_quantity) AS qty, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")(flagship)
 
 
 def queries():
-    return {}
+    return {name: fn for name, (fn, _) in _all.items()}
 
 
 def oracle_sql():
-    return {}
+    return {name: sql for name, (_, sql) in _all.items() if sql}
