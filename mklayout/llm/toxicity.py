@@ -363,6 +363,21 @@ def score(df: DataFrame, net: Network, id_col: str = "doc_id", text: str = "text
     return df.select(F.col(id_col).cast("long"), F.col(text)).mapInArrow(run, f"`{id_col}` long, score double")
 
 
+def keep_below(df: DataFrame, net: Network, limit: float = 0.5, text: str = "text") -> DataFrame:
+    """Rows of df, all columns as they are, whose text scores below limit."""
+    names, kind = df.columns, df.schema
+
+    def run(batches):
+        scorer = Scorer(net)
+        for b in batches:
+            for lo in range(0, b.num_rows, 1000):
+                part = b.slice(lo, 1000)
+                got = scorer.scores(part.column(names.index(text)).to_pylist())
+                yield part.filter(pa.array(got < limit))
+
+    return df.mapInArrow(run, kind)
+
+
 def op1_toxicity(spark, sf_dir: str) -> DataFrame:
     """Every document's score, learnt from the labels of documents that are not held out."""
     docs, labels = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "labels"))
