@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 def spans(df: DataFrame, key: str, slot: str = "slot") -> DataFrame:
     """A row for each value: least and greatest slot and rows. Two extremes tell whether it spans slots; no distinct count."""
-    return df.groupBy(key).agg(F.min(slot).alias("lo"), F.max(slot).alias("hi"), F.count("*").alias("rows"))
+    return df.groupBy(key).agg(F.min(slot).alias("_lo"), F.max(slot).alias("_hi"), F.count("*").alias("_rows"))
 
 
 def _stack(parts: list[DataFrame]) -> DataFrame:
@@ -25,7 +25,7 @@ def _stack(parts: list[DataFrame]) -> DataFrame:
 
 def check_locality(df: DataFrame, keys: list[str], slot: str = "slot") -> DataFrame:
     """(key, violating_values, violating_rows): values whose rows lie in several slots."""
-    return _stack([spans(df, k, slot).agg(F.count_if(F.col("lo") != F.col("hi")).alias("violating_values"), F.coalesce(F.sum(F.when(F.col("lo") != F.col("hi"), F.col("rows"))), F.lit(0)).alias("violating_rows")).select(F.lit(k).alias("key"), "violating_values", "violating_rows") for k in keys])
+    return _stack([spans(df, k, slot).agg(F.count_if(F.col("_lo") != F.col("_hi")).alias("violating_values"), F.coalesce(F.sum(F.when(F.col("_lo") != F.col("_hi"), F.col("_rows"))), F.lit(0)).alias("violating_rows")).select(F.lit(k).alias("key"), "violating_values", "violating_rows") for k in keys])
 
 
 def check_relaxed_locality(df: DataFrame, keys: list[str], slot: str = "slot") -> DataFrame:
@@ -35,7 +35,7 @@ def check_relaxed_locality(df: DataFrame, keys: list[str], slot: str = "slot") -
 
 def check_value_closed(df: DataFrame, keys: list[str]) -> DataFrame:
     """(key, split_values): values with some rows in and some out of the exception set."""
-    return _stack([df.groupBy(k).agg(F.min(f"x_{k}").alias("a"), F.max(f"x_{k}").alias("b")).agg(F.count_if(F.col("a") != F.col("b")).alias("split_values")).select(F.lit(k).alias("key"), "split_values") for k in keys])
+    return _stack([df.groupBy(k).agg(F.min(f"x_{k}").alias("_lo"), F.max(f"x_{k}").alias("_hi")).agg(F.count_if(F.col("_lo") != F.col("_hi")).alias("split_values")).select(F.lit(k).alias("key"), "split_values") for k in keys])
 
 
 def local_keys(layout_keys: list[str], group: list[str]) -> bool:
