@@ -112,8 +112,13 @@ class Network:
 
     def project(self, bucket: np.ndarray, gram: np.ndarray, n: np.ndarray) -> np.ndarray:
         """Gate inputs of distinct words, for both directions."""
-        p = self.p
-        return np.concatenate([p["word"][bucket], _means(p["gram"], gram, n)], 1) @ p["x"] + p["bx"]
+        p, first = self.p, np.r_[0, np.cumsum(n)]
+        out = np.empty((len(n), 6 * HIDDEN), np.float32)
+        for lo in range(0, len(n), 10_000):  # a chunk's n-gram rows at a time
+            hi = min(lo + 10_000, len(n))
+            means = _means(p["gram"], gram[first[lo] : first[hi]], n[lo:hi])
+            out[lo:hi] = np.concatenate([p["word"][bucket[lo:hi]], means], 1) @ p["x"] + p["bx"]
+        return out
 
     def logits(self, table: np.ndarray, ids: np.ndarray) -> np.ndarray:
         """Window logits; ids index rows of table, a pad is -1. Keeps no history."""
