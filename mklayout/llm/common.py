@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from urllib.parse import urlparse
@@ -49,6 +50,12 @@ def release(*tables: DataFrame) -> None:
             delete_path(df.sparkSession, path)
 
 
+def sweep(spark: SparkSession) -> None:
+    """Let Spark drop shuffle files of tables that nothing refers to: it does so when the driver collects its garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def delete_path(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     where = jvm.org.apache.hadoop.fs.Path(path)

@@ -8,7 +8,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, release, staged
+from .common import batch, release, staged, sweep
 
 #: Sequences of at most BASE symbols are sorted in one task; places of the second sample class start at HALF.
 BASE, HALF = 1 << 18, 1 << 60
@@ -95,6 +95,7 @@ def suffix_ranks(seq: DataFrame, base: int = BASE) -> DataFrame:
         deeper = suffix_ranks(named.select((third + F.when(F.col("pos") % 3 == 2, F.lit(HALF)).otherwise(F.lit(0))).alias("pos"), "sym"), base)
         ranks = deeper.select(F.when(F.col("pos") >= HALF, (F.col("pos") - HALF) * 3 + 2).otherwise(F.col("pos") * 3 + 1).alias("pos"), "rank")
         ranks = staged(ranks, "ranks")
+        release(deeper)
     ranks = ranks.where(F.col("rank") > closing).select("pos", (F.col("rank") - closing).alias("rank"))  # ends come first
     triples = triples.where("s0 >= 0")
     null = lambda name: F.lit(None).cast("long").alias(name)
@@ -110,6 +111,8 @@ def suffix_ranks(seq: DataFrame, base: int = BASE) -> DataFrame:
     rest = one.where("flag").select("pos", (F.col("at") - F.col("before")).alias("x")).union(two.where("flag").select("pos", F.col("at").alias("x"))).groupBy("pos").agg(F.sum("x").alias("rank"))
     out = staged(sampled.union(rest), "suffixes")
     release(held, words, names.held, named, known, one.held, two.held)
+    del triples, sample, words, names, named, ranks, known, one, two, sampled, rest
+    sweep(seq.sparkSession)
     return out
 
 

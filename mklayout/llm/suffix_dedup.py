@@ -97,18 +97,29 @@ class Block:
         lo, hi = cut[:-1][whole], cut[1:][whole] + GRAM
         return lo, (self.hashes(lo, hi) >> np.uint64(1)).astype(np.int64), np.flatnonzero(whole)
 
-    def pairs(self):
-        """(index of a phrase that another follows, hash of the two names)."""
-        lo, names, place = self.phrases()
-        first = np.flatnonzero(place[1:] == place[:-1] + 1) if len(place) else place
-        return place[first], _mix(names[first].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + names[first + 1].astype(np.uint64)) if len(first) else np.empty(0, np.uint64)
-
-    def candidates(self, cuts: np.ndarray) -> np.ndarray:
-        """Places of whole windows whose own cut may be one of these."""
+    def heads(self):
+        """(index of a phrase that another follows, hash of the bytes after its cut that a repeated string with that cut must share)."""
+        lo, _, place = self.phrases()
+        if not len(place):
+            return place, np.empty(0, np.uint64)
+        room = self.length - self.window + 1
+        first = np.flatnonzero(np.r_[place[1:] == place[:-1] + 1, False] & self._inside(room)[lo])
+        return place[first], self.hashes(lo[first], lo[first] + room)
+
+    def contexts(self, cuts: np.ndarray):
+        """(first place, end of places, hash) of the windows that may have each cut: equal hashes have equal windows."""
+        doc = np.searchsorted(self.starts, cuts, side="right") - 1
+        end = (self.starts + self.lens)[doc]
+        lo = np.maximum(cuts - self.window + 1, self.starts[doc])
+        hi = np.minimum(cuts + self.length, end)
+        return lo, np.maximum(np.minimum(cuts, end - self.length) + 1, lo), _mix(self.hashes(lo, hi) + (cuts - lo).astype(np.uint64))
+
+    def places(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        """Union of ranges of places."""
         edge = np.zeros(len(self.data) + 1, np.int32)
-        np.add.at(edge, np.maximum(cuts - self.window + 1, 0), 1)
-        np.add.at(edge, cuts + 1, -1)
-        return np.flatnonzero((np.cumsum(edge[:-1]) > 0) & self._inside(self.length))
+        np.add.at(edge, lo, 1)
+        np.add.at(edge, hi, -1)
+        return np.flatnonzero(np.cumsum(edge[:-1]) > 0)
 
     def removed(self, repeated: np.ndarray) -> np.ndarray:
         edge = np.zeros(len(self.data) + 1, np.int32)
@@ -190,11 +201,11 @@ DEALT = pa.schema([("bucket", pa.int32()), ("block", pa.int64()), ("hashes", pa.
 
 
 def _repeated(dealt: DataFrame, parts: int) -> DataFrame:
-    """Which of the dealt hashes are in two blocks or twice in one: (block, found: list of (bucket, bits)).
+    """Which of the dealt hashes are in two blocks or twice in one, and which come first: (block, found: list of (bucket, bits, firsts)).
 
     A hash comes once from each block, so no text makes a bucket larger than the others; each is sorted in one task.
     """
-    kind = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("bits", pa.binary())])
+    kind = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("bits", pa.binary()), ("firsts", pa.binary())])
 
     def run(batches):
         now, held = None, []
@@ -207,11 +218,13 @@ def _repeated(dealt: DataFrame, parts: int) -> DataFrame:
             same = values[order][1:] == values[order][:-1]
             flags[order[1:][same]] = True
             flags[order[:-1][same]] = True
+            firsts = np.ones(len(flags), bool)
+            firsts[order[1:][same]] = False
             at = 0
             for lo in range(0, len(held), 500):
                 rows = []
                 for (block, *_), a in zip(held[lo : lo + 500], arrays[lo : lo + 500], strict=True):
-                    rows.append((block, now, np.packbits(flags[at : at + len(a)]).tobytes()))
+                    rows.append((block, now, np.packbits(flags[at : at + len(a)]).tobytes(), np.packbits(firsts[at : at + len(a)]).tobytes()))
                     at += len(a)
                 yield batch(dict(zip(kind.names, zip(*rows, strict=True), strict=True)), kind)
 
@@ -225,19 +238,20 @@ def _repeated(dealt: DataFrame, parts: int) -> DataFrame:
         if held:
             yield from done()
 
-    bits = dealt.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "block long, bucket int, bits binary")
-    return bits.groupBy("block").agg(F.collect_list(F.struct("bucket", "bits")).alias("found"))  # as many bits as the block has hashes
+    bits = dealt.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "block long, bucket int, bits binary, firsts binary")
+    return bits.groupBy("block").agg(F.collect_list(F.struct("bucket", "bits", "firsts")).alias("found"))  # as many bits as the block has hashes
 
 
-def _flags(hashes: np.ndarray, found, buckets: int) -> np.ndarray:
-    """Whether each of a block's hashes was found to repeat."""
-    values, place = np.unique(hashes, return_inverse=True)
+def _flags(hashes: np.ndarray, found, buckets: int) -> tuple[np.ndarray, np.ndarray]:
+    """Whether each of a block's hashes was found to repeat, and whether it is the first of all."""
+    values, lead, place = np.unique(hashes, return_index=True, return_inverse=True)
     cut = np.searchsorted(_bucket(values, buckets), np.arange(buckets + 1))
-    out = np.zeros(len(values), bool)
+    out, first = np.zeros(len(values), bool), np.zeros(len(values), bool)
     for r in found or []:
         k = r["bucket"]
-        out[cut[k] : cut[k + 1]] = np.unpackbits(np.frombuffer(r["bits"], np.uint8), count=cut[k + 1] - cut[k]).astype(bool)
-    return out[place]
+        for x, name in ((out, "bits"), (first, "firsts")):
+            x[cut[k] : cut[k + 1]] = np.unpackbits(np.frombuffer(r[name], np.uint8), count=cut[k + 1] - cut[k]).astype(bool)
+    return out[place], first[place] & (lead[place] == np.arange(len(hashes)))
 
 
 def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base: int = BASE) -> DataFrame:
@@ -250,59 +264,76 @@ def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base:
     spark = df.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     buckets = parts
-    clash = {"n_bytes", "n_removed", "n_spans", "kept", "_found", "_marks"} & set(df.columns)
+    clash = {"n_bytes", "n_removed", "n_spans", "kept"} & set(df.columns)
     if clash:
         df = df.drop(*clash)
     blocks = write_blocks(df, text, new_path(spark, "text-blocks"))
 
-    def deal_pairs(batches):
+    def deal_heads(batches):
         for b in batches:
             for block, path, number in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
-                _, hashes = Block(_texts(_open(path, number), text), length).pairs()
+                _, hashes = Block(_texts(_open(path, number), text), length).heads()
                 if rows := list(_deal(block, hashes, buckets)):
                     yield batch(dict(zip(DEALT.names, zip(*rows, strict=True), strict=True)), DEALT)
 
     dealt = "bucket int, block long, hashes binary, twice binary"
     spread = blocks.repartition(max(parts, 1), "block")
-    twice = staged(_repeated(spread.mapInArrow(deal_pairs, dealt), parts), "pairs")
+    twice = staged(_repeated(spread.mapInArrow(deal_heads, dealt), parts), "heads")
     symbols = pa.schema([("pos", pa.int64()), ("sym", pa.int64())])
 
     def survivors(batches):
-        """Phrases of repeated pairs: their place (block, index of the cut) and name."""
+        """Phrases with repeated heads, and those that follow them: their place (block, index of the cut) and name."""
         for b in batches:
             for block, path, number, found in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
                 x = Block(_texts(_open(path, number), text), length)
-                first, hashes = x.pairs()
+                first, hashes = x.heads()
                 _, names, place = x.phrases()
-                keep = first[_flags(hashes, found, buckets)]
+                keep = first[_flags(hashes, found, buckets)[0]]
                 keep = np.unique(np.r_[keep, keep + 1])
                 yield batch({"pos": pa.array((block << PLACES) + keep), "sym": pa.array(names[np.searchsorted(place, keep)])}, symbols)
 
-    seq = staged(blocks.join(twice, "block").select("block", "path", "batch", "found").mapInArrow(survivors, "pos long, sym long"), "phrases")
+    seq = staged(blocks.join(twice, "block").repartition(parts, "block").select("block", "path", "batch", "found").mapInArrow(survivors, "pos long, sym long"), "phrases")
     marks = shared_prefixes(seq, suffix_ranks(seq, base))
     marked = staged(marks.groupBy(F.shiftright("pos", PLACES).alias("block")).agg(F.collect_list(F.col("pos").bitwiseAND(F.lit((1 << PLACES) - 1)).cast("int")).alias("marks")), "marks")  # no longer than the block has cuts
 
-    def windows(path, number, marks):
+    def opened(path, number, marks):
         b = _open(path, number)
         x = Block(_texts(b, text), length)
-        at = x.candidates(x.cuts()[np.sort(np.array(marks, np.int64))]) if marks else np.empty(0, np.int64)
-        return b, x, at, x.hashes(at, at + length)
+        return b, x, *x.contexts(x.cuts()[np.sort(np.array(marks or [], np.int64))])
+
+    def deal_contexts(batches):
+        for b in batches:
+            for block, path, number, marks in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
+                rows = list(_deal(block, opened(path, number, marks)[4], buckets))
+                yield batch(dict(zip(DEALT.names, zip(*rows, strict=True), strict=True)), DEALT)
+
+    marked_blocks = blocks.join(marked, "block").repartition(parts, "block")
+    whole = staged(_repeated(marked_blocks.select("block", "path", "batch", "marks").mapInArrow(deal_contexts, dealt), parts).withColumnRenamed("found", "same"), "contexts")
+
+    def windows(path, number, marks, same):
+        """A block, the windows known to repeat from equal contexts, and those left to compare: a repeated context's first copy stands for all."""
+        b, x, lo, hi, hashes = opened(path, number, marks)
+        known, first = _flags(hashes, same, buckets)
+        ask = ~known | first
+        at = x.places(lo[ask], hi[ask])
+        return b, x, x.places(lo[known], hi[known]), at, x.hashes(at, at + length)
 
     def deal_windows(batches):
         for b in batches:
-            for block, path, number, found in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
-                rows = list(_deal(block, windows(path, number, found)[3], buckets))
+            for block, path, number, marks, same in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
+                rows = list(_deal(block, windows(path, number, marks, same)[4], buckets))
                 for lo in range(0, len(rows), 64):
                     yield batch(dict(zip(DEALT.names, zip(*rows[lo : lo + 64], strict=True), strict=True)), DEALT)
 
-    again = staged(_repeated(blocks.join(marked, "block").select("block", "path", "batch", "marks").mapInArrow(deal_windows, dealt), parts), "windows")
+    asked = blocks.join(marked, "block").join(whole, "block").repartition(parts, "block").select("block", "path", "batch", "marks", "same")
+    again = staged(_repeated(asked.mapInArrow(deal_windows, dealt), parts), "windows")
     out_kind = copy.deepcopy(df.schema).add("n_bytes", "long").add("n_removed", "long").add("n_spans", "long").add("kept", "binary")
 
     def finish(batches):
         for rows in batches:
-            for path, number, marks, found in zip(*(rows.column(i).to_pylist() for i in range(4)), strict=True):
-                b, x, at, hashes = windows(path, number, marks)
-                gone = x.removed(at[_flags(hashes, found, buckets)])
+            for path, number, marks, same, found in zip(*(rows.column(i).to_pylist() for i in range(5)), strict=True):
+                b, x, known, at, hashes = windows(path, number, marks, same)
+                gone = x.removed(np.union1d(known, at[_flags(hashes, found, buckets)[0]]))
                 total = np.r_[0, np.cumsum(gone)]
                 ends = x.starts + x.lens
                 first = gone.copy()
@@ -316,7 +347,7 @@ def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base:
                 for lo in range(0, whole.num_rows, 2000):
                     yield whole.slice(lo, 2000)
 
-    last = blocks.join(marked, "block", "left").join(again, "block", "left").select("path", "batch", "marks", "found").repartition(parts, "path", "batch")
+    last = blocks.join(marked, "block", "left").join(whole, "block", "left").join(again, "block", "left").select("path", "batch", "marks", "same", "found").repartition(parts, "path", "batch")
     out = last.mapInArrow(finish, out_kind)
     release(twice, seq)
     return out

@@ -77,11 +77,12 @@ def test_planted_and_edges(spark):
 def test_equal_windows_share_two_phrases(before, shared, after):
     block = Block([before + shared + after, after + shared + before], 100)
     cuts = block.cuts()
-    lo, names, place = block.phrases()
+    _, names, place = block.phrases()
     name = dict(zip(place.tolist(), names.tolist()))
+    head = dict(zip(*(x.tolist() for x in block.heads())))
     for i in range(len(shared) - 99):
         got = []
         for start in (len(before) + i, int(block.starts[1]) + len(after) + i):
             inside = [k for k, c in enumerate(cuts) if start <= c < start + block.window]
-            got.append({(name.get(k), name.get(k + 1)) for k in inside if k in name and k + 1 in name})
+            got.append({(name[k], name[k + 1], head[k]) for k in inside if k in head})
         assert got[0] & got[1]
