@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from .common import batch, release, staged, sweep
 
 #: Sequences of at most BASE symbols are sorted in one task; places of the second sample class start at HALF.
-BASE, HALF = 1 << 18, 1 << 60
+BASE, HALF = 1 << 20, 1 << 60
 
 
 def ranked(df: DataFrame, order: list[str], flag: str | None = None) -> DataFrame:
