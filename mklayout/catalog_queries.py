@@ -69,7 +69,17 @@ def _orders_by_line(spark, sf_dir):
     return _once(spark, sf_dir, "orders", make)
 
 
-QTY = [F.sum("l_quantity").alias("qty"), F.count("*").alias("n")]
+
+
+def _qty() -> list:
+    """Columns need a session, so they are made when a query runs."""
+    return [F.sum("l_quantity").alias("qty"), F.count("*").alias("n")]
+
+
+def _line_order() -> list:
+    return [F.desc("l_quantity"), F.col("l_orderkey"), F.col("l_linenumber"), F.col("l_partkey")]
+
+
 BS = """WITH bs AS (SELECT o_custkey AS bill_cust, CASE WHEN (l_orderkey * 7919) % 1000 < 50 THEN (o_custkey * 31 + l_orderkey * 17) % (SELECT count(*) FROM customer) ELSE o_custkey END AS ship_cust,
  CAST(floor(o_custkey / 5) AS BIGINT) AS bill_demo, l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice FROM lineitem JOIN orders ON l_orderkey = o_orderkey)
 """
@@ -79,7 +89,7 @@ FLAGS = BS + """, sl AS (SELECT *, bill_cust % 8 AS slot FROM bs), xs AS (SELECT
 
 def flagship(spark, sf_dir: str) -> DataFrame:
     """Quantity by customer over order lines laid out on order and customer together."""
-    return R.agg_split(_orders_by_line(spark, sf_dir), ["o_custkey"], QTY)
+    return R.agg_split(_orders_by_line(spark, sf_dir), ["o_custkey"], _qty())
 
 
 _all: dict[str, tuple] = {}
@@ -121,11 +131,11 @@ _q("baseline__range_sizes", _sizes("CASE WHEN bill_cust > 100 THEN 2 WHEN bill_c
 _q("baseline__random_total", BS + "SELECT CAST(count(*) AS BIGINT) AS rows FROM bs")(lambda s, d: M.slot_sizes(B.layout_random(_roles(s, d), SLOTS, "row_id"), SLOTS).agg(F.sum("rows").alias("rows")))
 _q("baseline__hier_sizes", _sizes("(bill_cust % 4) * 4 + ship_cust % 4", n=16))(lambda s, d: M.slot_sizes(B.layout_hierarchical(_roles(s, d), ROLES, [4, 4], _mod), 16))
 for _lvl, _key in ((1, "bill_cust"), (2, "ship_cust")):
-    _q(f"baseline__hier_view_{_key}", BS + f"SELECT {_key}, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY 1")(lambda s, d, lvl=_lvl, k=_key: B.hierarchical_view(B.layout_hierarchical(_roles(s, d), ROLES, [4, 4], _mod), lvl, k, QTY))
+    _q(f"baseline__hier_view_{_key}", BS + f"SELECT {_key}, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY 1")(lambda s, d, lvl=_lvl, k=_key: B.hierarchical_view(B.layout_hierarchical(_roles(s, d), ROLES, [4, 4], _mod), lvl, k, _qty()))
 _by = lambda k: BS + f"SELECT {k}, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY {k}"
-_q("baseline__plain_one_phase", _by("ship_cust"))(lambda s, d: B.plain_one_phase(_roles(s, d), ["ship_cust"], QTY, SLOTS))
-_q("baseline__plain_two_phase", _by("ship_cust"))(lambda s, d: B.plain_two_phase(_roles(s, d), ["ship_cust"], QTY))
-_q("baseline__replicated", _by("ship_cust"))(lambda s, d: (lambda c: c[B.pick_replica(c, ["ship_cust"])].groupBy("ship_cust").agg(*QTY))(B.layout_replicated(_roles(s, d), ROLES, SLOTS)))
+_q("baseline__plain_one_phase", _by("ship_cust"))(lambda s, d: B.plain_one_phase(_roles(s, d), ["ship_cust"], _qty(), SLOTS))
+_q("baseline__plain_two_phase", _by("ship_cust"))(lambda s, d: B.plain_two_phase(_roles(s, d), ["ship_cust"], _qty()))
+_q("baseline__replicated", _by("ship_cust"))(lambda s, d: (lambda c: c[B.pick_replica(c, ["ship_cust"])].groupBy("ship_cust").agg(*_qty()))(B.layout_replicated(_roles(s, d), ROLES, SLOTS)))
 _q("baseline__plain_join", BS + "SELECT ship_cust, l_orderkey, l_linenumber, c_mktsegment FROM bs JOIN customer ON ship_cust = c_custkey")(lambda s, d: B.plain_join(_roles(s, d), T.read(s, d, "customer"), F.col("ship_cust") == F.col("c_custkey")).select("ship_cust", "l_orderkey", "l_linenumber", "c_mktsegment"))
 _q("baseline__subslots_packed")(lambda s, d: s.createDataFrame(list(B.pack_subslots({r.slot: r["count"] for r in B.layout_hierarchical(_roles(s, d), ROLES, [4, 4], _mod).groupBy("slot").count().collect()}, 4).items()), "subslot int, slot int"))
 
@@ -184,23 +194,23 @@ _q("index__stats", FLAGS + "SELECT CAST(slot AS INT) AS slot, count(*) AS rows,
 _q("index__scan_exclude", FLAGS + "SELECT count(*) AS rows FROM sl WHERE ship_cust NOT IN (FROM xs)")(lambda s, d: X.scan(_modulo(s, d).df, "ship_cust", "exclude").agg(F.count("*").alias("rows")))
 
 # rewritten aggregates over a one-pass and a hybrid layout
-_q("agg_split__one_phase", _by("ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], QTY, 1))
-_q("agg_split__two_phase", _by("ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], QTY, 2))
-_q("agg_split__bill", _by("bill_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["bill_cust"], QTY))
-_q("agg_split__hybrid", _by("ship_cust"))(lambda s, d: R.agg_split(_hybrid(s, d), ["ship_cust"], QTY))
-_q("agg_split__multi_key", _by("bill_cust, ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ROLES, QTY))
-_q("agg_split__with_other", _by("ship_cust, l_linenumber"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust", "l_linenumber"], QTY))
-_q("agg_split__not_a_key", _by("l_linenumber"))(lambda s, d: R.agg_split(_onepass(s, d), ["l_linenumber"], QTY))
-_q("agg_split__filtered", BS + "SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs WHERE l_linenumber <= 3 AND l_partkey IS NOT NULL GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d).where("l_linenumber <= 3").where("l_partkey is not null"), ["ship_cust"], QTY))
+_q("agg_split__one_phase", _by("ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], _qty(), 1))
+_q("agg_split__two_phase", _by("ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], _qty(), 2))
+_q("agg_split__bill", _by("bill_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ["bill_cust"], _qty()))
+_q("agg_split__hybrid", _by("ship_cust"))(lambda s, d: R.agg_split(_hybrid(s, d), ["ship_cust"], _qty()))
+_q("agg_split__multi_key", _by("bill_cust, ship_cust"))(lambda s, d: R.agg_split(_onepass(s, d), ROLES, _qty()))
+_q("agg_split__with_other", _by("ship_cust, l_linenumber"))(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust", "l_linenumber"], _qty()))
+_q("agg_split__not_a_key", _by("l_linenumber"))(lambda s, d: R.agg_split(_onepass(s, d), ["l_linenumber"], _qty()))
+_q("agg_split__filtered", BS + "SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs WHERE l_linenumber <= 3 AND l_partkey IS NOT NULL GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d).where("l_linenumber <= 3").where("l_partkey is not null"), ["ship_cust"], _qty()))
 _q("agg_split__projected", BS + "SELECT ship_cust, sum(l_quantity * 2) AS twice FROM bs GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d).withColumn("q2", F.col("l_quantity") * 2).select("q2"), ["ship_cust"], [F.sum("q2").alias("twice")]))
 _q("agg_split__distinct", BS + "SELECT ship_cust, count(DISTINCT l_partkey) AS parts FROM bs GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], [F.count_distinct("l_partkey").alias("parts")]))
 _q("agg_split__avg", BS + "SELECT ship_cust, round(avg(l_quantity), 6) AS mean, min(l_partkey) AS low, max(l_partkey) AS high FROM bs GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], [F.round(F.avg("l_quantity"), 6).alias("mean"), F.min("l_partkey").alias("low"), F.max("l_partkey").alias("high")]))
 _q("agg_split__stddev", BS + "SELECT ship_cust, round(coalesce(var_pop(l_quantity), 0), 4) AS spread FROM bs GROUP BY 1")(lambda s, d: R.agg_split(_onepass(s, d), ["ship_cust"], [F.round(F.var_pop("l_quantity"), 4).alias("spread")]))
 _q("agg_split__explicit", BS + "SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n, round(avg(l_quantity), 6) AS mean FROM bs GROUP BY 1")(lambda s, d: R.agg_split_explicit(_onepass(s, d), ["ship_cust"], {"qty": "l_quantity"}, means={"mean": "l_quantity"}).withColumn("mean", F.round("mean", 6)).selectExpr("ship_cust", "qty", "cast(n as bigint) n", "mean"))
-_q("agg_split__rollup", BS + "SELECT bill_cust, ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY ROLLUP (bill_cust, ship_cust)")(lambda s, d: R.rollup_split(_onepass(s, d), ROLES, QTY))
-_q("agg_split__cube", BS + "SELECT bill_cust, l_linenumber, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY CUBE (bill_cust, l_linenumber)")(lambda s, d: R.cube_split(_onepass(s, d), ["bill_cust", "l_linenumber"], QTY))
+_q("agg_split__rollup", BS + "SELECT bill_cust, ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY ROLLUP (bill_cust, ship_cust)")(lambda s, d: R.rollup_split(_onepass(s, d), ROLES, _qty()))
+_q("agg_split__cube", BS + "SELECT bill_cust, l_linenumber, sum(l_quantity) AS qty, count(*) AS n FROM bs GROUP BY CUBE (bill_cust, l_linenumber)")(lambda s, d: R.cube_split(_onepass(s, d), ["bill_cust", "l_linenumber"], _qty()))
 _stats = lambda e: {"rows": 60_000, "row_bytes": 40, "groups": 1500, "group_bytes": 24, "slots": SLOTS, "exc": e}
-_q("agg_split__auto", _by("ship_cust"))(lambda s, d: R.agg_auto(_onepass(s, d), ["ship_cust"], QTY, _stats(0.15)))
+_q("agg_split__auto", _by("ship_cust"))(lambda s, d: R.agg_auto(_onepass(s, d), ["ship_cust"], _qty(), _stats(0.15)))
 _q("agg_split__sql", BS + "SELECT ship_cust, count(*) AS n FROM bs GROUP BY 1")(lambda s, d: s.sql(R.sql_split(_onepass(s, d), ["ship_cust"], "count(*) AS n")))
 _q("agg_split__explain")(lambda s, d: R.explain_choice(s, _stats(0.15)))
 
@@ -226,19 +236,18 @@ def _shared(s, d):
 _q("join_split__shared_dim", "SELECT o_orderkey, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey")(_shared)
 
 # windows, top-k, distinct
-_ord = [F.desc("l_quantity"), F.col("l_orderkey"), F.col("l_linenumber"), F.col("l_partkey")]
 _over = "(PARTITION BY ship_cust ORDER BY l_quantity DESC, l_orderkey, l_linenumber, l_partkey)"
-_q("window_split__rank_lag", BS + f"SELECT ship_cust, l_orderkey, l_linenumber, l_partkey, CAST(row_number() OVER {_over} AS INT) AS place, lag(l_quantity) OVER {_over} AS before FROM bs")(lambda s, d: R.window_split(_onepass(s, d), "ship_cust", _ord, {"place": lambda w: F.row_number().over(w), "before": lambda w: F.lag("l_quantity").over(w)}).select("ship_cust", "l_orderkey", "l_linenumber", "l_partkey", "place", "before"))
-_q("topk_split__three", BS + f"SELECT ship_cust, l_orderkey, l_linenumber, l_partkey FROM bs QUALIFY row_number() OVER {_over} <= 3")(lambda s, d: R.topk_split(_onepass(s, d), "ship_cust", _ord, 3).select("ship_cust", "l_orderkey", "l_linenumber", "l_partkey"))
+_q("window_split__rank_lag", BS + f"SELECT ship_cust, l_orderkey, l_linenumber, l_partkey, CAST(row_number() OVER {_over} AS INT) AS place, lag(l_quantity) OVER {_over} AS before FROM bs")(lambda s, d: R.window_split(_onepass(s, d), "ship_cust", _line_order(), {"place": lambda w: F.row_number().over(w), "before": lambda w: F.lag("l_quantity").over(w)}).select("ship_cust", "l_orderkey", "l_linenumber", "l_partkey", "place", "before"))
+_q("topk_split__three", BS + f"SELECT ship_cust, l_orderkey, l_linenumber, l_partkey FROM bs QUALIFY row_number() OVER {_over} <= 3")(lambda s, d: R.topk_split(_onepass(s, d), "ship_cust", _line_order(), 3).select("ship_cust", "l_orderkey", "l_linenumber", "l_partkey"))
 _q("dedup_split__pairs", BS + "SELECT DISTINCT ship_cust, bill_demo FROM bs")(lambda s, d: R.distinct_split(_onepass(s, d), ["ship_cust", "bill_demo"]))
 
 # updates: a tenth of the lines each
 _part = "(l_orderkey * 31 + l_linenumber) % 10"
 _base = lambda s, d: (lambda f: R.LayoutFrame(f.df.where(f"{_part} <> 0"), f.keys, f.slots))(_onepass(s, d))
 _delta = lambda s, d: _roles(s, d).where(f"{_part} = 0")
-_q("update__insert_then_agg", _by("ship_cust"))(lambda s, d: R.agg_split(U.insert_rows(_base(s, d), _delta(s, d)), ["ship_cust"], QTY))
-_q("update__delete_then_agg", BS + f"SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs WHERE {_part} <> 2 GROUP BY 1")(lambda s, d: R.agg_split(U.delete_rows(_onepass(s, d), _roles(s, d).where(f"{_part} = 2").select("row_id")), ["ship_cust"], QTY))
-_q("update__modify_then_agg", BS + f", m AS (SELECT CASE WHEN {_part} = 1 THEN ship_cust + 1 ELSE ship_cust END AS ship_cust, l_quantity FROM bs) SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM m GROUP BY 1")(lambda s, d: R.agg_split(U.modify_rows(_onepass(s, d), _roles(s, d).where(f"{_part} = 1").withColumn("ship_cust", F.col("ship_cust") + 1)), ["ship_cust"], QTY))
+_q("update__insert_then_agg", _by("ship_cust"))(lambda s, d: R.agg_split(U.insert_rows(_base(s, d), _delta(s, d)), ["ship_cust"], _qty()))
+_q("update__delete_then_agg", BS + f"SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM bs WHERE {_part} <> 2 GROUP BY 1")(lambda s, d: R.agg_split(U.delete_rows(_onepass(s, d), _roles(s, d).where(f"{_part} = 2").select("row_id")), ["ship_cust"], _qty()))
+_q("update__modify_then_agg", BS + f", m AS (SELECT CASE WHEN {_part} = 1 THEN ship_cust + 1 ELSE ship_cust END AS ship_cust, l_quantity FROM bs) SELECT ship_cust, sum(l_quantity) AS qty, count(*) AS n FROM m GROUP BY 1")(lambda s, d: R.agg_split(U.modify_rows(_onepass(s, d), _roles(s, d).where(f"{_part} = 1").withColumn("ship_cust", F.col("ship_cust") + 1)), ["ship_cust"], _qty()))
 _q("update__zone_map", FLAGS + "SELECT CAST(slot AS INT) AS slot, min(bill_cust) AS lo_bill_cust, max(bill_cust) AS hi_bill_cust FROM sl GROUP BY 1")(lambda s, d: U.zone_map(_modulo(s, d).df, ["bill_cust"]))
 
 
