@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from mklayout.llm import packing, simhash, suffix_dedup, toxicity
+from mklayout.llm import alike, packing, suffix_dedup, toxicity
 from mklayout.llm.common import staged
 from mklayout.llm.tokens import vocabulary
 
@@ -30,10 +30,10 @@ def toxic_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the least id of each group alike in five-word shingles; rows without words are one group each."""
+    """The document with the least id of each group linked by Jaccard similarity 0.8 of five-word shingles; rows without words are one group each."""
     rows = _numbered(docs)
     worded = rows.where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
-    groups = simhash.similar_groups(worded.select(F.col("_row").alias("uid"), "text"))
+    groups = alike.alike_groups(worded.select(F.col("_row").alias("uid"), "text"))
     lost = groups.where("uid <> group").select(F.col("uid").alias("_row"))
     return rows.join(lost, "_row", "left_anti").drop("_row")
 
