@@ -60,7 +60,7 @@ class Curves:
 
 
 def usable(df: DataFrame, id_col: str, vector: str) -> DataFrame:
-    """(uid, vec_id, vector as float64 bytes): rows that take part; uid numbers rows, as ids may repeat."""
+    """(uid, vec_id, vector as float64 bytes, zeros without sign): rows that take part; uid numbers rows, as ids may repeat."""
     v = F.col(vector)
     sound = v.isNotNull() & (F.size(v) > 0) & ~F.exists(v, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf"))) & F.exists(v, lambda x: x != 0)
     rows = df.where(F.coalesce(sound, F.lit(False))).select(F.col(id_col).cast("long").alias("vec_id"), v.alias("vector"))
@@ -69,7 +69,7 @@ def usable(df: DataFrame, id_col: str, vector: str) -> DataFrame:
     def run(batches):
         uid = TaskContext.get().partitionId() << 40
         for b in batches:
-            raw = [np.asarray(x, np.float64) for x in b.column(1).to_numpy(zero_copy_only=False)]
+            raw = [np.asarray(x, np.float64) + 0.0 for x in b.column(1).to_numpy(zero_copy_only=False)]
             yield batch({"uid": range(uid, uid + len(raw)), "vec_id": b.column(0), "size": [len(x) for x in raw], "vector": [x.tobytes() for x in raw]}, schema)
             uid += len(raw)
 
@@ -115,8 +115,8 @@ def search(df: DataFrame, is_query, k: int = 10, id_col: str = "vec_id", vector:
 
     Vectors that are null, zero or hold null or non-finite components take no part, nor do those of another size than
     the commonest. A query is never its own neighbour, but a row that repeats its id and vector is one. Every curve
-    orders all rows; a query meets the rows at most max(least, share * n) places away on each curve. Fewer rows than k
-    give all of them.
+    orders the n distinct vectors; a query's vector meets those at most max(least, share * n) places away on each curve,
+    and the nearest stand for the k + 1 least ids of their rows. Fewer rows than k give all of them.
     """
     spark = df.sparkSession
     all_rows = usable(df, id_col, vector)
@@ -125,23 +125,30 @@ def search(df: DataFrame, is_query, k: int = 10, id_col: str = "vec_id", vector:
     if common is None:
         return spark.createDataFrame([], out)
     size = common["size"]
-    rows = all_rows.where(F.col("size") == size)
+    sized = all_rows.where(F.col("size") == size)
+    queries = sized.where(is_query)
+    # the k + 1 least rows of each distinct vector; the first one's uid names the vector
+    within = Window.partitionBy("vector").orderBy("vec_id", "uid")
+    upto = within.rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    members = staged(sized.select("uid", "vec_id", "vector", F.row_number().over(within).alias("r"), F.first("uid").over(upto).alias("name")).where(F.col("r") <= k + 1), "members")
+    wanted = queries.select("vector").distinct().withColumn("ask", F.lit(True))
+    rows = staged(members.where("r = 1").join(wanted, "vector", "left").select("uid", "vec_id", "vector", F.coalesce("ask", F.lit(False)).alias("ask")), "distinct")
     n, centre, spread = _moments(rows, size)
     half = max(least, math.ceil(share * n))
     plan = Curves(size, spread, centre, curves, seed=seed)
 
-    placed = pa.schema([("curve", pa.int32()), ("key", pa.int64()), ("uid", pa.int64()), ("vec_id", pa.int64()), ("vector", pa.binary())])
+    placed = pa.schema([("curve", pa.int32()), ("key", pa.int64()), ("uid", pa.int64()), ("vec_id", pa.int64()), ("vector", pa.binary()), ("ask", pa.bool_())])
 
     def place(batches):
         for b in batches:
             for lo in range(0, b.num_rows, 2000):
                 p = b.slice(lo, 2000)
                 for c, keys in enumerate(plan.keys(_matrix(p.column(2), size))):
-                    yield batch({"curve": pa.array(np.full(p.num_rows, c, np.int32)), "key": pa.array(keys), "uid": p.column(0), "vec_id": p.column(1), "vector": p.column(2)}, placed)
+                    yield batch({"curve": pa.array(np.full(p.num_rows, c, np.int32)), "key": pa.array(keys), "uid": p.column(0), "vec_id": p.column(1), "vector": p.column(2), "ask": p.column(3)}, placed)
 
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    sorted_rows = rows.select("uid", "vec_id", "vector").mapInArrow(place, "curve int, key long, uid long, vec_id long, vector binary").repartitionByRange(parts, "curve", "key", "uid").sortWithinPartitions("curve", "key", "uid")
-    ranked = pa.schema([("part", pa.int32()), ("curve", pa.int32()), ("at", pa.int64()), ("uid", pa.int64()), ("vec_id", pa.int64()), ("vector", pa.binary())])
+    sorted_rows = rows.select("uid", "vec_id", "vector", "ask").mapInArrow(place, "curve int, key long, uid long, vec_id long, vector binary, ask boolean").repartitionByRange(parts, "curve", "key", "uid").sortWithinPartitions("curve", "key", "uid")
+    ranked = pa.schema([("part", pa.int32()), ("curve", pa.int32()), ("at", pa.int64()), ("uid", pa.int64()), ("vec_id", pa.int64()), ("vector", pa.binary()), ("ask", pa.bool_())])
 
     def number(batches):
         part, last, at = TaskContext.get().partitionId(), -1, 0
@@ -152,9 +159,9 @@ def search(df: DataFrame, is_query, k: int = 10, id_col: str = "vec_id", vector:
             if c[0] == last:
                 place[: first[1] if len(first) > 1 else len(c)] += at
             last, at = c[-1], place[-1] + 1
-            yield batch({"part": pa.array(np.full(len(c), part, np.int32)), "curve": b.column(0), "at": pa.array(place), "uid": b.column(2), "vec_id": b.column(3), "vector": b.column(4)}, ranked)
+            yield batch({"part": pa.array(np.full(len(c), part, np.int32)), "curve": b.column(0), "at": pa.array(place), "uid": b.column(2), "vec_id": b.column(3), "vector": b.column(4), "ask": b.column(5)}, ranked)
 
-    held = staged(sorted_rows.mapInArrow(number, "part int, curve int, at long, uid long, vec_id long, vector binary"), "curves")
+    held = staged(sorted_rows.mapInArrow(number, "part int, curve int, at long, uid long, vec_id long, vector binary, ask boolean"), "curves")
     # one row for each partition and curve in it: partitions plus curves at most
     sizes = held.groupBy("curve", "part").agg(F.count("*").alias("n"))
     before = Window.partitionBy("curve").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
@@ -163,9 +170,9 @@ def search(df: DataFrame, is_query, k: int = 10, id_col: str = "vec_id", vector:
     blocks = places.select("curve", (F.col("at") / BLOCK).cast("long").alias("block"), F.lit(0).alias("kind"), "uid", "vec_id", "vector")
     top = (n - 1) // BLOCK
     windows = F.sequence(F.greatest(((F.col("at") - half) / BLOCK).cast("long"), F.lit(0)), F.least(((F.col("at") + half) / BLOCK).cast("long"), F.lit(top)))
-    asked = places.where(is_query).select("curve", F.explode(windows).alias("block"), F.lit(1).alias("kind"), "uid", "vec_id", "vector")
+    asked = places.where("ask").select("curve", F.explode(windows).alias("block"), F.lit(1).alias("kind"), "uid", "vec_id", "vector")
     dealt = blocks.union(asked).repartition(parts, "curve", "block").sortWithinPartitions("curve", "block", "kind", "uid")
-    found = pa.schema([("q", pa.int64()), ("query_id", pa.int64()), ("uid", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
+    found = pa.schema([("q", pa.int64()), ("uid", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
 
     def match(batches):
         now, held_uid, held_vec, held_rows = None, [], [], []
@@ -184,17 +191,22 @@ def search(df: DataFrame, is_query, k: int = 10, id_col: str = "vec_id", vector:
                     continue
                 ru, rv, rx = map(np.concatenate, (held_uid, held_vec, held_rows))
                 for s in range(0, len(uid), 1024):
-                    i, j, d = _nearest(x[s : s + 1024], uid[s : s + 1024], rx, ru, np.nan_to_num(rv.astype(np.float64)), k)
+                    i, j, d = _nearest(x[s : s + 1024], uid[s : s + 1024], rx, ru, np.nan_to_num(rv.astype(np.float64), nan=-np.inf), k)
                     if len(i):
-                        yield batch({"q": uid[s + i], "query_id": pa.array(vec[s + i], from_pandas=True).cast(pa.int64()), "uid": ru[j], "vec_id": pa.array(rv[j], from_pandas=True).cast(pa.int64()), "score": d}, found)
+                        yield batch({"q": uid[s + i], "uid": ru[j], "vec_id": pa.array(rv[j], from_pandas=True).cast(pa.int64()), "score": d}, found)
 
-    pairs = dealt.mapInArrow(match, "q long, query_id long, uid long, vec_id long, score double")
+    pairs = dealt.mapInArrow(match, "q long, uid long, vec_id long, score double")
     best = Window.partitionBy("q").orderBy("score", "vec_id", "uid")
-    return pairs.dropDuplicates(["q", "uid"]).withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    near = pairs.dropDuplicates(["q", "uid"]).withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("q", F.col("uid").alias("name"), "score")
+    near = near.union(rows.where("ask").select(F.col("uid").alias("q"), F.col("uid").alias("name"), F.lit(0.0).alias("score")))
+    spread = near.join(members.select("name", "vec_id", "uid"), "name").withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k + 1)
+    lists = spread.groupBy("q").agg(F.sort_array(F.collect_list(F.struct("rank", "vec_id", "uid", "score"))).alias("list"))  # k + 1 at most
+    named = lists.join(rows.select(F.col("uid").alias("q"), "vector"), "q").select("vector", "list")
+    own = queries.select("uid", F.col("vec_id").alias("query_id"), "vector").join(named, "vector")
+    others = F.slice(F.filter("list", lambda x: x["uid"] != F.col("uid")), 1, k)
+    return own.select("query_id", F.posexplode(others).alias("at", "hit")).select("query_id", (F.col("at") + 1).alias("rank"), "hit.vec_id", "hit.score")
 
 
 def op10_hilbert(spark, sf_dir: str) -> DataFrame:
     """Ten neighbours of every hundredth vector."""
     return search(spark.read.parquet(f"{sf_dir}/embeddings.parquet"), F.col("vec_id") % 100 == 0)
-
-

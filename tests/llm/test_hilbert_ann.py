@@ -51,3 +51,21 @@ def test_edges(spark):
     got = sorted((r.query_id, r["rank"], r.vec_id if r.vec_id is not None else -1, r.score) for r in search(df, F.col("vec_id") % 100 == 0, 2).collect())
     assert got == [(0, 1, 0, 0.0), (0, 1, 0, 0.0), (0, 2, 1, 0.0), (0, 2, 1, 0.0), (100, 1, -1, 1.0), (100, 2, 0, 2.0)]
     assert search(df.limit(0), F.col("vec_id") % 100 == 0).count() == 0
+
+
+def test_a_third_of_all_rows_are_one_vector(spark):
+    """Each query of the group gets the least ids of the group, wherever it lies in it; those outside may get it too."""
+    r = np.random.default_rng(8)
+    ids, same = r.permutation(9000), np.float32(r.normal(size=8)).tolist()
+    rows = [(int(i), same if at % 3 == 0 else np.float32(r.normal(size=8)).tolist()) for at, i in enumerate(ids)]
+    want = brute(rows)
+    got = {}
+    for x in search(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), F.col("vec_id") % 100 == 0).collect():
+        got.setdefault(x.query_id, {})[x["rank"]] = (x.vec_id, x.score)
+    assert got.keys() == want.keys() and all(sorted(x) == list(range(1, 11)) for x in got.values())
+    group = [i for i, v in rows if v == same and i % 100 == 0]
+    assert len(group) > 20
+    for q in group:
+        assert [got[q][k] for k in range(1, 11)] == want[q]
+    hits = sum(len({i for i, _ in got[q].values()} & {i for i, _ in best}) for q, best in want.items())
+    assert hits >= 0.9 * 10 * len(want)
