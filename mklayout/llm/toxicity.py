@@ -14,7 +14,7 @@ WINDOW, STRIDE = 32, 16
 #: The network: buckets of words and of character n-grams, size of each embedding, hidden units of a direction, attention units.
 WORDS, GRAMS, SIZE, HIDDEN, ATTEND = 4096, 8192, 12, 8, 8
 NGRAMS = (3, 4, 5)
-#: Bounds of the labelled sample that the model is fitted on: rows of each label, windows of a row.
+#: Bounds of the labelled sample that the model is fitted on: rows of each label, windows of a row in the first pass.
 TOXIC_ROWS, CLEAN_ROWS, ROW_WINDOWS = 1500, 3000, 40
 #: Windows of a step, least steps of each phase, and epochs of each phase over its toxic windows.
 SEED, RATE, SIZE_OF_STEP, LEAST_STEPS, EPOCHS = 5, 0.01, 256, 300, (2, 4)
@@ -37,6 +37,19 @@ def window_starts(n: int) -> list[int]:
     return [*range(0, n - WINDOW, STRIDE), n - WINDOW]
 
 
+class Windows:
+    """The windows over a text's words, cut as they are read."""
+
+    def __init__(self, words: list[bytes]):
+        self.words, self.starts = words, window_starts(len(words))
+
+    def __len__(self) -> int:
+        return len(self.starts)
+
+    def __iter__(self):
+        return (self.words[s : s + WINDOW] for s in self.starts)
+
+
 def inputs(words: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(word bucket, n-gram buckets of each word one after the other, their number a word) for distinct words.
 
@@ -215,17 +228,21 @@ class Network:
 
 def fit(rows: list[tuple[int, int, list[list[bytes]]]], seed: int = SEED, epochs: tuple[int, int] = EPOCHS) -> Network:
     """Fit on (row, label, windows of words). Labels are of whole texts: the first pass gives a text's label to its windows,
-    the second keeps it for those of a toxic text that score high in it and calls the rest clean. Then a text's highest
-    window is calibrated. With one label only the network is a constant."""
+    or ROW_WINDOWS of them drawn by its number, the second keeps it for those of all windows of a toxic text that score
+    high in it and calls the rest clean. Then the highest of all windows of a text is calibrated. With one label only the
+    network is a constant."""
     net, r = Network(seed), np.random.default_rng(seed)
     labels = [y for _, y, _ in rows]
     if not 0 < sum(labels) < len(labels):
         net.constant = float(np.mean(labels)) if labels else 0.0
         return net
     names: dict[bytes, int] = {}
-    ids = np.full((sum(len(ws) for *_, ws in rows), WINDOW), -1, np.int64)
-    doc, at = np.empty(len(ids), np.int64), 0
-    for k, (_, _, windows) in enumerate(rows):
+    ids = np.full((sum(len(ws) for *_, ws in rows), WINDOW), -1, np.int32)
+    doc, drawn, at = np.empty(len(ids), np.int64), np.ones(len(ids), bool), 0
+    for k, (row, _, windows) in enumerate(rows):
+        if len(windows) > ROW_WINDOWS:
+            drawn[at : at + len(windows)] = False
+            drawn[at + np.random.default_rng(row % (1 << 32)).choice(len(windows), ROW_WINDOWS, replace=False)] = True
         for words in windows:
             ids[at, : len(words)] = [names.setdefault(x, len(names)) for x in words]
             doc[at], at = k, at + 1
@@ -235,16 +252,17 @@ def fit(rows: list[tuple[int, int, list[list[bytes]]]], seed: int = SEED, epochs
     target = label[doc]
     m, s, step = {k: np.zeros_like(x) for k, x in net.p.items()}, {k: np.zeros_like(x) for k, x in net.p.items()}, 0
     for phase, rounds in enumerate(epochs):
-        clean = np.flatnonzero(target == 0)
+        clean, toxic = (np.flatnonzero((target == y) & drawn) for y in (0, 1))
         hard = clean
         if phase:
             got = _all_logits(net, vocab, ids)
             best = np.full(len(rows), -np.inf)
             np.maximum.at(best, doc, got)
             target = ((label[doc] > 0) & (got >= best[doc] - 1.0)).astype(np.float32)
+            toxic = np.flatnonzero(target > 0)
             clean = np.flatnonzero(label[doc] == 0)  # a toxic text's other windows teach nothing
             hard = clean[np.argsort(-got[clean], kind="stable")]
-        toxic, done, epoch = np.flatnonzero(target > 0), 0, 0
+        done, epoch = 0, 0
         while epoch < rounds or done < LEAST_STEPS:
             n = len(toxic)
             order = r.permutation(np.r_[toxic, hard[: 2 * n] if phase else clean[:0], r.choice(clean, min(len(clean), 2 * n), replace=False)])
@@ -321,8 +339,8 @@ class Scorer:
         return self.net.probability(out)
 
 
-def labelled_windows(documents: DataFrame, labels: DataFrame, use) -> list[tuple[int, int, list[list[bytes]]]]:
-    """The bounded sample: rows of each label by a hash of their id, and of each row's windows by a hash of their number.
+def labelled_windows(documents: DataFrame, labels: DataFrame, use) -> list[tuple[int, int, Windows]]:
+    """The bounded sample: rows of each label by a hash of their id, with all windows of each.
 
     labels(doc_id, toxic); use says which rows may be learnt from. Null labels and ids are left out, a repeated id is one row.
     """
@@ -330,20 +348,16 @@ def labelled_windows(documents: DataFrame, labels: DataFrame, use) -> list[tuple
     by_hash = lambda y, n: known.where(F.col("toxic") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n)
     picked = by_hash(1, TOXIC_ROWS).union(by_hash(0, CLEAN_ROWS))  # at most TOXIC_ROWS + CLEAN_ROWS pairs of numbers
     rows = documents.select(F.col("doc_id").alias("id"), "text").join(F.broadcast(picked), F.col("id") == F.col("doc_id")).select("id", "toxic", "text")
-    schema = pa.schema([("id", pa.int64()), ("toxic", pa.int32()), ("windows", pa.list_(pa.binary()))])
+    schema = pa.schema([("id", pa.int64()), ("toxic", pa.int32()), ("words", pa.binary())])
 
     def cut(batches):
         for b in batches:
             for doc, toxic, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
-                words = words_of(text.as_py())
-                starts = window_starts(len(words))
-                limit = ROW_WINDOWS
-                if len(starts) > limit:
-                    starts = sorted(np.random.default_rng(doc % (1 << 32)).choice(starts, limit, replace=False).tolist())
-                yield batch({"id": [doc], "toxic": [toxic], "windows": [[b" ".join(words[s : s + WINDOW]) for s in starts]]}, schema)
-
-    got = rows.mapInArrow(cut, "id long, toxic int, windows array<binary>").dropDuplicates(["id"]).orderBy("id")
-    return [(r.id, r.toxic, [bytes(w).split() for w in r.windows]) for r in got.collect()]
+                yield batch({"id": [doc], "toxic": [toxic], "words": [b" ".join(words_of(text.as_py()))]}, schema)
+
+    got = rows.mapInArrow(cut, "id long, toxic int, words binary").dropDuplicates(["id"]).orderBy("id")
+    held: dict[bytes, bytes] = {}
+    return [(r.id, r.toxic, Windows([held.setdefault(w, w) for w in bytes(r.words).split()])) for r in got.collect()]
 
 
 def learn_from(doc_id: str = "doc_id"):

@@ -1,4 +1,5 @@
 import numpy as np
+from pyspark.sql import functions as F
 
 from mklayout.llm import toxicity as t
 
@@ -63,3 +64,32 @@ def test_learns_words_and_prefixes(spark):
     one = t.fit([(1, 0, [[b"a"]])])
     assert [x.score for x in t.score(docs.limit(2), one).collect()] == [0.0, 0.0]
     assert t.score(docs.limit(0), net).count() == 0
+
+
+def test_long_texts_count_whole(spark):
+    """Texts of many more windows than ROW_WINDOWS: a toxic one has one toxic place, a clean one of 20,000 words stays clean."""
+    r = np.random.default_rng(6)
+    vocabulary = ["".join(r.choice(list("abcdefgh"), 5)) for _ in range(300)]
+
+    def text(n, toxic):
+        words = list(r.choice(vocabulary, n))
+        if toxic:
+            at = int(r.integers(n - 5))
+            words[at : at + 3] = ["zzq" + "".join(r.choice(list("abcdefgh"), 3)) for _ in range(3)]
+        return " ".join(words)
+
+    rows, labels = [], []
+    for i in range(400):
+        toxic, long = i % 4 == 0, i % 8 >= 4
+        rows.append((i, text(4000 if long else int(r.integers(20, 120)), toxic)))
+        labels.append((i, int(toxic)))
+    rows.append((400, text(20_000, False)))
+    labels.append((400, 0))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    sample = t.labelled_windows(docs, spark.createDataFrame(labels, "doc_id long, toxic int"), F.lit(True))
+    assert [len(ws) for i, _, ws in sample if i == 400] == [len(t.window_starts(20_000))]
+    assert sum(len(ws) for i, _, ws in sample if i < 400) == sum(len(t.window_starts(len(x.split()))) for i, x in rows if i < 400)
+    net = t.fit(sample, epochs=(1, 1))
+    unseen = [text(20_000, k % 2 == 0) for k in range(20)]
+    got = t.Scorer(net).scores(unseen)
+    assert [x >= 0.5 for x in got] == [k % 2 == 0 for k in range(20)]
