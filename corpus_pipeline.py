@@ -9,7 +9,7 @@ from mklayout.llm import alike, packing, suffix_dedup, toxicity
 from mklayout.llm.common import staged
 from mklayout.llm.tokens import vocabulary
 
-#: A document is rejected from this score on; bytes of a passage that must not repeat (passages of 50 words have more).
+#: A document is rejected from this score on; bytes of a string that must not repeat, whatever its words: 51 short words can have fewer and stay.
 REJECT, PASSAGE = 0.5, 200
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
