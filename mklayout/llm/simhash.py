@@ -18,6 +18,8 @@ BITS = 64
 WIDE_SHINGLE, WIDE_WORDS, WIDE_RADIUS = 5, 4, 42
 #: Stored fingerprints compared at once with the probes of one bucket.
 BLOCK = 2048
+#: Rows of a bucket above which it is dealt in parts, part against part.
+PART = 16384
 
 
 def simhash(text: str | None, shingle: int = 3, seed: int = 42) -> int:
@@ -92,35 +94,45 @@ def _small(prints: np.ndarray, nodes: np.ndarray, first: np.ndarray, size: np.nd
         yield nodes[i[ok]], nodes[j[ok]]
 
 
-def bucket_links(rows: DataFrame, words: int, radius: int) -> DataFrame:
+def dealt_buckets(rows: DataFrame, part: int = PART) -> DataFrame:
+    """rows with a column sub: buckets of over part rows are cut by a hash of their nodes, and each two cuts meet under one sub; those without a stored row, which link nothing, go."""
+    sizes = rows.groupBy("tab", "key").agg(F.count("*").alias("m"), F.max("held").alias("any")).where(F.col("m") > part)
+    large = sizes.select("tab", "key", F.when(F.col("any"), F.ceil(F.col("m") / part)).otherwise(0).cast("int").alias("parts"))  # at most one for each part rows
+    mine = F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")
+    mates = F.when(F.col("parts") > 0, F.sequence(F.lit(0), F.greatest(F.col("parts") - 1, F.lit(0)))).when(F.col("parts") == 0, F.array().cast("array<int>"))
+    pairs = F.transform(mates, lambda q: F.least(q, mine) * F.col("parts") + F.greatest(q, mine))
+    return rows.join(F.broadcast(large), ["tab", "key"], "left").withColumn("sub", F.explode(F.coalesce(pairs, F.array(F.lit(0))))).drop("parts")
+
+
+def bucket_links(rows: DataFrame, words: int, radius: int, part: int = PART) -> DataFrame:
     """rows(tab, key, held, node, f0, f1, ..) -> links (src, dst) of nodes whose fingerprints meet in a bucket and are near.
 
     Buckets are sorted runs of a hash partition, so none is ever a group in memory twice; only buckets with something
-    stored and something else are looked at.
+    stored and something else are looked at. Large ones are spread over tasks by pairs of their parts.
     """
     n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     names = [f"f{i}" for i in range(words)]
-    dealt = rows.select("tab", "key", "held", "node", *names).repartition(n, "tab", "key").sortWithinPartitions("tab", "key", F.desc("held"))
+    dealt = dealt_buckets(rows, part).select("tab", "key", "sub", "held", "node", *names).repartition(n, "tab", "key", "sub").sortWithinPartitions("tab", "key", "sub", F.desc("held"))
     schema = pa.schema([("src", pa.int64()), ("dst", pa.int64())])
 
     def match(batches):
         kept = None
         for b in batches:
-            now = [b.column(i).to_numpy(zero_copy_only=False) for i in range(4 + words)]
+            now = [b.column(i).to_numpy(zero_copy_only=False) for i in range(5 + words)]
             if kept is not None:
                 now = [np.concatenate(x) for x in zip(kept, now, strict=True)]
-            start = int(np.argmax((now[0] == now[0][-1]) & (now[1] == now[1][-1])))  # the last bucket may go on in the next batch
+            start = int(np.argmax((now[0] == now[0][-1]) & (now[1] == now[1][-1]) & (now[2] == now[2][-1])))  # the last bucket may go on in the next batch
             kept = [x[start:].copy() for x in now]
             yield from done([x[:start] for x in now])
         if kept is not None:
             yield from done(kept)
 
     def done(now):
-        tab, key, held, node = now[:4]
+        tab, key, sub, held, node = now[:5]
         if len(tab) < 2:
             return
-        prints = np.stack(now[4:], 1).view(np.uint64)
-        first = np.flatnonzero(np.r_[True, (tab[1:] != tab[:-1]) | (key[1:] != key[:-1])])
+        prints = np.stack(now[5:], 1).view(np.uint64)
+        first = np.flatnonzero(np.r_[True, (tab[1:] != tab[:-1]) | (key[1:] != key[:-1]) | (sub[1:] != sub[:-1])])
         size = np.diff(np.r_[first, len(tab)])
         stored = np.add.reduceat(held.astype(np.int64), first)
         use = (size > 1) & (stored > 0)

@@ -2,7 +2,7 @@ import numpy as np
 import xxhash
 from pyspark.sql import functions as F
 
-from mklayout.llm.simhash import links, near_components, near_duplicates, op8_simhash, similar_groups, simhash, wide_simhash
+from mklayout.llm.simhash import _buckets, bucket_links, dealt_buckets, links, near_components, near_duplicates, op8_simhash, similar_groups, simhash, wide_simhash
 
 
 def brute(rows):
@@ -100,3 +100,31 @@ def test_similar_groups(spark):
     got = {r.uid: r.group for r in similar_groups(spark.createDataFrame(rows, "uid long, text string")).collect()}
     assert got.keys() == prints.keys()
     assert sum(got[i] != find(i) for i in ids) <= 2 and sum(got[i] != i for i in ids) > 50
+
+
+def test_large_buckets_are_dealt_in_parts(spark):
+    """300 fingerprints of one upper segment: no two parts together pass three times the bound, and links join the same."""
+    r = np.random.default_rng(12)
+    lower = np.unique(r.integers(0, 2**12, 300) << 4 | 5)
+    prints = [(7 << 32) + int(x) for x in lower]
+    rows = _buckets(spark.createDataFrame([(p,) for p in prints], "node long").withColumn("f0", F.col("node")), 1, 32)
+    dealt = dealt_buckets(rows, 32)
+    assert rows.groupBy("tab", "key").count().agg(F.max("count")).first()[0] > 200
+    assert dealt.groupBy("tab", "key", "sub").count().agg(F.max("count")).first()[0] <= 3 * 32
+
+    def joined(pairs):
+        root = {p: p for p in prints}
+
+        def find(x):
+            while root[x] != x:
+                x = root[x]
+            return x
+
+        for a, b in pairs:
+            x, y = find(a), find(b)
+            root[max(x, y)] = min(x, y)
+        return {p: find(p) for p in prints}
+
+    for radius in (1, 2):
+        want = joined([(a, b) for a in prints for b in prints if a < b and (a ^ b).bit_count() <= radius])
+        assert joined([(x.src, x.dst) for x in bucket_links(rows, 1, radius, 32).collect()]) == want
