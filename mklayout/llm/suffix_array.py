@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from .common import batch, release, staged, sweep
 
 #: Sequences of at most BASE symbols are sorted in one task; places of the second sample class start at HALF.
-BASE, HALF = 1 << 20, 1 << 60
+BASE, HALF = 1 << 12, 1 << 60
 
 
 def ranked(df: DataFrame, order: list[str], flag: str | None = None) -> DataFrame:
@@ -116,13 +116,51 @@ def suffix_ranks(seq: DataFrame, base: int = BASE) -> DataFrame:
     return out
 
 
-def shared_prefixes(seq: DataFrame, ranks: DataFrame, length: int = 2) -> DataFrame:
-    """pos of the suffixes whose first length symbols are also a neighbour's in suffix order."""
-    shifted = seq.select(F.explode(F.array(*[F.struct((F.col("pos") - k).alias("pos"), F.lit(k).alias("k"), "sym") for k in range(length)])).alias("x")).select("x.*")
-    names = [f"p{k}" for k in range(length)]
-    heads = shifted.groupBy("pos").agg(*[F.max(F.when(F.col("k") == k, F.col("sym"))).alias(p) for k, p in enumerate(names)]).where(" and ".join(f"{p} is not null" for p in names))
-    placed = heads.join(ranks, "pos").select("pos", "rank", F.struct(*names).alias("head"))
-    near = placed.select(F.explode(F.array(*[F.struct((F.col("rank") + d).alias("rank"), F.lit(d).alias("d"), "head", "pos") for d in (-1, 0, 1)])).alias("x")).select("x.*")
-    pick = lambda d, c: F.max(F.when(F.col("d") == d, F.col(c)))
-    rows = near.groupBy("rank").agg(pick(0, "pos").alias("pos"), pick(0, "head").alias("head"), pick(1, "head").alias("a"), pick(-1, "head").alias("b"))
-    return rows.where(F.col("pos").isNotNull() & (F.coalesce(F.col("head") == F.col("a"), F.lit(False)) | F.coalesce(F.col("head") == F.col("b"), F.lit(False)))).select("pos")
+def prefix_classes(seq: DataFrame, ranks: DataFrame) -> DataFrame:
+    """pos of the asked suffixes (seq's column ask) that share their first two symbols with a neighbour in suffix order, staged.
+
+    Suffixes with equal prefixes are neighbours: each is compared with the one before it, in ranges of ranks, and the
+    classes at the ranges' edges are joined by a row or two for each partition. A class counts if it has two suffixes, one of
+    them alone (a context that no other place has): the others' strings are known to repeat.
+    """
+    spark = seq.sparkSession
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    after = seq.select((F.col("pos") - 1).alias("pos"), F.col("sym").alias("next"))
+    rows = seq.where("ask").join(ranks, "pos").join(after, "pos").select("rank", "pos", "sym", "next", "alone")
+    kind = pa.schema([("pos", pa.int64()), ("part", pa.int32()), ("edge", pa.int32()), ("sym", pa.int64()), ("next", pa.int64()), ("n", pa.int64()), ("any", pa.bool_())])
+
+    def compare(batches):
+        got = [b for b in batches if b.num_rows]
+        if not got:
+            return
+        pos, sym, nxt = (np.concatenate([b.column(i).to_numpy() for b in got]) for i in (1, 2, 3))
+        alone = np.concatenate([b.column(4).to_numpy(zero_copy_only=False) for b in got])
+        new = np.r_[True, (sym[1:] != sym[:-1]) | (nxt[1:] != nxt[:-1])]
+        first = np.flatnonzero(new)
+        size, some = np.diff(np.r_[first, len(pos)]), np.add.reduceat(alone.astype(np.int64), first) > 0
+        edge = np.zeros(len(first), np.int32)
+        edge[-1] |= 2
+        edge[0] |= 1
+        run = np.cumsum(new) - 1
+        part = TaskContext.get().partitionId()
+        keep = np.flatnonzero((edge[run] > 0) | ((size[run] > 1) & some[run]))
+        for lo in range(0, len(keep), 100_000):
+            k = keep[lo : lo + 100_000]
+            r = run[k]
+            yield batch({"pos": pa.array(pos[k]), "part": pa.array(np.full(len(k), part, np.int32)), "edge": pa.array(edge[r]), "sym": pa.array(sym[k]), "next": pa.array(nxt[k]), "n": pa.array(size[r]), "any": pa.array(some[r])}, kind)
+
+    done = staged(rows.repartitionByRange(n, "rank").sortWithinPartitions("rank").mapInArrow(compare, "pos long, part int, edge int, sym long, next long, n long, any boolean"), "classes")
+    edges = done.where("edge > 0").groupBy("part", "edge").agg(*[F.first(c).alias(c) for c in ("sym", "next", "n", "any")]).orderBy("part", "edge").collect()  # two rows for each partition
+    joined: dict[int, list] = {}
+    runs: list[list] = []
+    for e in edges:
+        if runs and runs[-1][0] == (e.sym, e.next):
+            runs[-1][1] += e.n
+            runs[-1][2] |= e.any
+        else:
+            runs.append([(e.sym, e.next), e.n, e.any])
+        joined[(e.part, e.edge)] = runs[-1]
+    table = spark.createDataFrame([(p, k, r[1] > 1 and r[2]) for (p, k), r in joined.items()] or [(-1, 0, False)], "part int, edge int, counts boolean")
+    out = done.join(F.broadcast(table), ["part", "edge"], "left").where(F.col("counts") | (F.col("edge") == 0)).select("pos")
+    out.staged_path = done.staged_path
+    return out

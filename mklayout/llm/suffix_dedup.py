@@ -1,8 +1,13 @@
 """Exact removal of repeated byte strings: content-defined phrases, a difference-cover suffix array of their names, and exact windows.
 
-Every 400-byte string holds two whole phrases whose cuts depend on those bytes only (a string synchronising set), so a
-string that repeats shares two phrase names with a neighbour in the suffix array of names. Windows around such phrases
-are then compared by their own 64-bit fingerprints.
+Every place at which a string of the given length can start belongs to one cut, the least hash among the places that
+follow it (a string synchronising set). A repeated string thus has its cut at the same offset in all its copies, and
+shares the next two phrases with them: cuts whose suffixes share two phrase names with a neighbour in the suffix array
+are the candidates. Only their places are compared as strings, by 96-bit fingerprints.
+
+Before sorting, cuts whose following bytes occur once are left out, and of cuts with equal contexts (all bytes of all
+strings that belong to them) one goes into the suffix array: the rest are known to repeat. Long common runs are thus
+sorted once, and the names of the difference cover settle after few levels.
 """
 
 from __future__ import annotations
@@ -18,26 +23,29 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, new_path, open_fs, release, staged
-from .suffix_array import BASE, shared_prefixes, suffix_ranks
+from .common import batch, new_path, open_fs, release, staged, sweep
+from .suffix_array import BASE, prefix_classes, suffix_ranks
 
-#: Bytes of a string that must not repeat; bytes hashed for a cut; bytes of a block; blocks of a file.
-LENGTH, GRAM, BLOCK_BYTES, FILE_BLOCKS, SEED = 400, 12, 1 << 22, 64, 17
-#: Bits of a place for the number of a cut in its block; above them 14 for the block in its partition.
-PLACES = 26
+#: Bytes of a string that must not repeat; bytes hashed for a cut; bytes of a block or of a long text's piece; blocks of a file.
+LENGTH, GRAM, BLOCK_BYTES, FILE_BLOCKS, SEED = 400, 12, 1 << 20, 64, 17
+#: Bits of a place for the number of a cut in its block; above them TURNS for the block in its partition. Places scanned at once.
+PLACES, TURNS, CHUNK = 22, 18, 1 << 16
+#: Fingerprints that one task compares at most, about.
+PER_BUCKET = 3_000_000
+NAMES = ("n_bytes", "n_removed", "n_spans", "kept")
 _powers: dict[str, np.ndarray] = {}
 
 
 def _tables(n: int):
-    """Random odd byte values, and powers of an odd base and of its inverse, modulo 2^64."""
-    if "up" not in _powers or len(_powers["up"]) < n:
-        base = 0x9E3779B97F4A7C15
-        for name, b in (("up", base), ("down", pow(base, -1, 1 << 64))):
-            steps = np.full(n, b, np.uint64)
-            steps[0] = 1
-            _powers[name] = np.cumprod(steps, dtype=np.uint64)
-        _powers["bytes"] = np.random.default_rng(SEED).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-    return _powers["bytes"], _powers["up"], _powers["down"]
+    """Random odd byte values, and powers of two odd bases and of their inverses, modulo 2^64."""
+    if "values" not in _powers or len(_powers["up0"]) < n:
+        for k, base in enumerate((0x9E3779B97F4A7C15, 0xD1342543DE82EF95)):
+            for name, b in (("up", base), ("down", pow(base, -1, 1 << 64))):
+                steps = np.full(n, b, np.uint64)
+                steps[0] = 1
+                _powers[f"{name}{k}"] = np.cumprod(steps, dtype=np.uint64)
+        _powers["values"] = np.random.default_rng(SEED).integers(0, 1 << 63, (2, 256), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+    return _powers
 
 
 def _mix(h: np.ndarray) -> np.ndarray:
@@ -46,133 +54,204 @@ def _mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(32))
 
 
+def window_of(length: int) -> int:
+    """Places among which a string's cut is chosen: the cut and two whole phrases after it then lie in the string."""
+    window = (length - GRAM) // 3
+    if window < 8:
+        raise ValueError("strings of so few bytes have no room for two phrases")
+    return window
+
+
 class Block:
-    """Bytes of some documents, and hashes of any of their substrings."""
+    """Bytes of some texts, or of a piece of one, with their cuts and fingerprints of any of their substrings.
+
+    own limits the cuts to those at places of a piece itself, without the bytes around it.
+    """
 
-    def __init__(self, texts: list[bytes], length: int = LENGTH):
-        self.length, self.window = length, (length - GRAM + 1) // 4
-        if self.window < 8:
-            raise ValueError("strings of so few bytes have no room for two phrases")
+    def __init__(self, texts: list[bytes], length: int = LENGTH, found: tuple[np.ndarray, np.ndarray] | None = None, own: tuple[int, int] | None = None):
+        self.length, self.window = length, window_of(length)
         self.lens = np.array([len(t) for t in texts], np.int64)
         self.starts = np.cumsum(self.lens) - self.lens
+        self.ends = self.starts + self.lens
         self.data = np.frombuffer(b"".join(texts), np.uint8)
-        values, up, self.down = _tables(len(self.data) + 1)
-        self.sums = np.zeros(len(self.data) + 1, np.uint64)
-        np.cumsum(values[self.data] * up[: len(self.data)], out=self.sums[1:])
+        self._sums: dict[int, np.ndarray] = {}
+        self.cuts, self.lows = self.scan() if found is None else found
+        doc = np.searchsorted(self.starts, self.cuts, side="right") - 1
+        after = np.full(len(doc), np.iinfo(np.int64).max)
+        if len(doc):
+            after[:-1][doc[1:] == doc[:-1]] = self.lows[1:][doc[1:] == doc[:-1]]
+        self.highs = np.minimum(after, self.ends[doc] - length + 1)
+        usable = self.lows < self.highs
+        if own:
+            usable &= (self.cuts >= own[0]) & (self.cuts < own[1])
+        self.active = np.flatnonzero(usable)  # each starts two whole phrases
+
+    def scan(self) -> tuple[np.ndarray, np.ndarray]:
+        """(cuts, first place that belongs to each): a place's cut is the least hash (leftmost) of the window of places from it on."""
+        reach = self.window - 1 + GRAM
+        n = len(self.data) - reach + 1
+        if n <= 0:
+            return np.empty(0, np.int64), np.empty(0, np.int64)
+        edge = np.zeros(n + 1, np.int8)
+        room = np.flatnonzero(self.lens >= reach)
+        edge[self.starts[room]] += 1
+        edge[self.ends[room] - reach + 1] -= 1
+        inside = np.cumsum(edge[:-1], dtype=np.int8).astype(bool)
+        cuts, lows, before = [], [], -1
+        for a in range(0, n, CHUNK):
+            b = min(a + CHUNK, n)
+            m = b - a + self.window - 1
+            eight = np.ndarray((m,), "<u8", self.data, a, (1,))
+            four = np.ndarray((m,), "<u4", self.data, a + 8, (1,))
+            key = eight * np.uint64(0x9E3779B97F4A7C15) + four.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)
+            key = (_mix(key) & np.uint64(0xFFFFFFFF00000000)) | np.arange(a, a + m, dtype=np.uint64)
+            width = 1
+            while 2 * width <= self.window:
+                key, width = np.minimum(key[:-width], key[width:]), 2 * width
+            if width < self.window:
+                step = self.window - width
+                key = np.minimum(key[:-step], key[step:])
+            at = np.flatnonzero(inside[a:b])
+            if len(at):
+                place = (key[at] & np.uint64(0xFFFFFFFF)).astype(np.int64)
+                new = np.flatnonzero(np.r_[place[0] != before, place[1:] != place[:-1]])
+                cuts.append(place[new])
+                lows.append(at[new] + a)
+                before = place[-1]
+        return (np.concatenate(cuts), np.concatenate(lows)) if cuts else (np.empty(0, np.int64), np.empty(0, np.int64))
+
+    def _hash(self, lo: np.ndarray, hi: np.ndarray, k: int) -> np.ndarray:
+        t = _tables(len(self.data) + 1)
+        if k not in self._sums:
+            sums = np.zeros(len(self.data) + 1, np.uint64)
+            for a in range(0, len(self.data), CHUNK):
+                part = t["values"][k][self.data[a : a + CHUNK]]
+                part *= t[f"up{k}"][a : a + len(part)]
+                np.cumsum(part, out=sums[a + 1 : a + 1 + len(part)])
+                sums[a + 1 : a + 1 + len(part)] += sums[a]
+            self._sums[k] = sums
+        return _mix((self._sums[k][hi] - self._sums[k][lo]) * t[f"down{k}"][lo] + (hi - lo).astype(np.uint64))
 
     def hashes(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
-        return _mix((self.sums[hi] - self.sums[lo]) * self.down[lo] + (hi - lo).astype(np.uint64))
-
-    def _inside(self, size: int) -> np.ndarray:
-        """Whether size bytes from each place stay in one document."""
-        edge = np.zeros(len(self.data) + 1, np.int32)
-        room = np.maximum(self.lens - size + 1, 0)
-        np.add.at(edge, self.starts[room > 0], 1)
-        np.add.at(edge, (self.starts + room)[room > 0], -1)
-        return np.cumsum(edge[:-1]) > 0
-
-    def cuts(self) -> np.ndarray:
-        """Places whose hash of GRAM bytes is the least (leftmost) of some window of places: at most window bytes apart."""
-        n = len(self.data) - GRAM + 1
-        if n < self.window:
-            return np.empty(0, np.int64)
-        at = np.arange(n, dtype=np.uint64)
-        raw = (self.sums[GRAM : n + GRAM] - self.sums[:n]) * self.down[:n]
-        key = (_mix(raw) & np.uint64(0xFFFFFFFF00000000)) | at
-        least, width = key, 1
-        while 2 * width <= self.window:
-            least, width = np.minimum(least[:-width], least[width:]), 2 * width
-        if width < self.window:
-            step = self.window - width
-            least = np.minimum(least[:-step], least[step:])
-        ok = self._inside(self.window + GRAM - 1)[: len(least)]
-        place = (least[ok] & np.uint64(0xFFFFFFFF)).astype(np.int64)
-        return place[np.r_[True, place[1:] != place[:-1]]] if len(place) else place
-
-    def phrases(self):
-        """(cuts that start a phrase, names below 2^63, whether the next cut continues the document's run)."""
-        cut = self.cuts()
-        doc = np.searchsorted(self.starts, cut, side="right")
-        whole = doc[1:] == doc[:-1] if len(cut) else np.empty(0, bool)
-        lo, hi = cut[:-1][whole], cut[1:][whole] + GRAM
-        return lo, (self.hashes(lo, hi) >> np.uint64(1)).astype(np.int64), np.flatnonzero(whole)
-
-    def heads(self):
-        """(index of a phrase that another follows, hash of the bytes after its cut that a repeated string with that cut must share)."""
-        lo, _, place = self.phrases()
-        if not len(place):
-            return place, np.empty(0, np.uint64)
-        room = self.length - self.window + 1
-        first = np.flatnonzero(np.r_[place[1:] == place[:-1] + 1, False] & self._inside(room)[lo])
-        return place[first], self.hashes(lo[first], lo[first] + room)
-
-    def contexts(self, cuts: np.ndarray):
-        """(first place, end of places, hash) of the windows that may have each cut: equal hashes have equal windows."""
-        doc = np.searchsorted(self.starts, cuts, side="right") - 1
-        end = (self.starts + self.lens)[doc]
-        lo = np.maximum(cuts - self.window + 1, self.starts[doc])
-        hi = np.minimum(cuts + self.length, end)
-        return lo, np.maximum(np.minimum(cuts, end - self.length) + 1, lo), _mix(self.hashes(lo, hi) + (cuts - lo).astype(np.uint64))
-
-    def places(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
-        """Union of ranges of places."""
-        edge = np.zeros(len(self.data) + 1, np.int32)
-        np.add.at(edge, lo, 1)
-        np.add.at(edge, hi, -1)
-        return np.flatnonzero(np.cumsum(edge[:-1]) > 0)
-
-    def removed(self, repeated: np.ndarray) -> np.ndarray:
-        edge = np.zeros(len(self.data) + 1, np.int32)
-        np.add.at(edge, repeated, 1)
-        np.add.at(edge, repeated + self.length, -1)
-        return np.cumsum(edge[:-1]) > 0
-
-
-def write_blocks(df: DataFrame, text: str, path: str) -> DataFrame:
-    """df's rows in Arrow files of blocks in the shared folder; staged manifest (block, path, batch)."""
-    names = df.columns
+        return self._hash(lo, hi, 0)
+
+    def checks(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        """32 further bits."""
+        return (self._hash(lo, hi, 1) >> np.uint64(32)).astype(np.uint32)
+
+    def names(self, index: np.ndarray) -> np.ndarray:
+        """Names below 2^63 of the phrases that these cuts start: bytes to the next cut and the bytes hashed there."""
+        return (self.hashes(self.cuts[index], self.cuts[index + 1] + GRAM) >> np.uint64(1)).astype(np.int64)
+
+    def heads(self) -> np.ndarray:
+        """Of each active cut, a hash of the bytes that all strings that belong to it have after it."""
+        lo = self.cuts[self.active]
+        return self.hashes(lo, lo + self.length - self.window + 1)
+
+    def contexts(self) -> tuple[np.ndarray, np.ndarray]:
+        """Of each active cut, 96 bits of all bytes of the strings that belong to it and of its place in them."""
+        lo, hi = self.lows[self.active], self.highs[self.active] + self.length - 1
+        return _mix(self.hashes(lo, hi) + (self.cuts[self.active] - lo).astype(np.uint64)), self.checks(lo, hi)
+
+    def places(self, index: np.ndarray) -> np.ndarray:
+        """The places that belong to these cuts, ascending."""
+        lo, n = self.lows[index], self.highs[index] - self.lows[index]
+        return np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+
+    def strings(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        return self.hashes(at, at + self.length), self.checks(at, at + self.length)
+
+
+def _ints(values: np.ndarray) -> bytes:
+    """Ascending places as differences, which compress."""
+    return np.diff(values, prepend=0).astype("<i4").tobytes()
+
+
+MANIFEST = "block long, path string, batch int, piece int, last boolean, raw string, skip long, size long, own_lo long, own_hi long, cuts binary, lows binary, n long"
+_KIND = pa.schema([("block", pa.int64()), ("path", pa.string()), ("batch", pa.int32()), ("piece", pa.int32()), ("last", pa.bool_()), ("raw", pa.string()), ("skip", pa.int64()), ("size", pa.int64()), ("own_lo", pa.int64()), ("own_hi", pa.int64()), ("cuts", pa.binary()), ("lows", pa.binary()), ("n", pa.int64())])
+
+
+def write_blocks(df: DataFrame, text: str, path: str, length: int, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """df's rows in Arrow files in the shared folder; staged manifest of blocks with their cuts.
+
+    A block is a record batch of about block_bytes of text. A longer text lies alone in its batch, and its bytes in a
+    file of their own: its blocks are pieces of them, with enough bytes around to find cuts and strings at their edges.
+    """
+    where = df.columns.index(text)
     fs, folder = open_fs(path)
     fs.create_dir(folder, recursive=True)
-    kind = pa.schema([("block", pa.int64()), ("path", pa.string()), ("batch", pa.int32())])
+    around = 2 * length + 64
 
     def write(batches):
-        part, turn, out, done = TaskContext.get().partitionId(), 0, None, 0
-        held, size = [], 0
+        state = {"part": TaskContext.get().partitionId(), "turn": 0, "out": None, "done": 0, "url": ""}
+
+        def row(block, piece, last, raw, skip, size, own):
+            state["turn"] += 1
+            if state["turn"] >> TURNS:
+                raise ValueError("too much text in one partition: raise the number of input partitions")
+            lo, hi = own or (None, None)
+            return batch({"block": [(state["part"] << TURNS) + state["turn"] - 1], "path": [state["url"]], "batch": [state["done"]], "piece": [piece], "last": [last], "raw": [raw], "skip": [skip], "size": [size], "own_lo": [lo], "own_hi": [hi], "cuts": [_ints(block.cuts)], "lows": [_ints(block.lows)], "n": [len(block.active)]}, _KIND)
+
+        def store(record):
+            if state["out"] is None:
+                state["url"] = f"{path}/part-{state['part']:05d}-{uuid.uuid4().hex}.arrow"
+                here, name = open_fs(state["url"])
+                state["out"], state["done"] = pa.ipc.new_file(here.open_output_stream(name), record.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")), 0
+            state["out"].write_batch(record)
+
+        def end_batch():
+            state["done"] += 1
+            if state["done"] >= FILE_BLOCKS:
+                state["out"].close()
+                state["out"] = None
+
+        def short(held):
+            record = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            store(record)
+            yield row(Block(_texts(record, where), length), 0, True, None, 0, 0, None)
+            end_batch()
+
+        def long(record):
+            data = _texts(record, where)[0]
+            raw = f"{path}/text-{uuid.uuid4().hex}"
+            here, name = open_fs(raw)
+            with here.open_output_stream(name) as f:
+                f.write(data)
+            bare = [pa.nulls(1, c.type) if i == where else c for i, c in enumerate(record.columns)]
+            store(pa.RecordBatch.from_arrays(bare, schema=record.schema))
+            for piece, lo in enumerate(range(0, len(data), block_bytes)):
+                hi = min(lo + block_bytes, len(data))
+                skip, end = max(0, lo - around), min(len(data), hi + around)
+                own = (lo - skip, hi - skip)
+                yield row(Block([data[skip:end]], length, own=own), piece, hi == len(data), raw, skip, end - skip, own)
+            end_batch()
 
-        def flush():
-            nonlocal out, done, held, size, turn, url
-            table = pa.Table.from_batches(held).combine_chunks()
-            if out is None:
-                url = f"{path}/part-{part:05d}-{turn:05d}-{uuid.uuid4().hex}.arrow"
-                here, where = open_fs(url)
-                out = pa.ipc.new_file(here.open_output_stream(where), table.schema, options=pa.ipc.IpcWriteOptions(compression="zstd"))
-            out.write_table(table)
-            row = ((part << 14) + turn, url, done)
-            held, size, turn, done = [], 0, turn + 1, done + 1
-            return batch({"block": [row[0]], "path": [row[1]], "batch": [row[2]]}, kind)
-
-        url = ""
+        held, size = [], 0
         for b in batches:
-            widths = pa.compute.fill_null(pa.compute.binary_length(b.column(names.index(text))), 0).to_numpy(zero_copy_only=False)
-            lo, reach = 0, size
+            widths = pa.compute.fill_null(pa.compute.binary_length(b.column(where)), 0).to_numpy(zero_copy_only=False)
+            lo = 0
             for i, w in enumerate(widths.tolist()):
-                reach += w
-                if reach >= BLOCK_BYTES:
+                if w > block_bytes:
+                    if i > lo:
+                        held.append(b.slice(lo, i - lo))
+                    if held:
+                        yield from short(held)
+                    yield from long(b.slice(i, 1))
+                    held, size, lo = [], 0, i + 1
+                    continue
+                size += w + 64
+                if size >= block_bytes:
                     held.append(b.slice(lo, i + 1 - lo))
-                    yield flush()
-                    lo, reach = i + 1, 0
-                    if done >= FILE_BLOCKS:
-                        out.close()
-                        out, done = None, 0
+                    yield from short(held)
+                    held, size, lo = [], 0, i + 1
             if lo < b.num_rows:
                 held.append(b.slice(lo))
-            size = reach
         if held:
-            yield flush()
-        if out is not None:
-            out.close()
+            yield from short(held)
+        if state["out"] is not None:
+            state["out"].close()
 
-    return staged(df.mapInArrow(write, "block long, path string, batch int"), "blocks")
+    return staged(df.mapInArrow(write, MANIFEST), "blocks")
 
 
 def _open(path: str, number: int) -> pa.RecordBatch:
@@ -181,29 +260,74 @@ def _open(path: str, number: int) -> pa.RecordBatch:
         return pa.ipc.open_file(f).get_batch(number)
 
 
-def _texts(b: pa.RecordBatch, text: str) -> list[bytes]:
-    return [x or b"" for x in b.column(b.schema.get_field_index(text)).cast(pa.binary()).to_pylist()]
+def _read(path: str, skip: int = 0, size: int | None = None) -> bytes:
+    fs, where = open_fs(path)
+    with fs.open_input_file(where) as f:
+        return f.read() if size is None else f.read_at(size, skip)
 
 
-def _deal(block: int, hashes: np.ndarray, buckets: int):
-    """Distinct hashes of a block in order, as rows (bucket, block, hashes, seen twice here)."""
-    values, counts = np.unique(hashes, return_counts=True)
-    cut = np.searchsorted(_bucket(values, buckets), np.arange(buckets + 1))
-    for k in np.flatnonzero(np.diff(cut)):
-        yield int(k), block, values[cut[k] : cut[k + 1]].tobytes(), np.packbits(counts[cut[k] : cut[k + 1]] > 1).tobytes()
+def _texts(b: pa.RecordBatch, where: int) -> list[bytes]:
+    return [x or b"" for x in b.column(where).cast(pa.binary()).to_pylist()]
+
+
+def _load(r: dict, where: int, length: int) -> tuple[pa.RecordBatch | None, Block]:
+    """The record batch (None for a piece) and the block of a manifest row."""
+    record = None if r["raw"] else _open(r["path"], r["batch"])
+    texts = [_read(r["raw"], r["skip"], r["size"])] if r["raw"] else _texts(record, where)
+    found = tuple(np.cumsum(np.frombuffer(r[c], "<i4"), dtype=np.int64) for c in ("cuts", "lows"))
+    return record, Block(texts, length, found, (r["own_lo"], r["own_hi"]) if r["raw"] else None)
+
+
+def _rows(b: pa.RecordBatch):
+    """Rows of a batch as dicts, one at a time."""
+    for i in range(b.num_rows):
+        yield {c: b.column(k)[i].as_py() for k, c in enumerate(b.schema.names)}
+
+
+def _distinct(values: np.ndarray, checks: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
+    """(an order that puts equal fingerprints together, values ascending; whether each in that order is a new one)."""
+    order = np.argsort(values, kind="stable")
+    v = values[order]
+    new = np.r_[True, v[1:] != v[:-1]] if len(v) else np.empty(0, bool)
+    if checks is not None and len(v):
+        c = checks[order]
+        other = c[1:] != c[:-1]
+        if (other & ~new[1:]).any():  # equal 64 bits, other 32 bits
+            order = np.lexsort((checks, values))
+            v, c = values[order], checks[order]
+            new = np.r_[True, (v[1:] != v[:-1]) | (c[1:] != c[:-1])]
+    return order, new
+
+
+DEALT = pa.schema([("bucket", pa.int32()), ("block", pa.int64()), ("hashes", pa.binary()), ("checks", pa.binary()), ("twice", pa.binary())])
+DEALT_SQL = "bucket int, block long, hashes binary, checks binary, twice binary"
 
 
 def _bucket(values: np.ndarray, buckets: int) -> np.ndarray:
     return ((values >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
 
 
-DEALT = pa.schema([("bucket", pa.int32()), ("block", pa.int64()), ("hashes", pa.binary()), ("twice", pa.binary())])
+def _deal(block: int, values: np.ndarray, checks: np.ndarray | None, buckets: int, base: int = 0):
+    """Distinct fingerprints of a block in order, as rows (bucket, block, hashes, checks, seen twice here)."""
+    order, new = _distinct(values, checks)
+    lead = np.flatnonzero(new)
+    v, c = values[order[lead]], None if checks is None else checks[order[lead]]
+    twice = np.diff(np.r_[lead, len(order)]) > 1
+    cut = np.searchsorted(_bucket(v, buckets), np.arange(buckets + 1))
+    for k in np.flatnonzero(np.diff(cut)):
+        s = slice(cut[k], cut[k + 1])
+        yield base + int(k), block, v[s].tobytes(), b"" if c is None else c[s].tobytes(), np.packbits(twice[s]).tobytes()
+
+
+def _dealt(rows):
+    for lo in range(0, len(rows), 256):
+        yield batch(dict(zip(DEALT.names, zip(*rows[lo : lo + 256], strict=True), strict=True)), DEALT)
 
 
 def _repeated(dealt: DataFrame, parts: int) -> DataFrame:
-    """Which of the dealt hashes are in two blocks or twice in one, and which come first: (block, found: list of (bucket, bits, firsts)).
+    """Which of the dealt fingerprints are in two blocks or twice in one, and which come first: (block, found: list of (bucket, bits, firsts)).
 
-    A hash comes once from each block, so no text makes a bucket larger than the others; each is sorted in one task.
+    A fingerprint comes once from each block, so no text makes a bucket larger than the others; each is sorted in one task.
     """
     kind = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("bits", pa.binary()), ("firsts", pa.binary())])
 
@@ -211,11 +335,11 @@ def _repeated(dealt: DataFrame, parts: int) -> DataFrame:
         now, held = None, []
 
         def done():
-            arrays = [np.frombuffer(h, np.uint64) for _, h, _ in held]
+            arrays = [np.frombuffer(h, np.uint64) for _, h, _, _ in held]
             flags = np.concatenate([np.unpackbits(np.frombuffer(t, np.uint8), count=len(a)).astype(bool) for a, (*_, t) in zip(arrays, held, strict=True)])
-            values = np.concatenate(arrays)
-            order = np.argsort(values, kind="stable")
-            same = values[order][1:] == values[order][:-1]
+            checks = np.concatenate([np.frombuffer(c, np.uint32) for _, _, c, _ in held])
+            order, new = _distinct(np.concatenate(arrays), checks if len(checks) else None)
+            same = ~new[1:]
             flags[order[1:][same]] = True
             flags[order[:-1][same]] = True
             firsts = np.ones(len(flags), bool)
@@ -229,128 +353,169 @@ def _repeated(dealt: DataFrame, parts: int) -> DataFrame:
                 yield batch(dict(zip(kind.names, zip(*rows, strict=True), strict=True)), kind)
 
         for b in batches:
-            for bucket, block, h, t in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
+            for bucket, block, h, c, t in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
                 if bucket != now:
                     if held:
                         yield from done()
                     now, held = bucket, []
-                held.append((block, h, t))
+                held.append((block, h, c, t))
         if held:
             yield from done()
 
-    bits = dealt.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(run, "block long, bucket int, bits binary, firsts binary")
-    return bits.groupBy("block").agg(F.collect_list(F.struct("bucket", "bits", "firsts")).alias("found"))  # as many bits as the block has hashes
+    bits = dealt.repartition(parts, "bucket").sortWithinPartitions("bucket", "block").mapInArrow(run, "block long, bucket int, bits binary, firsts binary")
+    return bits.groupBy("block").agg(F.collect_list(F.struct("bucket", "bits", "firsts")).alias("found"))  # as many bits as the block has fingerprints
 
 
-def _flags(hashes: np.ndarray, found, buckets: int) -> tuple[np.ndarray, np.ndarray]:
-    """Whether each of a block's hashes was found to repeat, and whether it is the first of all."""
-    values, lead, place = np.unique(hashes, return_index=True, return_inverse=True)
-    cut = np.searchsorted(_bucket(values, buckets), np.arange(buckets + 1))
-    out, first = np.zeros(len(values), bool), np.zeros(len(values), bool)
+def _flags(values: np.ndarray, checks: np.ndarray | None, found, buckets: int, base: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """Whether each of a block's fingerprints was found to repeat, and whether it is the first of all."""
+    order, new = _distinct(values, checks)
+    lead = np.flatnonzero(new)
+    cut = np.searchsorted(_bucket(values[order[lead]], buckets), np.arange(buckets + 1))
+    out, first = np.zeros(len(lead), bool), np.zeros(len(lead), bool)
     for r in found or []:
-        k = r["bucket"]
-        for x, name in ((out, "bits"), (first, "firsts")):
-            x[cut[k] : cut[k + 1]] = np.unpackbits(np.frombuffer(r[name], np.uint8), count=cut[k + 1] - cut[k]).astype(bool)
-    return out[place], first[place] & (lead[place] == np.arange(len(hashes)))
+        k = r["bucket"] - base
+        if 0 <= k < buckets:
+            for x, name in ((out, "bits"), (first, "firsts")):
+                x[cut[k] : cut[k + 1]] = np.unpackbits(np.frombuffer(r[name], np.uint8), count=cut[k + 1] - cut[k]).astype(bool)
+    many, leads = np.empty(len(values), bool), np.zeros(len(values), bool)
+    many[order] = out[np.cumsum(new) - 1] if len(order) else out
+    leads[order[lead]] = first
+    return many, leads
+
+
+def free_names(names, columns: list[str]) -> list[str]:
+    """The names, with underscores after those that the columns have already."""
+    out = []
+    for name in names:
+        while name in columns or name in out:
+            name += "_"
+        out.append(name)
+    return out
 
 
-def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base: int = BASE) -> DataFrame:
+def _spans(at: np.ndarray, length: int) -> list[tuple[int, int]]:
+    """Maximal runs of bytes covered by strings of length bytes at these ascending places."""
+    if not len(at):
+        return []
+    new = np.flatnonzero(np.r_[True, at[1:] > at[:-1] + length])
+    ends = np.r_[new[1:], len(at)] - 1
+    return list(zip(at[new].tolist(), (at[ends] + length).tolist(), strict=True))
+
+
+def _without(data: bytes, spans: list[tuple[int, int]]) -> bytes:
+    kept, lo = [], 0
+    for s, e in spans:
+        kept.append(data[lo:s])
+        lo = e
+    kept.append(data[lo:])
+    return b"".join(kept)
+
+
+def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base: int = BASE, block_bytes: int = BLOCK_BYTES, names: tuple[str, ...] = NAMES) -> DataFrame:
     """df's columns and n_bytes, n_removed, n_spans, kept (binary): texts without the bytes of any repeated string of length bytes.
 
     A string repeats if it starts at any other place of any document, its own included; matches never cross documents
-    and are judged on the input. Null texts are empty. Repeated rows are each other's repeats. Columns may have any
-    other names.
+    and are judged on the input. Null texts count as empty; repeated rows are each other's repeats; an empty table
+    gives an empty one. Columns of df stay as they are: where df has a column of an output's name, the output gets
+    underscores behind its own. Memory is bounded by blocks; a longer text is compared in pieces.
     """
     spark = df.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    buckets = parts
-    clash = {"n_bytes", "n_removed", "n_spans", "kept"} & set(df.columns)
-    if clash:
-        df = df.drop(*clash)
-    blocks = write_blocks(df, text, new_path(spark, "text-blocks"))
+    where = df.columns.index(text)
+    blocks = write_blocks(df, text, new_path(spark, "text-blocks"), length, block_bytes)
+    total = blocks.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first().n
+    buckets = max(parts, total // PER_BUCKET + 1)
 
-    def deal_heads(batches):
+    def deal_cuts(batches):
         for b in batches:
-            for block, path, number in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
-                _, hashes = Block(_texts(_open(path, number), text), length).heads()
-                if rows := list(_deal(block, hashes, buckets)):
-                    yield batch(dict(zip(DEALT.names, zip(*rows, strict=True), strict=True)), DEALT)
+            for r in _rows(b):
+                x = _load(r, where, length)[1]
+                yield from _dealt([*_deal(r["block"], x.heads(), None, buckets), *_deal(r["block"], *x.contexts(), buckets, buckets)])
+
+    some = blocks.where("n > 0").repartition(parts, "block")
+    alike = staged(_repeated(some.mapInArrow(deal_cuts, DEALT_SQL), parts), "alike")
+
+    def cut_flags(x: Block, found):
+        """Of each active cut: whether it goes on like another, whether its context repeats, whether that is the first copy."""
+        return _flags(x.heads(), None, found, buckets)[0], *_flags(*x.contexts(), found, buckets, buckets)
 
-    dealt = "bucket int, block long, hashes binary, twice binary"
-    spread = blocks.repartition(max(parts, 1), "block")
-    twice = staged(_repeated(spread.mapInArrow(deal_heads, dealt), parts), "heads")
-    symbols = pa.schema([("pos", pa.int64()), ("sym", pa.int64())])
+    symbols = pa.schema([("pos", pa.int64()), ("sym", pa.int64()), ("ask", pa.bool_()), ("alone", pa.bool_())])
 
     def survivors(batches):
-        """Phrases with repeated heads, and those that follow them: their place (block, index of the cut) and name."""
+        """Cuts to sort, and those that follow them: their place (block, number of the cut) and name, and whether their context is the only one."""
         for b in batches:
-            for block, path, number, found in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
-                x = Block(_texts(_open(path, number), text), length)
-                first, hashes = x.heads()
-                _, names, place = x.phrases()
-                keep = first[_flags(hashes, found, buckets)[0]]
-                keep = np.unique(np.r_[keep, keep + 1])
-                yield batch({"pos": pa.array((block << PLACES) + keep), "sym": pa.array(names[np.searchsorted(place, keep)])}, symbols)
-
-    seq = staged(blocks.join(twice, "block").repartition(parts, "block").select("block", "path", "batch", "found").mapInArrow(survivors, "pos long, sym long"), "phrases")
-    marks = shared_prefixes(seq, suffix_ranks(seq, base))
-    marked = staged(marks.groupBy(F.shiftright("pos", PLACES).alias("block")).agg(F.collect_list(F.col("pos").bitwiseAND(F.lit((1 << PLACES) - 1)).cast("int")).alias("marks")), "marks")  # no longer than the block has cuts
-
-    def opened(path, number, marks):
-        b = _open(path, number)
-        x = Block(_texts(b, text), length)
-        return b, x, *x.contexts(x.cuts()[np.sort(np.array(marks or [], np.int64))])
-
-    def deal_contexts(batches):
+            for r in _rows(b):
+                x = _load(r, where, length)[1]
+                heads, many, first = cut_flags(x, r["found"])
+                keep = x.active[heads & (~many | first)]
+                index = np.unique(np.r_[keep, keep + 1])
+                alone = np.zeros(len(x.cuts), bool)
+                alone[x.active[~many]] = True
+                yield batch({"pos": pa.array((r["block"] << PLACES) + index), "sym": pa.array(x.names(index)), "ask": pa.array(np.isin(index, keep)), "alone": pa.array(alone[index])}, symbols)
+
+    both = blocks.join(alike, "block").repartition(parts, "block")
+    seq = staged(both.mapInArrow(survivors, "pos long, sym long, ask boolean, alone boolean"), "phrases")
+    ranks = suffix_ranks(seq.select("pos", "sym"), base)
+    marks = prefix_classes(seq, ranks)
+    place = F.col("pos").bitwiseAND(F.lit((1 << PLACES) - 1)).cast("int")
+    marked = staged(marks.groupBy(F.shiftright("pos", PLACES).alias("block")).agg(F.sort_array(F.collect_list(place)).alias("marks")), "marks")  # no longer than the block has cuts
+    release(seq, ranks, marks)
+    sweep(spark)
+    asked = marked.agg(F.coalesce(F.sum(F.size("marks")), F.lit(0)).alias("n")).first().n * (window_of(length) // 2)
+    shelves = max(parts, asked // PER_BUCKET + 1)
+
+    def deal_strings(batches):
         for b in batches:
-            for block, path, number, marks in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
-                rows = list(_deal(block, opened(path, number, marks)[4], buckets))
-                yield batch(dict(zip(DEALT.names, zip(*rows, strict=True), strict=True)), DEALT)
-
-    marked_blocks = blocks.join(marked, "block").repartition(parts, "block")
-    whole = staged(_repeated(marked_blocks.select("block", "path", "batch", "marks").mapInArrow(deal_contexts, dealt), parts).withColumnRenamed("found", "same"), "contexts")
-
-    def windows(path, number, marks, same):
-        """A block, the windows known to repeat from equal contexts, and those left to compare: a repeated context's first copy stands for all."""
-        b, x, lo, hi, hashes = opened(path, number, marks)
-        known, first = _flags(hashes, same, buckets)
-        ask = ~known | first
-        at = x.places(lo[ask], hi[ask])
-        return b, x, x.places(lo[known], hi[known]), at, x.hashes(at, at + length)
-
-    def deal_windows(batches):
-        for b in batches:
-            for block, path, number, marks, same in zip(*(b.column(i).to_pylist() for i in range(5)), strict=True):
-                rows = list(_deal(block, windows(path, number, marks, same)[4], buckets))
-                for lo in range(0, len(rows), 64):
-                    yield batch(dict(zip(DEALT.names, zip(*rows[lo : lo + 64], strict=True), strict=True)), DEALT)
+            for r in _rows(b):
+                x = _load(r, where, length)[1]
+                yield from _dealt(list(_deal(r["block"], *x.strings(x.places(np.array(r["marks"], np.int64))), shelves)))
 
-    asked = blocks.join(marked, "block").join(whole, "block").repartition(parts, "block").select("block", "path", "batch", "marks", "same")
-    again = staged(_repeated(asked.mapInArrow(deal_windows, dealt), parts), "windows")
-    out_kind = copy.deepcopy(df.schema).add("n_bytes", "long").add("n_removed", "long").add("n_spans", "long").add("kept", "binary")
+    again = staged(_repeated(blocks.join(marked, "block").repartition(parts, "block").mapInArrow(deal_strings, DEALT_SQL), parts), "strings").withColumnRenamed("found", "strings")
+    labels = free_names(names, df.columns)
+    out_kind = copy.deepcopy(df.schema)
+    for label, kind in zip(labels, ("long", "long", "long", "binary"), strict=True):
+        out_kind = out_kind.add(label, kind)
 
     def finish(batches):
-        for rows in batches:
-            for path, number, marks, same, found in zip(*(rows.column(i).to_pylist() for i in range(5)), strict=True):
-                b, x, known, at, hashes = windows(path, number, marks, same)
-                gone = x.removed(np.union1d(known, at[_flags(hashes, found, buckets)[0]]))
-                total = np.r_[0, np.cumsum(gone)]
-                ends = x.starts + x.lens
-                first = gone.copy()
-                inner = np.ones(len(gone), bool)
-                inner[x.starts[x.lens > 0]] = False
-                first[1:] &= ~(gone[:-1] & inner[1:])
-                spans = np.r_[0, np.cumsum(first)]
-                kept = [x.data[s:e].tobytes() if total[s] == total[e] else x.data[s:e][~gone[s:e]].tobytes() for s, e in zip(x.starts.tolist(), ends.tolist(), strict=True)]
-                more = [pa.array(x.lens), pa.array(total[ends] - total[x.starts]), pa.array(spans[ends] - spans[x.starts]), pa.array(kept, pa.binary())]
-                whole = pa.RecordBatch.from_arrays([*b.columns, *more], names=[*b.schema.names, "n_bytes", "n_removed", "n_spans", "kept"])
-                for lo in range(0, whole.num_rows, 2000):
-                    yield whole.slice(lo, 2000)
-
-    last = blocks.join(marked, "block", "left").join(whole, "block", "left").join(again, "block", "left").select("path", "batch", "marks", "same", "found").repartition(parts, "path", "batch")
-    out = last.mapInArrow(finish, out_kind)
-    release(twice, seq)
-    return out
+        def finished(record, sizes, spans, kept):
+            gone = [sum(e - s for s, e in p) for p in spans]
+            more = [pa.array(sizes, pa.int64()), pa.array(gone, pa.int64()), pa.array([len(p) for p in spans], pa.int64()), pa.array(kept, pa.binary())]
+            return pa.RecordBatch.from_arrays([*record.columns, *more], names=[*record.schema.names, *labels])
+
+        open_at = []
+        for b in batches:
+            for r in _rows(b):
+                at = np.empty(0, np.int64)
+                x = record = None
+                if r["found"]:
+                    record, x = _load(r, where, length)
+                    many = cut_flags(x, r["found"])[1]
+                    at = x.places(x.active[many])
+                    if r["marks"]:
+                        ask = x.places(np.array(r["marks"], np.int64))
+                        at = np.union1d(at, ask[_flags(*x.strings(ask), r["strings"], shelves)[0]])
+                if not r["raw"]:
+                    record = record or _open(r["path"], r["batch"])
+                    texts = _texts(record, where)
+                    spans = [[] for _ in texts]
+                    starts = np.cumsum([0, *map(len, texts)])
+                    doc = np.searchsorted(x.starts, at, side="right") - 1 if x else at
+                    for d in np.unique(doc).tolist():
+                        spans[d] = _spans(at[doc == d] - starts[d], length) if len(at) else []
+                    whole = finished(record, [len(t) for t in texts], spans, [_without(t, s) for t, s in zip(texts, spans, strict=True)])
+                    for lo in range(0, whole.num_rows, 2000):
+                        yield whole.slice(lo, 2000)
+                    continue
+                open_at.append(at + r["skip"])  # a text's pieces come in their order
+                if r["last"]:
+                    data, spans = _read(r["raw"]), _spans(np.unique(np.concatenate(open_at)), length)
+                    open_at = []
+                    bare = _open(r["path"], r["batch"])
+                    filled = [pa.array([data], pa.binary()).cast(c.type) if i == where else c for i, c in enumerate(bare.columns)]
+                    yield finished(pa.RecordBatch.from_arrays(filled, names=bare.schema.names), [len(data)], [spans], [_without(data, spans)])
+
+    last = blocks.join(alike, "block", "left").join(marked, "block", "left").join(again, "block", "left")
+    return last.repartition(parts, "path").sortWithinPartitions("path", "batch", "piece").mapInArrow(finish, out_kind)
 
 
 def whole_characters(column: str):
@@ -365,5 +530,5 @@ def whole_characters(column: str):
 def op4_suffix_array(spark, sf_dir: str) -> DataFrame:
     """Every document without its repeated strings of 400 bytes."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return strip_repeats(docs).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
-
+    out = strip_repeats(docs)
+    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), (F.col("n_bytes") - F.col("n_removed")).alias("kept_bytes"))

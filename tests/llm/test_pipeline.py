@@ -4,7 +4,7 @@ import numpy as np
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-import corpus_pipeline as cp
+from mklayout.llm import pipeline as cp
 from mklayout.llm.common import staged
 from mklayout.llm.tokens import vocabulary
 
@@ -24,7 +24,7 @@ def docs_of(spark):
 def test_near_copies_and_passages(spark):
     docs, passage = docs_of(spark)
     one = staged(cp.near_copies_out(spark, docs, ""), "t")
-    assert one.columns == cp.COLUMNS
+    assert one.columns == ["doc_id", "text", "lang", "source", "n_chars"]
     ids = sorted(x.doc_id if x.doc_id is not None else -1 for x in one.collect())
     assert ids == [-1, *range(40), 52, 53, 54, 55, 56]
     two = {x.doc_id: x for x in cp.passages_out(spark, one, "").collect()}
