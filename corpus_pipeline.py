@@ -1,66 +1,5 @@
-"""The training-data pipeline: toxic documents go, one of each near-duplicate group stays, repeated passages go, the rest is packed."""
+"""The training-data pipeline as a script's interface: its stages are in mklayout.llm.pipeline."""
 
-from __future__ import annotations
+from mklayout.llm.pipeline import ORACLE_SQL, STAGES, run
 
-from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
-
-from mklayout.llm import alike, packing, suffix_dedup, toxicity
-from mklayout.llm.common import staged
-from mklayout.llm.tokens import vocabulary
-
-#: A document is rejected from this score on; bytes of a string that must not repeat, whatever its words: 51 short words can have fewer and stay.
-REJECT, PASSAGE = 0.5, 200
-COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
-
-
-def _numbered(docs: DataFrame) -> DataFrame:
-    """docs with a number for each row, fixed by writing it: ids may be null or repeat. Their order is that of doc_id's."""
-    spark = docs.sparkSession
-    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    rows = docs.repartitionByRange(n, F.col("doc_id").asc_nulls_last(), F.xxhash64("text")).sortWithinPartitions(F.col("doc_id").asc_nulls_last(), F.xxhash64("text"))
-    return staged(rows.withColumn("_row", F.monotonically_increasing_id()), "numbered")
-
-
-def toxic_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the network scores below REJECT. It learns from labels of documents that are not held out."""
-    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
-    net = toxicity.fit(toxicity.labelled_windows(docs, labels, toxicity.learn_from()))
-    return toxicity.keep_below(docs, net, REJECT)
-
-
-def near_copies_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the least id of each group linked by Jaccard similarity 0.8 of five-word shingles; rows without words are one group each."""
-    rows = _numbered(docs)
-    worded = rows.where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
-    groups = alike.alike_groups(worded.select(F.col("_row").alias("uid"), "text"))
-    lost = groups.where("uid <> group").select(F.col("uid").alias("_row"))
-    return rows.join(lost, "_row", "left_anti").drop("_row")
-
-
-def passages_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without the bytes of strings of PASSAGE bytes that repeat; a character that loses a byte goes whole."""
-    kept = suffix_dedup.strip_repeats(docs, length=PASSAGE)
-    text = F.when(F.col("text").isNull() | (F.col("n_removed") == 0), F.col("text")).otherwise(suffix_dedup.whole_characters("kept"))
-    out = kept.withColumn("text", text)
-    return out.withColumn("n_chars", F.when(F.col("n_removed") > 0, F.length("text").cast("long")).otherwise(F.col("n_chars"))).select(*docs.columns)
-
-
-def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of packed sequences, without the ids' bytes but their checksum."""
-    out = packing.pack(docs, vocabulary("word_bpe_49k.json"), 1)
-    return out.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset", "tier", "step_group")
-
-
-STAGES = [("toxicity", toxic_out), ("near_duplicates", near_copies_out), ("passages", passages_out), ("packing", packed)]
-
-#: SQL can't express the network, the fingerprints, the suffix array or the tokenizer: tests compare with brute force.
-ORACLE_SQL = None
-
-
-def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over documents, each written and read again."""
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for name, stage in STAGES[:-1]:
-        docs = staged(stage(spark, docs, sf_dir), f"stage-{name}")
-    return STAGES[-1][1](spark, docs, sf_dir)
+__all__ = ["ORACLE_SQL", "STAGES", "run"]
