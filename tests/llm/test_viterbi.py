@@ -57,6 +57,21 @@ def test_window_stays_small():
     assert most < 200 and "".join(P.names[i] for i in out) == text and abs(s.total - whole(text)) < 1e-2
 
 
+@settings(max_examples=100, deadline=None)
+@given(st.lists(st.sampled_from(["the", "nation", "internationalisation", "x", "é", "😀", "", "a" * 50, "▁", "\n"]), max_size=60), st.integers(1, 40))
+def test_stream_commits_what_is_remembered(words, step):
+    """One stream over the whole text, across its spaces and however it comes in, commits the ids of the remembered stretches."""
+    ready = P.model.normalize(" ".join(words)) if words else ""
+    s, out, commits, most = Stream(P), [], 0, 0
+    for i in range(0, len(ready), step):
+        got = s.feed(ready[i : i + step])
+        out, commits, most = out + got, commits + bool(got), max(most, len(s.text))
+    out += s.finish()
+    ids, score = P.encode(" ".join(words))
+    assert out == np.frombuffer(ids, "<u4").tolist() and abs(s.total - score) < 1e-3
+    assert most < 250 and (len(ready) < 250 or commits)
+
+
 def test_op7(spark, sf):
     docs = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
     rows = op7_viterbi(spark, sf).collect()
