@@ -12,12 +12,12 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, batch, staged, utf8
+from .common import LOWER, batch, staged, sweep, utf8
 
 #: The model: hidden states, word classes (the end is class 0), bytes of the suffix that sets a word's class, rounds of Baum-Welch.
 STATES, CLASSES, SUFFIX, ROUNDS, SEED = 6, 512, 3, 5, 11
 #: Training sequences are pieces of at most PIECE tokens; a block of documents has about BLOCK_BYTES of text.
-PIECE, BLOCK_BYTES, GROUP = 256, 1 << 25, 1 << 18
+PIECE, BLOCK_BYTES, GROUP = 256, 1 << 24, 1 << 18
 END = b"\n"  # no word holds white space
 
 
@@ -164,6 +164,13 @@ def _pieces(lens: np.ndarray, learn: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return np.repeat(first, n) + k * PIECE, np.minimum(PIECE, np.repeat(lens, n) - k * PIECE)
 
 
+def _runs(lens: np.ndarray) -> list[tuple[int, int]]:
+    """Ranges of whole sequences of GROUP tokens or a little more."""
+    ends = np.cumsum(lens)
+    cuts = np.unique(np.r_[0, np.searchsorted(ends, np.arange(GROUP, ends[-1], GROUP)) + 1, len(lens)])
+    return list(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True))
+
+
 def train(blocks: DataFrame, share: np.ndarray, rounds: int = ROUNDS, states: int = STATES) -> tuple[Model, list[float]]:
     """Baum-Welch over all training documents; every round adds up the partitions' expected counts. Returns the likelihoods too."""
     model, likes = Model.fresh(share, states), []
@@ -176,8 +183,9 @@ def train(blocks: DataFrame, share: np.ndarray, rounds: int = ROUNDS, states: in
                     use, lens, ids, classes = (np.frombuffer(b.column(i)[r].as_py(), t) for i, t in enumerate(("u1", "<i8", "<u4", "<u2")))
                     starts, sizes = _pieces(lens, use.astype(bool))
                     if len(starts):
-                        got = model.expect(classes[ids].astype(np.int64), starts, sizes)
-                        total = got if total is None else tuple(x + y for x, y in zip(total, got, strict=True))
+                        for lo, hi in _runs(sizes):
+                            got = model.expect(classes[ids[starts[lo] : starts[hi - 1] + sizes[hi - 1]]].astype(np.int64), starts[lo:hi] - starts[lo], sizes[lo:hi])
+                            total = got if total is None else tuple(x + y for x, y in zip(total, got, strict=True))
             if total is not None:
                 flat = np.concatenate([np.ravel(x) for x in total])
                 yield pa.RecordBatch.from_pydict({"at": np.arange(len(flat), dtype=np.int32), "x": flat})
@@ -208,30 +216,36 @@ def score(df: DataFrame, is_training, id_col: str = "doc_id", text: str = "text"
     for r in counts.groupBy("class").agg(F.sum("c").alias("n"), F.count("*").alias("v")).toLocalIterator():  # CLASSES rows
         n_class[r["class"]], v_class[r["class"]] = r.n, r.v
     n, v = int(n_class.sum()), int(v_class.sum())
+    sweep(spark)
     model, _ = train(blocks, (n_class + 0.5) / (n + 0.5 * CLASSES), rounds, states)
 
-    # what a block needs of the counts: one list for each block, no longer than its dictionary
-    looked = entries.select("block", "at", "word").join(counts.select("word", "c"), "word").groupBy("block").agg(F.collect_list(F.struct("at", "c")).alias("found"))
-    joined = blocks.select("block", "docs", "train", "lens", "ids", "classes").join(looked.hint("shuffle_hash"), "block", "left")
+    # what a block needs of the counts: no more rows than its dictionary has entries
+    looked = entries.select("block", "at", "word").join(counts.select("word", "c"), "word").select("block", "at", "c")
+    kept = blocks.select("block", "docs", "train", "lens", "ids", "classes")
     schema = pa.schema([("id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
     base_norm, class_norm = np.log10(n + 0.5 * (v + 1)), np.log10(n_class + 0.5 * (v_class + 1))
 
-    def run(batches):
-        for b in batches:
+    def run(block: pa.Table, found: pa.Table) -> pa.Table:
+        parts = []
+        for b in block.to_batches():
             for r in range(b.num_rows):
-                docs = b.column(0).slice(r, 1).flatten()
-                use, lens, ids, classes = (np.frombuffer(b.column(i)[r].as_py(), t) for i, t in enumerate(("u1", "<i8", "<u4", "<u2"), 1))
+                docs = b.column(1).slice(r, 1).flatten()
+                use, lens, ids, classes = (np.frombuffer(memoryview(b.column(i)[r].as_buffer()), t) for i, t in enumerate(("u1", "<i8", "<u4", "<u2"), 2))
                 c = np.zeros(len(classes))
-                found = b.column(5).slice(r, 1).flatten()
-                if len(found):
-                    c[found.field(0).to_numpy()] = found.field(1).to_numpy()
-                starts = np.cumsum(lens) - lens
-                sums = lambda x: np.add.reduceat(x[ids], starts)
-                classes = classes.astype(np.int64)
-                part = model.forward(classes[ids], starts, lens) + sums(np.log10(c + 0.5) - class_norm[classes])
-                yield batch({"id": docs, "held_out": pa.array(use == 0), "n_tokens": pa.array(lens), "n_known": pa.array(sums((c > 0).astype(np.int64))), "base_score": pa.array(sums(np.log10(c + 0.5) - base_norm)), "score": pa.array(part)}, schema)
-
-    out = joined.select("docs", "train", "lens", "ids", "classes", "found").mapInArrow(run, "id long, held_out boolean, n_tokens long, n_known long, base_score double, score double")
+                c[found.column("at").to_numpy()] = found.column("c").to_numpy()
+                known, base = (c > 0).astype(np.int64), np.log10(c + 0.5) - base_norm
+                within = np.log10(c + 0.5) - class_norm[classes]
+                ends = np.cumsum(lens)
+                for lo, hi in _runs(lens):  # documents of about GROUP tokens
+                    part = ids[ends[lo] - lens[lo] : ends[hi - 1]]
+                    size = lens[lo:hi]
+                    starts = np.cumsum(size) - size
+                    sums = lambda x, part=part, starts=starts: np.add.reduceat(x[part], starts)
+                    like = model.forward(classes[part].astype(np.int64), starts, size) + sums(within)
+                    parts.append(batch({"id": docs.slice(lo, hi - lo), "held_out": pa.array(use[lo:hi] == 0), "n_tokens": pa.array(size), "n_known": pa.array(sums(known)), "base_score": pa.array(sums(base)), "score": pa.array(like)}, schema))
+        return pa.Table.from_batches(parts, schema)
+
+    out = kept.groupBy("block").cogroup(looked.groupBy("block")).applyInArrow(run, "id long, held_out boolean, n_tokens long, n_known long, base_score double, score double")
     return out.select(F.col("id").alias(id_col), "held_out", "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score")
 
 
