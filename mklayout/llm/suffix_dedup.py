@@ -499,9 +499,9 @@ def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base:
                     texts = _texts(record, where)
                     spans = [[] for _ in texts]
                     starts = np.cumsum([0, *map(len, texts)])
-                    doc = np.searchsorted(x.starts, at, side="right") - 1 if x else at
-                    for d in np.unique(doc).tolist():
-                        spans[d] = _spans(at[doc == d] - starts[d], length) if len(at) else []
+                    edges = np.searchsorted(at, starts)
+                    for d in np.flatnonzero(np.diff(edges)).tolist():
+                        spans[d] = _spans(at[edges[d] : edges[d + 1]] - starts[d], length)
                     whole = finished(record, [len(t) for t in texts], spans, [_without(t, s) for t, s in zip(texts, spans, strict=True)])
                     for lo in range(0, whole.num_rows, 2000):
                         yield whole.slice(lo, 2000)
