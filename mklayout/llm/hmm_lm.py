@@ -17,7 +17,7 @@ from .common import LOWER, batch, staged, sweep, utf8
 #: The model: hidden states, word classes (the end is class 0), bytes of the suffix that sets a word's class, rounds of Baum-Welch.
 STATES, CLASSES, SUFFIX, ROUNDS, SEED = 6, 512, 3, 5, 11
 #: Training sequences are pieces of at most PIECE tokens; a block of documents has about BLOCK_BYTES of text.
-PIECE, BLOCK_BYTES, GROUP = 256, 1 << 24, 1 << 18
+PIECE, BLOCK_BYTES, GROUP = 256, 1 << 23, 1 << 18
 END = b"\n"  # no word holds white space
 
 
@@ -36,6 +36,15 @@ BLOCKS = pa.schema([("block", pa.int64()), ("docs", pa.list_(pa.int64())), ("tra
 BLOCKS_SQL = "block long, docs array<long>, train binary, lens binary, ids binary, words binary, classes binary, counts binary"
 
 
+def _planes(ids: np.ndarray) -> bytes:
+    """Ids as their four bytes' planes, low bytes first: the high ones hardly differ, so files and shuffles compress them."""
+    return np.ascontiguousarray(ids.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes()
+
+
+def _ids(planes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(planes, np.uint8).reshape(4, -1).T).view("<u4").ravel()
+
+
 def encode_blocks(df: DataFrame) -> DataFrame:
     """df(id, train, text) -> a row for each block of documents: ids into the block's own dictionary, and its training counts."""
     def run(batches):
@@ -50,7 +59,7 @@ def encode_blocks(df: DataFrame) -> DataFrame:
             counts = np.bincount(flat[learn], minlength=len(words)).astype("<i8")
             classes = np.array([word_class(w) for w in words], "<u2")
             joined = b" ".join(words)  # the end is one of them, so none is empty
-            return batch({"block": [(part << 32) + turn], "docs": [docs], "train": [np.array(train, np.uint8).tobytes()], "lens": [lens.tobytes()], "ids": [flat.astype("<u4").tobytes()], "words": [joined], "classes": [classes.tobytes()], "counts": [counts.tobytes()]}, BLOCKS)
+            return batch({"block": [(part << 32) + turn], "docs": [docs], "train": [np.array(train, np.uint8).tobytes()], "lens": [lens.tobytes()], "ids": [_planes(flat)], "words": [joined], "classes": [classes.tobytes()], "counts": [counts.tobytes()]}, BLOCKS)
 
         for b in batches:
             for doc, use, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
@@ -180,7 +189,8 @@ def train(blocks: DataFrame, share: np.ndarray, rounds: int = ROUNDS, states: in
             total = None
             for b in batches:
                 for r in range(b.num_rows):
-                    use, lens, ids, classes = (np.frombuffer(b.column(i)[r].as_py(), t) for i, t in enumerate(("u1", "<i8", "<u4", "<u2")))
+                    use, lens, ids, classes = (np.frombuffer(b.column(i)[r].as_py(), t) for i, t in enumerate(("u1", "<i8", "u1", "<u2")))
+                    ids = _ids(ids)
                     starts, sizes = _pieces(lens, use.astype(bool))
                     if len(starts):
                         for lo, hi in _runs(sizes):
@@ -230,7 +240,8 @@ def score(df: DataFrame, is_training, id_col: str = "doc_id", text: str = "text"
         for b in block.to_batches():
             for r in range(b.num_rows):
                 docs = b.column(1).slice(r, 1).flatten()
-                use, lens, ids, classes = (np.frombuffer(memoryview(b.column(i)[r].as_buffer()), t) for i, t in enumerate(("u1", "<i8", "<u4", "<u2"), 2))
+                use, lens, ids, classes = (np.frombuffer(memoryview(b.column(i)[r].as_buffer()), t) for i, t in enumerate(("u1", "<i8", "u1", "<u2"), 2))
+                ids = _ids(ids)
                 c = np.zeros(len(classes))
                 c[found.column("at").to_numpy()] = found.column("c").to_numpy()
                 known, base = (c > 0).astype(np.int64), np.log10(c + 0.5) - base_norm
