@@ -10,14 +10,16 @@ from pyspark.sql import functions as F
 
 from .common import batch, release, staged, sweep
 
+#: Rows that a task sorts, about: small levels of the recursion take few tasks.
+PER_TASK = 300_000
 #: Sequences of at most BASE symbols are sorted in one task; places of the second sample class start at HALF.
 BASE, HALF = 1 << 12, 1 << 60
 
 
-def ranked(df: DataFrame, order: list[str], flag: str | None = None) -> DataFrame:
+def ranked(df: DataFrame, order: list[str], size: int, flag: str | None = None) -> DataFrame:
     """df with at (1, 2, .. in the order of distinct keys) and, with flag, before: flagged rows up to there. By a range sort and partition offsets."""
     spark = df.sparkSession
-    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    n = -(-size // PER_TASK)
     columns = [c for c in df.columns if c != flag]
     rows = df.select(*columns, (F.col(flag) if flag else F.lit(False)).alias("_f")).repartitionByRange(n, *order).sortWithinPartitions(*order)
     kind = pa.schema([*((c, pa.int64()) for c in columns), ("_f", pa.bool_()), ("_p", pa.int32()), ("at", pa.int64()), ("before", pa.int64())])
@@ -85,7 +87,7 @@ def suffix_ranks(seq: DataFrame, base: int = BASE) -> DataFrame:
     held, closing = triples, triples.where("s0 < 0").count()
     sample = triples.where("class <> 0")
     words = staged(sample.select("s0", "s1", "s2").distinct(), "words")
-    names = ranked(words, ["s0", "s1", "s2"])
+    names = ranked(words, ["s0", "s1", "s2"], n)
     named = staged(sample.select("pos", "s0", "s1", "s2").join(names.select("s0", "s1", "s2", F.col("at").alias("sym")), ["s0", "s1", "s2"]).select("pos", "sym"), "named")
     m = named.count()
     if words.count() == m:
@@ -104,8 +106,8 @@ def suffix_ranks(seq: DataFrame, base: int = BASE) -> DataFrame:
         known = known.union(ranks.select((F.col("pos") - k).alias("pos"), null("s0"), null("s1"), *[F.col("rank").alias(f"r{j}") if j == k else null(f"r{j}") for j in range(3)]))
     known = known.groupBy("pos").agg(*[F.max(c).alias(c) for c in ("s0", "s1", "r0", "r1", "r2")]).where("s0 is not null")
     known = staged(known.select("pos", "s0", "s1", "r0", ends("r1", 1).alias("r1"), ends("r2", 2).alias("r2"), F.pmod("pos", F.lit(3)).alias("class"), (F.pmod("pos", F.lit(3)) == 0).alias("rest")), "known")
-    one = ranked(known.where("class <> 2").select("pos", "s0", "r1", F.coalesce("r0", F.lit(0)).alias("r0"), "rest"), ["s0", "r1"], "rest")
-    two = ranked(known.where("class <> 1").select("pos", "s0", "s1", "r2", F.coalesce("r0", F.lit(0)).alias("r0"), "rest"), ["s0", "s1", "r2"], "rest")
+    one = ranked(known.where("class <> 2").select("pos", "s0", "r1", F.coalesce("r0", F.lit(0)).alias("r0"), "rest"), ["s0", "r1"], n, "rest")
+    two = ranked(known.where("class <> 1").select("pos", "s0", "s1", "r2", F.coalesce("r0", F.lit(0)).alias("r0"), "rest"), ["s0", "s1", "r2"], n, "rest")
     # a sampled suffix goes after the rest before it; the rest after what both sorts put before it
     sampled = one.where("not flag").select("pos", (F.col("r0") + F.col("before")).alias("rank")).union(two.where("not flag").select("pos", (F.col("r0") + F.col("before")).alias("rank")))
     rest = one.where("flag").select("pos", (F.col("at") - F.col("before")).alias("x")).union(two.where("flag").select("pos", F.col("at").alias("x"))).groupBy("pos").agg(F.sum("x").alias("rank"))
@@ -124,7 +126,7 @@ def prefix_classes(seq: DataFrame, ranks: DataFrame) -> DataFrame:
     them alone (a context that no other place has): the others' strings are known to repeat.
     """
     spark = seq.sparkSession
-    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    n = max(1, -(-seq.count() // PER_TASK))
     after = seq.select((F.col("pos") - 1).alias("pos"), F.col("sym").alias("next"))
     rows = seq.where("ask").join(ranks, "pos").join(after, "pos").select("rank", "pos", "sym", "next", "alone")
     kind = pa.schema([("pos", pa.int64()), ("part", pa.int32()), ("edge", pa.int32()), ("sym", pa.int64()), ("next", pa.int64()), ("n", pa.int64()), ("any", pa.bool_())])
