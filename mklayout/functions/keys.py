@@ -1,4 +1,4 @@
-"""Canonical tokens of key values: one string for each value, distinct between keys; NULL is a value of its own."""
+"""Canonical tokens of key values: one string for each value, distinct between keys. NULL has a token, but links no rows."""
 
 from __future__ import annotations
 
@@ -20,6 +20,16 @@ def token(df: DataFrame, name: str, index: int) -> Column:
     return F.concat(F.lit(f"{index}:"), F.coalesce(F.concat(F.lit("="), c.cast("string")), F.lit("null")))
 
 
+def null_token(index: int) -> str:
+    """NULL of a key. It equals nothing in joins, so no two rows belong together because of it."""
+    return f"{index}:null"
+
+
+def linking(index: int) -> Column:
+    """The token column t<index>, NULL where the key is."""
+    return F.when(F.col(f"t{index}") != null_token(index), F.col(f"t{index}"))
+
+
 def tokenise(df: DataFrame, keys: list[str], keep: list[str] | None = None) -> DataFrame:
     """Columns keep, then t0, t1, .. for the keys: all that layout methods read."""
     return df.select(*(keep or []), *[token(df, k, i).alias(f"t{i}") for i, k in enumerate(keys)])

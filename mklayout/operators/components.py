@@ -7,7 +7,7 @@ import heapq
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.keys import tokenise, tokens
+from ..functions.keys import linking, tokenise, tokens
 from ..session import staged
 
 
@@ -45,7 +45,7 @@ def closure_components(df: DataFrame, keys: list[str], row_id: str = "row_id", m
 
 
 def _freed(df: DataFrame, keys: list[str], row_id: str, exclude: dict[str, list] | None) -> DataFrame:
-    rows = tokenise(df, keys, [F.col(row_id).alias("row_id")])
+    rows = tokenise(df, keys, [F.col(row_id).alias("row_id")]).select("row_id", *[linking(i).alias(f"t{i}") for i in range(len(keys))])
     for k, values in (exclude or {}).items():
         i = keys.index(k)
         free = df.select(F.col(row_id).alias("row_id"), F.col(k).isin(values).alias("free"))
@@ -60,14 +60,17 @@ def connected_components(edges: DataFrame, method: str = "star", max_rounds: int
     if method == "min_label":
         pairs = staged(both(edges).distinct(), "pairs")
         label = staged(pairs.groupBy("v").agg(F.least("v", F.min("u")).alias("component")), "labels")
+        seen = digest(label)
         for _ in range(max_rounds):
             near = pairs.join(label.withColumnRenamed("v", "u"), "u").groupBy("v").agg(F.min("component").alias("c"))
             after = staged(label.join(near, "v").select("v", F.least("component", "c").alias("component")), "labels")
-            if digest(after) == digest(label):
+            now = digest(after)
+            if now == seen:
                 return label.withColumnRenamed("v", "vertex")
-            label = after
+            label, seen = after, now
         raise RuntimeError("labels did not settle")
     now = staged(edges.where("src <> dst").select(F.greatest("src", "dst").alias("src"), F.least("src", "dst").alias("dst")).distinct(), "stars")
+    seen = digest(now)
     for _ in range(max_rounds):
         pairs = both(now)
         low = pairs.groupBy("v").agg(F.least("v", F.min("u")).alias("low"))
@@ -75,9 +78,10 @@ def connected_components(edges: DataFrame, method: str = "star", max_rounds: int
         least = large.groupBy("src").agg(F.min("dst").alias("low"))
         small = large.join(least, "src").select(F.col("dst").alias("src"), F.col("low").alias("dst")).union(least.select("src", F.col("low").alias("dst"))).where("src <> dst").distinct()
         after = staged(small, "stars")
-        if digest(after) == digest(now):
+        settled = digest(after)
+        if settled == seen:
             break
-        now = after
+        now, seen = after, settled
     else:
         raise RuntimeError("stars did not settle")
     loops = edges.select(F.col("src").alias("vertex")).union(edges.select("dst")).distinct().join(now.select(F.col("src").alias("vertex")), "vertex", "left_anti").select("vertex", F.col("vertex").alias("component"))

@@ -7,7 +7,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.keys import tokenise, tokens
+from ..functions.keys import linking, null_token, tokenise, tokens
 from ..session import with_row_id
 
 CHAIN = 4096  # buckets into which a value's rows are salted before they are chained
@@ -15,10 +15,15 @@ CHAIN = 4096  # buckets into which a value's rows are salted before they are cha
 
 def row_vertex_bound(df: DataFrame, keys: list[str]) -> int:
     """Edges of the multigraph on rows: each value with f rows gives f (f - 1) / 2."""
-    flat = tokenise(df, keys).select(F.explode(F.array(*tokens(keys))).alias("t")).groupBy("t").agg(F.count("*").alias("f"))
+    flat = tokenise(df, keys).select(F.explode(F.array(*_links(keys))).alias("t")).where("t is not null").groupBy("t").agg(F.count("*").alias("f"))
     return int(flat.agg(F.coalesce(F.sum(F.col("f") * (F.col("f") - 1) / 2), F.lit(0))).first()[0])
 
 
+def _links(keys: list[str]) -> list:
+    """The token columns; NULL links no rows."""
+    return [linking(i) for i in range(len(keys))]
+
+
 def row_vertex_graph(df: DataFrame, keys: list[str], row_id: str = "row_id", form: str = "multi", limit: int = 50_000_000) -> DataFrame:
     """Edges (src, dst, key_idx or weight) between rows that agree on a key.
 
@@ -28,7 +33,7 @@ def row_vertex_graph(df: DataFrame, keys: list[str], row_id: str = "row_id", for
     """
     flat = tokenise(df, keys, [F.col(row_id).alias("row_id")])
     names = tokens(keys)
-    long = lambda d: d.select("row_id", F.posexplode(F.array(*names)).alias("key_idx", "t"))
+    long = lambda d: d.select("row_id", F.posexplode(F.array(*_links(keys))).alias("key_idx", "t")).where("t is not null")
     if form == "path":
         rows = long(flat).withColumn("salt", F.pmod(F.xxhash64("row_id"), F.lit(CHAIN)))
         chained = rows.select(F.lag("row_id").over(Window.partitionBy("t", "salt").orderBy("row_id")).alias("src"), F.col("row_id").alias("dst"), "key_idx", "t", "salt")
@@ -38,8 +43,11 @@ def row_vertex_graph(df: DataFrame, keys: list[str], row_id: str = "row_id", for
         return inside.union(across)
     if form == "distinct":
         flat = flat.groupBy(*names).agg(F.min("row_id").alias("row_id"), F.count("*").alias("rows"))
-        df, keys, row_id = flat, names, "row_id"
-    if (n := row_vertex_bound(df, keys)) > limit:
+        links = flat.select(F.explode(F.array(*_links(keys))).alias("t")).where("t is not null").groupBy("t").agg(F.count("*").alias("f"))
+        n = int(links.agg(F.coalesce(F.sum(F.col("f") * (F.col("f") - 1) / 2), F.lit(0))).first()[0])
+    else:
+        n = row_vertex_bound(df, keys)
+    if n > limit:
         raise MemoryError(f"{n} edges between rows; use the graph on values or the path form")
     rows = long(flat)
     other = rows.select(F.col("row_id").alias("dst"), F.col("t").alias("u"))
@@ -76,5 +84,6 @@ def row_edge_graph(df: DataFrame, keys: list[str], row_id: str = "row_id", form:
     """
     flat = tokenise(df, keys, [F.col(row_id).alias("row_id")])
     pairs = [F.struct(F.lit(f"{i}-{j}").alias("pair"), F.xxhash64(f"t{i}").alias("src"), F.xxhash64(f"t{j}").alias("dst")) for i, j in combinations(range(len(keys)), 2)]
-    edges = flat.select("row_id", F.explode(F.array(*pairs)).alias("e")).select("row_id", "e.pair", "e.src", "e.dst")
+    nulls = [F.xxhash64(F.lit(null_token(i))) for i in range(len(keys))]
+    edges = flat.select("row_id", F.explode(F.array(*pairs)).alias("e")).select("row_id", "e.pair", "e.src", "e.dst").where(~F.col("src").isin(*nulls) & ~F.col("dst").isin(*nulls))
     return edges if form == "multi" else edges.groupBy("pair", "src", "dst").agg(F.count("*").alias("weight"))

@@ -1,4 +1,4 @@
-"""One-pass greedy assignment: exact sequential form, combination units, optimistic and locked batches, files."""
+"""One-pass greedy assignment: exact sequential form, combination units, batches with a handed-on state, optimistic workers, files."""
 
 from __future__ import annotations
 
@@ -10,8 +10,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.keys import tokenise, tokens
-from ..session import staged
+from ..functions.keys import null_token, tokenise, tokens
+from ..session import staged, with_row_id
 
 MARK = -1  # a value seen in several slots
 LIMIT = 200_000_000  # rows of the declared one-task operator
@@ -66,8 +66,8 @@ class Assigner:
         return key
 
     def assign(self, values, weight: int = 1) -> tuple[int, int]:
-        """(slot, case 1 to 3) of the next row."""
-        found = [m.get(v) for m, v in zip(self.maps, values)]
+        """(slot, case 1 to 3) of the next row. None is no value: it is never looked up and never decides."""
+        found = [m.get(v) if v is not None else None for m, v in zip(self.maps, values)]
         usable = [i for i, s in enumerate(found) if s is not None and s != MARK]
         if not usable:
             case, slot = 1, self._free(values)
@@ -76,6 +76,8 @@ class Assigner:
         else:
             case, slot = 3, found[self._decisive(found, usable, values)]
         for i, (m, v) in enumerate(zip(self.maps, values)):
+            if v is None:
+                continue
             if found[i] is None:
                 m[v] = slot
             elif found[i] != slot:
@@ -91,18 +93,90 @@ class Assigner:
         return [(i, v, s) for i, m in enumerate(self.maps) for v, s in m.items()]
 
 
+def _values(frame, k: int) -> list[tuple]:
+    """Rows of tokens; the token of NULL becomes None, as NULL links nothing."""
+    columns = [[None if v == null_token(i) else v for v in frame[f"t{i}"]] for i in range(k)]
+    return list(zip(*columns))
+
+
 def _run(rows: DataFrame, k: int, slots: int, weighted: bool, options: dict) -> DataFrame:
     """rows(row_id, t0, .., [n]) in order in one task -> (row_id, slot, case)."""
     def run(batches):
         a = Assigner(k, slots, **options)
         for b in batches:
-            columns = [b[f"t{i}"] for i in range(k)]
-            got = [a.assign(v, w) for v, w in zip(zip(*columns), b["n"] if weighted else [1] * len(b))]
+            got = [a.assign(v, w) for v, w in zip(_values(b, k), b["n"] if weighted else [1] * len(b))]
             yield pd.DataFrame({"row_id": b["row_id"], "slot": pd.array([s for s, _ in got], "int32"), "case": pd.array([c for _, c in got], "int32")})
 
     return rows.coalesce(1).mapInPandas(run, "row_id long, slot int, case int")
 
 
+@dataclass
+class State:
+    """What a run leaves for the next: a log (version, token, slot or MARK), of which a token's last entry counts, slot sizes and the turning pointer."""
+
+    log: DataFrame
+    sizes: list[int]
+    pointer: int = 0
+    version: int = 0
+
+    @classmethod
+    def empty(cls, spark, slots: int) -> State:
+        return cls(spark.createDataFrame([], "version int, token string, slot int"), [0] * slots)
+
+    def of(self, found: DataFrame) -> DataFrame:
+        """(token, slot): the last entries of the tokens in found."""
+        some = self.log.join(found, "token", "left_semi")
+        return some.groupBy("token").agg(F.max_by("slot", "version").alias("slot"))
+
+    def latest(self) -> DataFrame:
+        return self.log.groupBy("token").agg(F.max_by("slot", "version").alias("slot"))
+
+
+def _looked_up(flat: DataFrame, k: int, state: State) -> DataFrame:
+    """flat with s0, s1, ..: the state's slots of its tokens."""
+    names = [f"t{i}" for i in range(k)]
+    known = staged(state.of(flat.select(F.explode(F.array(*names)).alias("token")).distinct()), "known")
+    for i, t in enumerate(names):
+        flat = flat.join(known.select(F.col("token").alias(t), F.col("slot").alias(f"s{i}")), t, "left")
+    return flat
+
+
+def _seeded(a: Assigner, frame, values: list[tuple]) -> None:
+    """Put the looked-up slots of a batch's tokens into the maps, unless they are there."""
+    for i, m in enumerate(a.maps):
+        for v, s in zip((x[i] for x in values), frame[f"s{i}"]):
+            if v is not None and s == s and v not in m:
+                m[v] = int(s)
+
+
+def assign_batch(flat: DataFrame, k: int, slots: int, state: State, order: list[str] | None = None, weighted: bool = False, **options) -> tuple[DataFrame, State]:
+    """flat(row_id, t0, .., [n]) in order after state -> ((row_id, slot, case), the next state).
+
+    One task, which holds the batch's own tokens only: what the state knows of them is joined to the rows.
+    """
+    by = [*(order or []), "row_id"]
+    rows = _looked_up(flat, k, state).orderBy(*by)
+    sizes, pointer = list(state.sizes), state.pointer
+
+    def run(batches):
+        a = Assigner(k, slots, sizes=list(sizes), pointer=pointer, **options)
+        for b in batches:
+            values = _values(b, k)
+            _seeded(a, b, values)
+            got = [a.assign(v, w) for v, w in zip(values, b["n"] if weighted else [1] * len(b))]
+            yield pd.DataFrame({"kind": pd.array([0] * len(b), "int32"), "row_id": b["row_id"], "token": None, "slot": pd.array([s for s, _ in got], "int32"), "case": pd.array([c for _, c in got], "int32")})
+        entries = [(1, None, v, s, None) for m in a.maps for v, s in m.items()] + [(2, n, None, s, None) for s, n in enumerate(a.sizes)] + [(3, a.pointer, None, None, None)]
+        for lo in range(0, len(entries), 50_000):
+            yield pd.DataFrame(entries[lo : lo + 50_000], columns=["kind", "row_id", "token", "slot", "case"]).astype({"kind": "int32", "row_id": "Int64", "slot": "Int32", "case": "Int32"})
+
+    out = staged(rows.coalesce(1).mapInPandas(run, "kind int, row_id long, token string, slot int, case int"), "batch")
+    after = {r.slot: r.row_id for r in out.where("kind = 2").collect()}  # a row for each slot
+    turned = out.where("kind = 3").first()
+    delta = out.where("kind = 1").select(F.lit(state.version + 1).alias("version"), "token", "slot")
+    nxt = State(state.log.unionByName(delta), [int(after.get(s, state.sizes[s])) for s in range(slots)], turned.row_id if turned else state.pointer, state.version + 1)
+    return out.where("kind = 0").select("row_id", "slot", "case"), nxt
+
+
 def assign_sequential(df: DataFrame, keys: list[str], slots: int, order: list[str], row_id: str = "row_id", unit: str = "row", **options) -> DataFrame:
     """(row_id, slot, case), staged: the row-by-row method over key tokens and row ids only, in one task by definition.
 
@@ -124,53 +198,99 @@ def assign_sequential(df: DataFrame, keys: list[str], slots: int, order: list[st
     return staged(_run(flat.orderBy(*by, "row_id").select("row_id", *names), len(keys), slots, False, options), "slots")
 
 
-def assign_optimistic(df: DataFrame, keys: list[str], slots: int, batches: int = 4, retries: int = 3, row_id: str = "row_id") -> DataFrame:
-    """(row_id, slot, case): batches look values up, decide, and publish only what still agrees; losers try again.
+def assign_locked(df: DataFrame, keys: list[str], slots: int, order: list[str], batches: int = 4, row_id: str = "row_id", state: State | None = None, **options) -> tuple[DataFrame, State]:
+    """((row_id, slot, case), state): workers take turns on one locked state, a batch of consecutive rows each.
+
+    The slots are those of the sequential method. A task holds the tokens of its batch only, so any number of rows can
+    be assigned; the state is a table, handed on from batch to batch and to later calls.
+    """
+    flat = tokenise(df, keys, [F.col(row_id).alias("row_id"), *[F.col(o).alias(f"o{i}") for i, o in enumerate(order)]])
+    placed = with_row_id(flat, [*[f"o{i}" for i in range(len(order))], "row_id"], "at")
+    n, out = placed.count(), None
+    state = state or State.empty(df.sparkSession, slots)
+    size = max(1, -(-n // batches))
+    for b in range(-(-n // size)):
+        got, state = assign_batch(placed.where((F.col("at") >= b * size) & (F.col("at") < (b + 1) * size)), len(keys), slots, state, ["at"], **options)
+        out = got if out is None else out.unionByName(got)
+    return (df.sparkSession.createDataFrame([], "row_id long, slot int, case int") if out is None else out), state
+
+
+def assign_optimistic(df: DataFrame, keys: list[str], slots: int, batches: int = 4, workers: int = 4, retries: int = 3, row_id: str = "row_id", **options) -> DataFrame:
+    """(row_id, slot, case): workers assign parts of a batch at once from one state, and publish what still holds.
 
-    Of proposals that put a new value in several slots the least slot wins the value; rows that proposed another are
-    retried against the published maps, and after the last try they are published with their values marked.
+    Each worker runs the method itself (least filled slot, turning key) on a copy of what the state says of its
+    rows' values. Values that several workers placed anew in different slots were changed in the meantime for all
+    but the first of them: the others' rows with such a value are looked up and assigned again. What the last try leaves
+    goes through one worker alone. Loads and the turning pointer are published with each round.
     """
-    spark, names = df.sparkSession, tokens(keys)
-    flat = tokenise(df, keys, [F.col(row_id).alias("row_id")]).withColumn("b", F.pmod(F.xxhash64("row_id"), F.lit(batches)))
-    state = spark.createDataFrame([], "token string, slot int")
-    out = spark.createDataFrame([], "row_id long, slot int, case int")
+    spark, k = df.sparkSession, len(keys)
+    names = tokens(keys)
+    flat = staged(tokenise(df, keys, [F.col(row_id).alias("row_id")]).withColumn("b", F.pmod(F.xxhash64("row_id"), F.lit(batches))).withColumn("w", F.pmod(F.xxhash64("row_id", F.lit(1)), F.lit(workers)).cast("int")), "flat")
+    state, out = State.empty(spark, slots), []
     for b in range(batches):
         todo = flat.where(F.col("b") == b).drop("b")
-        for turn in range(retries + 1):
-            x = todo
-            for i, t in enumerate(names):
-                x = x.join(state.select(F.col("token").alias(t), F.col("slot").alias(f"s{i}")), t, "left")
-            use = [F.when(F.col(f"s{i}") >= 0, F.col(f"s{i}")) for i in range(len(names))]
-            low, high = (F.least(*use), F.greatest(*use)) if len(use) > 1 else (use[0], use[0])
-            turned = F.coalesce(*[F.when(F.pmod(F.col("row_id"), F.lit(len(use))) == i, u) for i, u in enumerate(use)], *use)
-            free = F.pmod(F.xxhash64(names[0]), F.lit(slots)).cast("int")
-            x = staged(x.select("row_id", *names, F.when(low.isNull(), free).when(low == high, low).otherwise(turned).alias("slot"), F.when(low.isNull(), 1).when(low == high, 2).otherwise(3).alias("case")), "proposed")
-            pairs = x.select(F.explode(F.array(*names)).alias("token"), "slot")
-            news = pairs.groupBy("token").agg(F.min("slot").alias("lo"), F.max("slot").alias("hi")).join(state.withColumnRenamed("slot", "old"), "token", "left")
-            if turn < retries:
-                split = news.where("old is null and lo <> hi").select("token", F.col("lo").alias("won"))
-                losers = pairs_of(x, names).join(split, "token").where("slot <> won").select("row_id").distinct()
-                losers = staged(losers, "losers")
-                kept = x.join(losers, "row_id", "left_anti")
-            else:
-                losers, kept = None, x
-            final = pairs_of(kept, names).groupBy("token").agg(F.min("slot").alias("lo"), F.max("slot").alias("hi")).join(state.withColumnRenamed("slot", "old"), "token", "full")
-            mark = F.when(F.col("lo").isNull(), F.col("old")).when((F.col("lo") != F.col("hi")) | (F.coalesce("old", "lo") != F.col("lo")), F.lit(MARK)).otherwise(F.col("lo"))
-            state = staged(final.select("token", mark.cast("int").alias("slot")), "state")
-            out = out.union(kept.select("row_id", "slot", "case"))
-            if losers is None or losers.isEmpty():
-                break
+        for _ in range(retries):
+            proposed = staged(_proposals(_looked_up(todo, k, state), k, slots, state, workers, options), "proposed")
+            pairs = _pairs(proposed, names)
+            known = state.of(pairs.select("token").distinct())
+            split = pairs.groupBy("token").agg(F.min("slot").alias("lo"), F.max("slot").alias("hi"), F.min("w").alias("first"), F.max("w").alias("last")).where("lo <> hi and first <> last")
+            rivals = split.join(known, "token", "left_anti").select("token", "first")
+            losers = staged(pairs.join(rivals, "token").where("w <> first").select("row_id").distinct(), "losers")
+            kept = proposed.join(losers, "row_id", "left_anti")
+            out.append(staged(kept.select("row_id", "slot", "case"), "slots"))
+            state = _published(state, _pairs(kept, names), out[-1], k, slots)
             todo = todo.join(losers, "row_id", "left_semi")
-    return staged(out, "slots")
+            if losers.isEmpty():
+                break
+        else:
+            got, state = assign_batch(todo.select("row_id", *names), k, slots, state, **options)
+            out.append(got)
+    total = spark.createDataFrame([], "row_id long, slot int, case int")
+    for o in out:
+        total = total.unionByName(o)
+    return staged(total, "slots")
+
+
+def _proposals(looked: DataFrame, k: int, slots: int, state: State, workers: int, options: dict) -> DataFrame:
+    """(row_id, t0, .., w, slot, case): each worker's rows in the order of their ids, from the state's loads."""
+    sizes, pointer = list(state.sizes), state.pointer
+    names = [f"t{i}" for i in range(k)]
+
+    def run(batches):
+        held: dict[int, Assigner] = {}
+        for b in batches:
+            for w, part in b.groupby("w", sort=True):
+                a = held.setdefault(int(w), Assigner(k, slots, sizes=list(sizes), pointer=(pointer + int(w)) % k, **options))
+                values = _values(part, k)
+                _seeded(a, part, values)
+                got = [a.assign(v) for v in values]
+                yield pd.DataFrame({"row_id": part["row_id"], **{t: part[t] for t in names}, "w": part["w"], "slot": pd.array([s for s, _ in got], "int32"), "case": pd.array([c for _, c in got], "int32")})
+
+    rows = looked.repartition(workers, "w").sortWithinPartitions("w", "row_id")
+    return rows.mapInPandas(run, "row_id long, " + ", ".join(f"{t} string" for t in names) + ", w int, slot int, case int")
+
+
+def _pairs(rows: DataFrame, names: list[str]) -> DataFrame:
+    """(row_id, w, slot, token) of the tokens that link."""
+    nulls = [null_token(i) for i in range(len(names))]
+    return rows.select("row_id", "w", "slot", F.explode(F.array(*names)).alias("token")).where(~F.col("token").isin(nulls))
 
 
-def pairs_of(x: DataFrame, names: list[str]) -> DataFrame:
-    return x.select("row_id", "slot", F.explode(F.array(*names)).alias("token"))
+def _published(state: State, pairs: DataFrame, kept: DataFrame, k: int, slots: int) -> State:
+    """The state after rows whose slots stand: a token with another slot than before, or with two, is marked."""
+    now = pairs.groupBy("token").agg(F.min("slot").alias("lo"), F.max("slot").alias("hi"))
+    was = state.of(now.select("token"))
+    slot = F.when((F.col("lo") != F.col("hi")) | (F.coalesce("slot", "lo") != F.col("lo")), F.lit(MARK)).otherwise(F.col("lo"))
+    delta = staged(now.join(was, "token", "left").select(F.lit(state.version + 1).alias("version"), "token", slot.cast("int").alias("slot")), "delta")
+    counts = {r.slot: r for r in kept.groupBy("slot").agg(F.count("*").alias("n"), F.count_if(F.col("case") == 3).alias("turns")).collect()}  # a row for each slot
+    sizes = [n + (counts[s].n if s in counts else 0) for s, n in enumerate(state.sizes)]
+    turns = sum(r.turns for r in counts.values())
+    return State(state.log.unionByName(delta), sizes, (state.pointer + turns) % k, state.version + 1)
 
 
-def assign_locked(df: DataFrame, keys: list[str], slots: int, order: list[str], row_id: str = "row_id", **options) -> DataFrame:
-    """The pessimistic form: workers take turns on one locked state, which is the sequential method in the batches' order."""
-    return assign_sequential(df, keys, slots, order, row_id, **options)
+def case_counts(assigned: DataFrame, every: int, row_id: str = "row_id") -> DataFrame:
+    """(step, case, rows): how often each case decided, by ranges of row ids."""
+    return assigned.groupBy((F.col(row_id) / every).cast("long").alias("step"), "case").agg(F.count("*").alias("rows"))
 
 
 def assign_file(spark, source: str, target: str, keys: list[str], slots: int, form: str = "csv", **options) -> None:

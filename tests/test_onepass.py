@@ -7,7 +7,7 @@ from hypothesis import strategies as st
 from mklayout.functions.measures import check_locality, check_relaxed_locality, check_value_closed, imbalance, plan_exchanges
 from mklayout.operators.backmap import apply_layout
 from mklayout.operators.exceptions import with_flags
-from mklayout.operators.onepass import MARK, Assigner, assign_file, assign_optimistic, assign_sequential
+from mklayout.operators.onepass import MARK, Assigner, assign_file, assign_locked, assign_optimistic, assign_sequential, case_counts
 
 
 def spans(rows, slots, k):
@@ -15,7 +15,8 @@ def spans(rows, slots, k):
     for i in range(k):
         seen = {}
         for r, s in zip(rows, slots):
-            seen.setdefault(r[i], set()).add(s)
+            if r[i] is not None:
+                seen.setdefault(r[i], set()).add(s)
         out.append({v for v, x in seen.items() if len(x) > 1})
     return out
 
@@ -29,7 +30,7 @@ def test_marks_are_values_that_span_slots(k, slots, data, choose, decide):
     assert sum(a.sizes) == len(rows) == sum(a.cases)
     for i, odd in enumerate(spans(rows, got, k)):
         assert {v for v, s in a.maps[i].items() if s == MARK} == odd
-        assert all(a.maps[i][r[i]] in (MARK, s) for r, s in zip(rows, got))
+        assert all(r[i] is None or a.maps[i][r[i]] in (MARK, s) for r, s in zip(rows, got))
     if slots == 1 or k == 1:
         assert not any(spans(rows, got, k))
 
@@ -39,7 +40,7 @@ def brute(rows, slots):
     k = len(rows[0]) if rows else 0
     maps, load, turn, out = [{} for _ in range(k)], [0] * slots, 0, []
     for r in rows:
-        usable = {i: maps[i][r[i]] for i in range(k) if maps[i].get(r[i], "x") not in ("x", "marked")}
+        usable = {i: maps[i][r[i]] for i in range(k) if r[i] is not None and maps[i].get(r[i], "x") not in ("x", "marked")}
         if not usable:
             s = load.index(min(load))
         elif len(set(usable.values())) == 1:
@@ -47,7 +48,7 @@ def brute(rows, slots):
         else:
             key = next(i for i in itertools.islice(itertools.cycle(range(k)), turn, turn + k) if i in usable)
             turn, s = (key + 1) % k, usable[key]
-        for i in range(k):
+        for i in (i for i in range(k) if r[i] is not None):
             maps[i][r[i]] = s if maps[i].get(r[i], s) == s else "marked"
         load[s] += 1
         out.append(s)
@@ -90,8 +91,21 @@ def test_layout_on_spark(rows, unit):
         assert [slots[i] for i in range(len(ordered))] == brute(ordered, 4)
 
 
-def test_optimistic_is_a_relaxed_layout(rows):
-    got = assign_optimistic(rows, ["a", "b"], 4, batches=2, retries=1)
+def test_locked_batches_are_the_sequential_method(rows):
+    want = sorted(map(tuple, assign_sequential(rows, ["a", "b"], 4, ["row_id"]).collect()))
+    got, state = assign_locked(rows, ["a", "b"], 4, ["row_id"], batches=5)
+    assert sorted(map(tuple, got.collect())) == want and state.version == 5
+    assert sum(state.sizes) == 1503 and sum(r["rows"] for r in case_counts(got, 500).collect()) == 1503
+    first, held = assign_locked(rows.where("row_id < 700"), ["a", "b"], 4, ["row_id"], batches=2)
+    rest, _ = assign_locked(rows.where("row_id >= 700"), ["a", "b"], 4, ["row_id"], batches=1, state=held)
+    assert sorted(map(tuple, first.union(rest).collect())) == want
+
+
+@pytest.mark.parametrize("retries", [1, 3])
+def test_optimistic_is_a_relaxed_layout(rows, retries):
+    got = assign_optimistic(rows, ["a", "b"], 4, batches=2, retries=retries)
+    sizes = [r["count"] for r in got.groupBy("slot").count().collect()]
+    assert len(sizes) == 4 and max(sizes) < 2 * min(sizes)
     laid = with_flags(apply_layout(rows, got), ["a", "b"])
     assert laid.count() == 1503 and all(r.violating_values == 0 for r in check_relaxed_locality(laid, ["a", "b"]).collect())
 
