@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from typing import Protocol
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import staged
@@ -14,6 +14,11 @@ class EdgePartitioner(Protocol):
     def __call__(self, edges: DataFrame, slots: int, seed: int = 0) -> DataFrame: ...
 
 
+def _uniform(column: str):
+    """A hash column as a number in [0, 1)."""
+    return F.pmod(F.xxhash64(column), F.lit(1 << 30)) / float(1 << 30)
+
+
 def _weighted(edges: DataFrame) -> DataFrame:
     return edges if "weight" in edges.columns else edges.withColumn("weight", F.lit(1).cast("long"))
 
@@ -34,8 +39,8 @@ def degree_hash_cut(edges: DataFrame, slots: int, seed: int = 0) -> DataFrame:
 def neighbour_expansion(edges: DataFrame, slots: int, seed: int = 0, epsilon: float = 0.05, lam: float = 0.5, max_rounds: int = 30) -> DataFrame:
     """Edges with part: all slots grow at once from hashed start edges along their boundary, up to (1 + epsilon) of a fair share.
 
-    A round: each open slot takes the lam share of its boundary vertices with the fewest free edges and claims their
-    free edges; rival claims go to the lighter slot, then to the lower; claims above a slot's room wait, by hash. Slots
+    A round: each open slot takes about the lam share of its boundary vertices with the fewest free edges and claims
+    their free edges; rival claims go to the lighter slot, then to the lower; claims above a slot's room wait, by hash. Slots
     without boundary start at hashed free edges, several at once, as natural components are many. What is free after the last round goes by degree hash.
     """
     spark = edges.sparkSession
@@ -50,9 +55,8 @@ def neighbour_expansion(edges: DataFrame, slots: int, seed: int = 0, epsilon: fl
         light = spark.createDataFrame([(s, int(loads[s])) for s in open_slots], "part int, load long")
         degree = free.select(F.col("src").alias("v")).union(free.select("dst")).groupBy("v").agg(F.count("*").alias("d"))
         edge_of = inside.join(degree, "v").join(F.broadcast(light), "part")
-        w = Window.partitionBy("part").orderBy("d", "v")
-        taken = edge_of.withColumn("share", F.percent_rank().over(w)).where(F.col("share") <= lam).select("v", "part", "load")
-        taken = staged(taken, "taken")
+        reach = edge_of.groupBy("part").agg(F.percentile_approx("d", lam, 1000).alias("most"))  # a row for each slot
+        taken = staged(edge_of.join(F.broadcast(reach), "part").where("d <= most").select("v", "part", "load"), "taken")
         have = {r.part for r in taken.select("part").distinct().collect()}  # at most a row for each slot
         idle = [s for s in open_slots if s not in have]
         if idle:
@@ -63,8 +67,10 @@ def neighbour_expansion(edges: DataFrame, slots: int, seed: int = 0, epsilon: fl
             taken = taken.union(fresh)
         claims = free.join(taken.withColumnRenamed("v", "src"), "src").select("_e", "src", "dst", "weight", "part", "load").union(free.join(taken.withColumnRenamed("v", "dst"), "dst").select("_e", "src", "dst", "weight", "part", "load"))
         best = claims.groupBy("_e", "src", "dst", "weight").agg(F.min(F.struct("load", "part")).alias("b")).select("_e", "src", "dst", "weight", "b.part", "b.load")
-        run = Window.partitionBy("part").orderBy("_e", "src", "dst").rowsBetween(Window.unboundedPreceding, 0)
-        won = best.withColumn("filled", F.sum("weight").over(run) + F.col("load")).where((F.col("filled") <= cap) | (F.col("filled") - F.col("weight") == F.col("load")))
+        best = staged(best, "claims")
+        # a slot takes the claims below a hash that leaves as much weight as it has room, its first claim in any case
+        wanted = best.groupBy("part").agg(F.sum("weight").alias("wanted"), F.min("_e").alias("least"))  # a row for each slot
+        won = best.join(F.broadcast(wanted), "part").where((_uniform("_e") * F.col("wanted") < F.lit(cap) - F.col("load")) | (F.col("_e") == F.col("least")))
         won = staged(won.select("src", "dst", "weight", "part"), "won")
         for r in won.groupBy("part").agg(F.sum("weight").alias("n")).collect():  # at most a row for each slot
             loads[r.part] += r.n
@@ -88,8 +94,12 @@ def label_propagation_edge_cut(edges: DataFrame, slots: int, rounds: int = 10, c
         votes = pairs.join(label.withColumnRenamed("v", "u"), "u").groupBy("v", "part").agg(F.sum("w").alias("w"))
         best = votes.groupBy("v").agg(F.max_by("part", F.struct("w", -F.col("part"))).alias("best"))
         wish = label.join(best, "v", "left").join(degree, "v").withColumn("want", F.when(F.pmod(F.xxhash64("v", F.lit(turn)), F.lit(2)) == 0, F.coalesce("best", "part")).otherwise(F.col("part")))
-        w = Window.partitionBy("want").orderBy(F.col("want") != F.col("part"), F.desc("d"), "v").rowsBetween(Window.unboundedPreceding, 0)
-        moved = wish.withColumn("fill", F.sum("d").over(w)).select("v", F.when(F.col("fill") <= room, F.col("want")).otherwise(F.col("part")).alias("part"))
+        wish = staged(wish, "wish")
+        # those that stay keep their room; of those that come, a share by hash that fits what is left
+        stays = F.sum(F.when(F.col("want") == F.col("part"), F.col("d")).otherwise(0))
+        loads = wish.groupBy("want").agg(stays.alias("kept"), F.greatest(F.sum("d") - stays, F.lit(1)).alias("coming"))  # a row for each part
+        fits = (F.col("want") == F.col("part")) | (_uniform("v") * F.col("coming") < F.lit(room) - F.col("kept"))
+        moved = wish.join(F.broadcast(loads), "want").select("v", F.when(fits, F.col("want")).otherwise(F.col("part")).alias("part"))
         label = staged(moved, "label")
     return label.withColumnRenamed("v", "vid")
 

@@ -7,6 +7,9 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.keys import token, tokenise, tokens
+from ..session import staged
+
 
 def multi_slot_values(df: DataFrame, key: str) -> DataFrame:
     return df.groupBy(F.col(key).alias("value")).agg(F.min("slot").alias("lo"), F.max("slot").alias("hi")).where("lo <> hi").select("value")
@@ -28,11 +31,21 @@ def exception_rows(df: DataFrame, key: str) -> DataFrame:
     return df.join(values, F.col(key).eqNullSafe(F.col("value")), "left_semi")
 
 
+def exception_tokens(df: DataFrame, keys: list[str]) -> DataFrame:
+    """Tokens of all keys' exception values, by one aggregate over one pass of the rows."""
+    marked = F.col("conflict") if "conflict" in df.columns else F.lit(False)
+    flat = tokenise(df, keys, [F.col("slot"), marked.alias("odd")])
+    each = flat.select("slot", "odd", F.explode(F.array(*tokens(keys))).alias("token"))
+    found = each.groupBy("token").agg(F.min("slot").alias("lo"), F.max("slot").alias("hi"), F.max("odd").alias("odd"))
+    return found.where("lo <> hi or odd").select("token")
+
+
 def with_flags(df: DataFrame, keys: list[str]) -> DataFrame:
     """df with a boolean x_<key> for each key: whether the row's value is exceptional."""
-    for k in keys:
-        values = exception_values(df, k).select(F.col("value").alias("_v"), F.lit(True).alias("_x"))
-        df = df.join(values, F.col(k).eqNullSafe(F.col("_v")), "left").withColumn(f"x_{k}", F.coalesce("_x", F.lit(False))).drop("_v", "_x")
+    values = staged(exception_tokens(df, keys), "exceptions")
+    for i, k in enumerate(keys):
+        mine = values.where(F.col("token").startswith(f"{i}:")).select(F.col("token").alias("_t"), F.lit(True).alias("_x"))
+        df = df.join(mine, token(df, k, i) == F.col("_t"), "left").withColumn(f"x_{k}", F.coalesce("_x", F.lit(False))).drop("_t", "_x")
     return df
 
 

@@ -9,6 +9,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+_staged: list[str] = []
+
+
 def work_dir(spark: SparkSession) -> str:
     """Folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset (tests)."""
     where = spark.conf.get("spark.checkpoint.dir", None)
@@ -16,6 +19,8 @@ def work_dir(spark: SparkSession) -> str:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         where = held.get() if held.isDefined() else None
     if not where:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         where = "file://" + tempfile.mkdtemp(prefix="mklayout-")
         spark.sparkContext.setCheckpointDir(where)
     return where.rstrip("/")
@@ -25,7 +30,29 @@ def staged(df: DataFrame, name: str = "staged") -> DataFrame:
     """df written as Parquet in the shared folder and read again."""
     path = f"{work_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    _staged.append(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.staged_path = path
+    return out
+
+
+def delete_path(spark: SparkSession, path: str) -> None:
+    jvm = spark.sparkContext._jvm
+    where = jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def release(*tables: DataFrame) -> None:
+    """Delete the files behind staged tables that nothing reads any more."""
+    for df in tables:
+        if path := getattr(df, "staged_path", None):
+            delete_path(df.sparkSession, path)
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete every table that this process has staged: for the end of a job, when no result is read any more."""
+    while _staged:
+        delete_path(spark, _staged.pop())
 
 
 def configure(spark: SparkSession) -> None:
