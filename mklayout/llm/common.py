@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
 import uuid
@@ -22,14 +23,26 @@ def work_dir(spark: SparkSession) -> str:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         where = held.get() if held.isDefined() else None
     if not where:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         where = "file://" + tempfile.mkdtemp(prefix="mklayout-")
         spark.sparkContext.setCheckpointDir(where)
     return where.rstrip("/")
 
 
+_made: list[str] = []
+
+
 def new_path(spark: SparkSession, name: str) -> str:
     """A path below work_dir that no other call gets."""
-    return f"{work_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    _made.append(f"{work_dir(spark)}/{name}-{uuid.uuid4().hex}")
+    return _made[-1]
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all that this process's operators have left below work_dir: for the end of a job, when no result is read any more."""
+    while _made:
+        delete_path(spark, _made.pop())
 
 
 def staged(df: DataFrame, name: str) -> DataFrame:
@@ -70,6 +83,27 @@ def open_fs(url: str) -> tuple[pafs.FileSystem, str]:
     return pafs.FileSystem.from_uri(url)
 
 
+_kept: dict[str, object] = {}
+
+
+def keep_only(owner: str, make=None) -> object:
+    """What a Python worker keeps from task to task for one owner, made when first asked for.
+
+    Spark uses workers again for other operators: what those kept is freed first, so that a job of many stages needs the
+    memory of one.
+    """
+    if owner not in _kept:
+        if _kept:
+            _kept.clear()
+            gc.collect()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)  # back to the system, where the C library can
+            except (OSError, AttributeError):
+                pass
+        _kept[owner] = make() if make else None
+    return _kept[owner]
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

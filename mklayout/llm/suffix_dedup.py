@@ -23,21 +23,21 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, new_path, open_fs, release, staged, sweep
+from .common import batch, keep_only, new_path, open_fs, release, staged, sweep
 from .suffix_array import BASE, prefix_classes, suffix_ranks
 
 #: Bytes of a string that must not repeat; bytes hashed for a cut; bytes of a block or of a long text's piece; blocks of a file.
-LENGTH, GRAM, BLOCK_BYTES, FILE_BLOCKS, SEED = 400, 12, 1 << 20, 64, 17
+LENGTH, GRAM, BLOCK_BYTES, FILE_BLOCKS, SEED = 400, 12, 1 << 20, 16, 17
 #: Bits of a place for the number of a cut in its block; above them TURNS for the block in its partition. Places scanned at once.
 PLACES, TURNS, CHUNK = 22, 18, 1 << 16
 #: Fingerprints that one task compares at most, about.
 PER_BUCKET = 3_000_000
 NAMES = ("n_bytes", "n_removed", "n_spans", "kept")
-_powers: dict[str, np.ndarray] = {}
 
 
 def _tables(n: int):
     """Random odd byte values, and powers of two odd bases and of their inverses, modulo 2^64."""
+    _powers = keep_only("repeats", dict)
     if "values" not in _powers or len(_powers["up0"]) < n:
         for k, base in enumerate((0x9E3779B97F4A7C15, 0xD1342543DE82EF95)):
             for name, b in (("up", base), ("down", pow(base, -1, 1 << 64))):
@@ -183,6 +183,7 @@ def write_blocks(df: DataFrame, text: str, path: str, length: int, block_bytes:
     around = 2 * length + 64
 
     def write(batches):
+        keep_only("repeats", dict)
         state = {"part": TaskContext.get().partitionId(), "turn": 0, "out": None, "done": 0, "url": ""}
 
         def row(block, piece, last, raw, skip, size, own):

@@ -9,6 +9,8 @@ from array import array
 
 import numpy as np
 
+from .common import keep_only
+
 #: Code points of NUL and of white space besides space, tab and line feed.
 SPACES = (0, *range(0x0B, 0x0E), *range(0x1C, 0x20), 0x85, 0xA0, 0x1680, 0x180E, *range(0x2000, 0x200C), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000, 0xFEFF)
 #: Odd white space or a special token's start: such texts go to the library whole.
@@ -36,9 +38,6 @@ def _latin(text: str) -> bool:
     return True
 
 
-_workers: dict[str, Encoder] = {}
-
-
 class Encoder:
     """Encodes whole texts; runs of at most LONGEST characters are remembered in two generations of HELD entries.
 
@@ -102,9 +101,7 @@ class Encoder:
 
 def encoder(path: str) -> Encoder:
     """The worker's encoder for a vocabulary file."""
-    if path not in _workers:
-        _workers[path] = Encoder(path)
-    return _workers[path]
+    return keep_only(f"encoder {path}", lambda: Encoder(path))
 
 
 def vocabulary(name: str, path: str | None = None) -> str:

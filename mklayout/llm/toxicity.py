@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, utf8
+from .common import batch, keep_only, utf8
 
 #: Windows of WINDOW words start every STRIDE words; the last ends with the text.
 WINDOW, STRIDE = 32, 16
@@ -351,6 +351,7 @@ def labelled_windows(documents: DataFrame, labels: DataFrame, use) -> list[tuple
     schema = pa.schema([("id", pa.int64()), ("toxic", pa.int32()), ("words", pa.binary())])
 
     def cut(batches):
+        keep_only("toxicity")
         for b in batches:
             for doc, toxic, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
                 yield batch({"id": [doc], "toxic": [toxic], "words": [b" ".join(words_of(text.as_py()))]}, schema)
@@ -373,6 +374,7 @@ def score(df: DataFrame, net: Network, id_col: str = "doc_id", text: str = "text
     schema = pa.schema([(id_col, pa.int64()), ("score", pa.float64())])
 
     def run(batches):
+        keep_only("toxicity")
         scorer = Scorer(net)
         for b in batches:
             for lo in range(0, b.num_rows, 1000):
@@ -387,6 +389,7 @@ def keep_below(df: DataFrame, net: Network, limit: float = 0.5, text: str = "tex
     names, kind = df.columns, df.schema
 
     def run(batches):
+        keep_only("toxicity")
         scorer = Scorer(net)
         for b in batches:
             for lo in range(0, b.num_rows, 1000):

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch
+from .common import batch, keep_only
 from .tokens import vocabulary
 
 SPACE = "▁"
@@ -18,7 +18,6 @@ SPACE = "▁"
 CHECK, HELD, LONGEST, STRETCHES = 64, 250_000, 40, 20_000
 UNKNOWN = 10.0  # below the least score, as unigram models do
 NEVER = float("-inf")
-_workers: dict[str, Pieces] = {}
 
 
 def _packed(ids: list[int]) -> bytes:
@@ -211,9 +210,7 @@ class Stream:
 
 
 def pieces(path: str) -> Pieces:
-    if path not in _workers:
-        _workers[path] = Pieces(path)
-    return _workers[path]
+    return keep_only(f"pieces {path}", lambda: Pieces(path))
 
 
 def encode_column(df: DataFrame, model: str, id_col: str = "doc_id", text: str = "text") -> DataFrame:
