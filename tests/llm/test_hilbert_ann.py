@@ -1,8 +1,9 @@
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from mklayout.llm.hilbert_ann import hilbert_keys, op10_hilbert, search
+from mklayout.llm.hilbert_ann import _hopeful, coarse, hilbert_keys, op10_hilbert, search
 
 
 @pytest.mark.parametrize(("dims", "bits"), [(2, 4), (3, 3), (4, 2)])
@@ -69,3 +70,45 @@ def test_a_third_of_all_rows_are_one_vector(spark):
         assert [got[q][k] for k in range(1, 11)] == want[q]
     hits = sum(len({i for i, _ in got[q].values()} & {i for i, _ in best}) for q, best in want.items())
     assert hits >= 0.9 * 10 * len(want)
+
+
+def test_recall_of_isotropic_vectors(spark):
+    """50,000 vectors without any structure, the hardest case: the shipped parameters, at under half a comparison a row."""
+    from mklayout.llm.hilbert_ann import CURVES, LEAST, POWER, REACH, Curves
+
+    n, size = 50_000, 64
+    x = np.random.default_rng(12).normal(size=(n, size)).astype(np.float32)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    df = spark.createDataFrame(pa.table({"vec_id": np.arange(n), "embedding": pa.FixedSizeListArray.from_arrays(x.ravel(), size).cast(pa.list_(pa.float32()))}))
+    got = {}
+    for r in search(df, F.col("vec_id") % 500 == 0).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    x = x.astype(np.float64)
+    hits = 0
+    for q in range(0, n, 500):
+        d = ((x - x[q]) ** 2).sum(1)
+        d[q] = np.inf
+        hits += len(got[q] & set(np.argsort(d)[:10].tolist()))
+    half = max(LEAST, int(np.ceil(REACH * n**POWER)))
+    comparisons, seen = CURVES * 2 * half / n, np.zeros((100, n), bool)
+    plan = Curves(size, float(np.sqrt((x * x).mean())), x.mean(0))
+    for _, keys in plan.keys(x):
+        order = np.argsort(keys, kind="stable")
+        place = np.empty(n, np.int64)
+        place[order] = np.arange(n)
+        for i, q in enumerate(range(0, n, 500)):
+            seen[i, order[max(0, place[q] - half) : place[q] + half + 1]] = True
+    print(f"recall {hits / 1000:.3f}, comparisons a row {comparisons:.2f}, candidates {seen.mean():.3f} of all rows")
+    assert hits >= 900 and comparisons < 0.5 and seen.mean() < 0.36
+
+
+def test_coarse_distances_bound_the_true_ones():
+    r = np.random.default_rng(3)
+    for scale in (1.0, 1e-200, 1e150):
+        x = r.normal(size=(300, 16)) * scale
+        small, step, off = coarse(x)
+        rough = small * step[:, None]
+        true, far = np.sqrt(((x[1:] - x[0]) ** 2).sum(1)), np.sqrt(((rough[1:] - rough[0]) ** 2).sum(1))
+        assert (np.abs(true - far) <= (off[0] + off[1:]) * (1 + 1e-9)).all()
+    keep, low, high = _hopeful(rough[0], off[0], rough[1:], off[1:], 10)
+    assert set(np.argsort(true)[:10].tolist()) <= set(keep.tolist()) and (low <= high).all()
