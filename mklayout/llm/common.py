@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import ctypes
 import gc
 import tempfile
@@ -95,15 +96,30 @@ def keep_only(owner: str, make=None) -> object:
     if owner not in _kept:
         if _kept:
             _kept.clear()
-            gc.collect()
-            try:
-                ctypes.CDLL(None).malloc_trim(0)  # back to the system, where the C library can
-            except (OSError, AttributeError):
-                pass
+            give_back()
         _kept[owner] = make() if make else None
     return _kept[owner]
 
 
+def give_back() -> None:
+    """Return what this process has freed to the system, where its allocators can."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def tidy(run):
+    """run, a function of batches, that gives its memory back when a task ends: Spark keeps several workers beside an executor's heap."""
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return wrapped
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

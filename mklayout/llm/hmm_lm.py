@@ -12,12 +12,13 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, batch, staged, sweep, utf8
+from .common import LOWER, batch, staged, sweep, tidy, utf8
 
 #: The model: hidden states, word classes (the end is class 0), bytes of the suffix that sets a word's class, rounds of Baum-Welch.
 STATES, CLASSES, SUFFIX, ROUNDS, SEED = 6, 512, 3, 5, 11
-#: Training sequences are pieces of at most PIECE tokens; a block of documents has about BLOCK_BYTES of text.
-PIECE, BLOCK_BYTES, GROUP = 256, 1 << 23, 1 << 18
+#: Training counts pieces of PIECE tokens, each passed through from AROUND tokens before it to as many after it, where the
+#: chain has forgotten the piece's edges. A block of documents has about BLOCK_BYTES of text.
+PIECE, AROUND, BLOCK_BYTES, GROUP = 256, 24, 1 << 23, 1 << 18
 END = b"\n"  # no word holds white space
 
 
@@ -74,7 +75,7 @@ def encode_blocks(df: DataFrame) -> DataFrame:
         if docs:
             yield closed()
 
-    return df.select("id", "train", "text").mapInArrow(run, BLOCKS_SQL)
+    return df.select("id", "train", "text").mapInArrow(tidy(run), BLOCKS_SQL)
 
 
 def _dictionary(blocks: DataFrame) -> DataFrame:
@@ -91,7 +92,7 @@ def _dictionary(blocks: DataFrame) -> DataFrame:
                     hi = min(lo + 50_000, len(words))
                     yield batch({"block": pa.array(np.full(hi - lo, block)), "at": pa.array(np.arange(lo, hi, dtype=np.int32)), "word": pa.array(words[lo:hi], pa.binary()), "class": pa.array(classes[lo:hi]), "c": pa.array(counts[lo:hi])}, schema)
 
-    return blocks.select("block", "words", "classes", "counts").mapInArrow(run, "block long, at int, word binary, class short, c long")
+    return blocks.select("block", "words", "classes", "counts").mapInArrow(tidy(run), "block long, at int, word binary, class short, c long")
 
 
 class Model:
@@ -109,35 +110,43 @@ class Model:
         np.fill_diagonal(move, 0.98 if states > 1 else 1.0)
         return cls(np.full(states, 1 / states), move, emit / emit.sum(0))
 
-    def expect(self, classes: np.ndarray, starts: np.ndarray, lens: np.ndarray):
-        """Expected counts (start, move, emit) and log10 likelihood of the sequences, in lockstep."""
+    def expect(self, classes: np.ndarray, starts: np.ndarray, lens: np.ndarray, left: np.ndarray | None = None, right: np.ndarray | None = None):
+        """Expected counts (start, move, emit) and log10 likelihood of the sequences, in lockstep.
+
+        The first left and last right tokens of a sequence are another's: they are passed through, so that the chain
+        has settled where it counts, but add nothing. A sequence with left tokens has no start of its own.
+        """
         k = len(self.start)
         s, m, e, like = np.zeros(k), np.zeros((k, k)), np.zeros((len(self.emit), k)), 0.0
         order = np.argsort(-lens, kind="stable")
         starts, lens = starts[order], lens[order]
+        left = np.zeros(len(lens), np.int64) if left is None else left[order]
+        upto = lens - (0 if right is None else right[order])
         total = np.cumsum(lens)
         cuts = np.unique(np.r_[0, np.searchsorted(total, np.arange(GROUP, total[-1], GROUP)) + 1, len(lens)]) if len(lens) else [0]
         for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
-            st, ln = starts[lo:hi], lens[lo:hi]
+            st, ln, le, up = starts[lo:hi], lens[lo:hi], left[lo:hi], upto[lo:hi]
             live = np.searchsorted(-ln, -np.arange(ln[0]), side="left")
-            alpha, norm, seen = [], [], []
+            first = np.where(le[:, None] > 0, 1 / k, self.start)
+            alpha, norm, seen, own = [], [], [], []
             for t in range(ln[0]):
                 c = classes[st[: live[t]] + t]
-                a = (self.start if t == 0 else alpha[-1][: live[t]] @ self.move) * self.emit[c]
+                a = (first if t == 0 else alpha[-1][: live[t]] @ self.move) * self.emit[c]
                 z = a.sum(1, keepdims=True)
                 alpha.append(a / z)
                 norm.append(z)
                 seen.append(c)
-            like += sum(float(np.log10(z).sum()) for z in norm)
+                own.append(((t >= le[: live[t]]) & (t < up[: live[t]]))[:, None])
+            like += sum(float((np.log10(z) * o).sum()) for z, o in zip(norm, own, strict=True))
             beta, gammas = np.ones((live[-1], k)), [None] * ln[0]
             for t in range(ln[0] - 1, -1, -1):
-                gammas[t] = alpha[t] * beta
+                gammas[t] = alpha[t] * beta * own[t]
                 if t:
                     w = self.emit[seen[t]] * beta / norm[t]
-                    m += alpha[t - 1][: live[t]].T @ w
+                    m += alpha[t - 1][: live[t]].T @ (w * own[t])
                     beta = np.ones((live[t - 1], k))
                     beta[: live[t]] = w @ self.move.T
-            s += gammas[0].sum(0)
+            s += gammas[0][le == 0].sum(0)
             g, c = np.concatenate(gammas), np.concatenate(seen)
             for j in range(k):
                 e[:, j] += np.bincount(c, g[:, j], len(e))
@@ -164,13 +173,16 @@ class Model:
         return back
 
 
-def _pieces(lens: np.ndarray, learn: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Starts and lengths of the training documents' pieces."""
+def _pieces(lens: np.ndarray, learn: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(starts, lengths, left, right) of the training documents' pieces: PIECE tokens each, and up to AROUND of its document on both sides."""
     first = (np.cumsum(lens) - lens)[learn]
     lens = lens[learn]
     n = -(-lens // PIECE)
     k = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-    return np.repeat(first, n) + k * PIECE, np.minimum(PIECE, np.repeat(lens, n) - k * PIECE)
+    whole = np.repeat(lens, n)
+    left, size = np.minimum(k * PIECE, AROUND), np.minimum(PIECE, whole - k * PIECE)
+    right = np.minimum(whole - k * PIECE - size, AROUND)
+    return np.repeat(first, n) + k * PIECE - left, left + size + right, left, right
 
 
 def _runs(lens: np.ndarray) -> list[tuple[int, int]]:
@@ -191,16 +203,16 @@ def train(blocks: DataFrame, share: np.ndarray, rounds: int = ROUNDS, states: in
                 for r in range(b.num_rows):
                     use, lens, ids, classes = (np.frombuffer(b.column(i)[r].as_py(), t) for i, t in enumerate(("u1", "<i8", "u1", "<u2")))
                     ids = _ids(ids)
-                    starts, sizes = _pieces(lens, use.astype(bool))
+                    starts, sizes, left, right = _pieces(lens, use.astype(bool))
                     if len(starts):
                         for lo, hi in _runs(sizes):
-                            got = model.expect(classes[ids[starts[lo] : starts[hi - 1] + sizes[hi - 1]]].astype(np.int64), starts[lo:hi] - starts[lo], sizes[lo:hi])
+                            got = model.expect(classes[ids[starts[lo] : starts[hi - 1] + sizes[hi - 1]]].astype(np.int64), starts[lo:hi] - starts[lo], sizes[lo:hi], left[lo:hi], right[lo:hi])
                             total = got if total is None else tuple(x + y for x, y in zip(total, got, strict=True))
             if total is not None:
                 flat = np.concatenate([np.ravel(x) for x in total])
                 yield pa.RecordBatch.from_pydict({"at": np.arange(len(flat), dtype=np.int32), "x": flat})
 
-        sums = rows.mapInArrow(count_up, "at int, x double").groupBy("at").agg(F.sum("x").alias("x"))  # as many rows as the model has numbers
+        sums = rows.mapInArrow(tidy(count_up), "at int, x double").groupBy("at").agg(F.sum("x").alias("x"))  # as many rows as the model has numbers
         k, n = states, len(share)
         flat = np.zeros(k + k * k + n * k + 1)
         for r in sums.toLocalIterator():

@@ -20,6 +20,8 @@ SCALE, NUMBER, UID, KIND, CODEC, AUDIO, RATE, CHANNELS, DEPTH = 0x2AD7B1, 0xD7,
 TIMESTAMP, SIMPLE, GROUP, BLOCK, CUE, CUE_TIME, CUE_PLACES, CUE_TRACK, CUE_AT = 0xE7, 0xA3, 0xA0, 0xA1, 0xBB, 0xB3, 0xB7, 0xF7, 0xF1
 DOCTYPE, DOCVERSION, DOCREADVERSION = 0x4282, 0x4287, 0x4285
 MASTERS = {SEGMENT, INFO, TRACKS, TRACK, AUDIO, CLUSTER, GROUP, CUES, CUE, CUE_PLACES, EBML}
+#: What begins a file or its segment, and the parts of a segment (seek head, chapters, attachments and tags besides the above).
+HEADS, PARTS = {EBML, SEGMENT}, {0x114D9B74, INFO, TRACKS, CLUSTER, CUES, 0x1043A770, 0x1941A469, 0x1254C367}
 #: Ours: samples a second, samples of a frame, frames of a laced block, blocks of a cluster.
 HZ, FRAME, LACED, BLOCKS = 8000, 512, 8, 16
 PAD = 64
@@ -102,19 +104,30 @@ def vint(data: bytes, at: int, keep: bool = False) -> tuple[int, int, bool]:
     return (raw, at + w, False) if keep else (raw & full, at + w, raw & full == full)
 
 
-def walk(data: bytes, at: int = 0, end: int | None = None, depth: int = 0):
-    """Yield (id, body start, body end, depth) of the elements, masters before what they hold."""
+def walk(data: bytes, at: int = 0, end: int | None = None):
+    """Yield (id, body start, body end, depth) of the elements, masters before what they hold.
+
+    A master of unknown size, as live recordings have, ends where an element begins that it cannot hold: a cluster at
+    the next part of the segment, a segment at the next file header. Its body end is yielded as its parent's.
+    """
     end = len(data) if end is None else end
+    parents: list[tuple[int, int, bool]] = []  # (id, body end, whether that is not known)
     while at < end:
+        while parents and at >= parents[-1][1]:
+            parents.pop()
         key, at, _ = vint(data, at, True)
+        while parents and parents[-1][2] and (key in HEADS or key in PARTS and parents[-1][0] != SEGMENT):
+            parents.pop()
         size, at, unknown = vint(data, at)
-        stop = end if unknown else at + size
-        if stop > end:
+        within = parents[-1][1] if parents else end
+        stop = within if unknown else at + size
+        if stop > within:
             raise ValueError(f"element {key:x} runs over its parent")
-        yield key, at, stop, depth
+        yield key, at, stop, len(parents)
         if key in MASTERS:
-            yield from walk(data, at, stop, depth + 1)
-        at = stop
+            parents.append((key, stop, unknown))
+        else:
+            at = stop
 
 
 def frames(data: bytes, at: int, stop: int) -> tuple[int, int, int, list[tuple[int, int]]]:

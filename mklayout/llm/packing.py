@@ -11,7 +11,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch
+from .common import batch, tidy
 from .tokens import encoder, vocabulary
 
 #: Context sizes, longest first; each is half of the one before.
@@ -144,7 +144,7 @@ def pack(df: DataFrame, tokenizer: str, end: int | None, id_col: str = "doc_id",
         yield from rows(packer.flush())
 
     kept = df.select(F.col(id_col).cast("long").alias("doc"), F.col(text).alias("text"))
-    return kept.mapInArrow(run, f"`{id_col}` long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long, tier int, step_group long")
+    return kept.mapInArrow(tidy(run), f"`{id_col}` long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long, tier int, step_group long")
 
 
 def op3_packing(spark, sf_dir: str) -> DataFrame:

@@ -14,8 +14,6 @@ from .common import LOWER, batch, staged, utf8
 from .components import components
 
 BITS = 64
-#: For similarity: words of a shingle, 64-bit words of a fingerprint, bits in which linked ones may differ.
-WIDE_SHINGLE, WIDE_WORDS, WIDE_RADIUS = 5, 4, 42
 #: Stored fingerprints compared at once with the probes of one bucket.
 BLOCK = 2048
 #: Rows of a bucket above which it is dealt in parts, part against part.
@@ -200,43 +198,6 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text: str = "text", r
     return prints.join(near_components(prints, radius), "fingerprint").select(F.col("id").alias(id_col), "fingerprint", "component_id")
 
 
-def wide_simhash(text: str | None, shingle: int = WIDE_SHINGLE, words: int = WIDE_WORDS) -> bytes:
-    """A fingerprint of 64 * words bits, from as many bits of each distinct shingle; no words: zeros."""
-    found = utf8(text).translate(LOWER).split()
-    if not found:
-        return bytes(8 * words)
-    grams = {b" ".join(found)} if len(found) <= shingle else set(map(b" ".join, zip(*(found[i:] for i in range(shingle)), strict=False)))
-    digest, seeds = xxhash.xxh3_128_digest, range(-(-words // 2))
-    raw = np.frombuffer(b"".join([digest(g, s) for g in grams for s in seeds]), np.uint8).reshape(len(grams), -1)[:, : 8 * words]
-    ones = np.zeros(64 * words, np.int64)
-    for lo in range(0, len(raw), 1 << 14):
-        ones += np.unpackbits(raw[lo : lo + (1 << 14)], axis=1).sum(axis=0, dtype=np.int64)
-    return np.packbits(2 * ones > len(raw)).tobytes()
-
-
-def similar_groups(df: DataFrame, radius: int = WIDE_RADIUS, words: int = WIDE_WORDS, text: str = "text") -> DataFrame:
-    """df(uid, text) -> (uid, group): rows whose five-word shingle sets are about 0.8 alike or more, joined; group is the smallest uid.
-
-    Fingerprints have 256 bits. Sets of Jaccard similarity 0.8 differ in 39 bits on average and 6 either way, so
-    fingerprints link at WIDE_RADIUS bits. Sixteen tables of sixteen bits with balls of radius one find every pair up to
-    31 bits and, of those at 42, about 99 in 100; complete distances decide. Equal fingerprints are one node.
-    """
-    names = [f"f{i}" for i in range(words)]
-    kind = pa.schema([("uid", pa.int64()), *((n, pa.int64()) for n in names)])
-
-    def run(batches):
-        for b in batches:
-            if b.num_rows:
-                x = np.frombuffer(b"".join([wide_simhash(t, words=words) for t in b.column(1).to_pylist()]), ">i8").reshape(-1, words).astype(np.int64)
-                yield batch({"uid": b.column(0), **{n: pa.array(np.ascontiguousarray(x[:, i])) for i, n in enumerate(names)}}, kind)
-
-    prints = staged(df.select("uid", text).mapInArrow(run, "uid long, " + ", ".join(f"{n} long" for n in names)), "wide-prints")
-    nodes = staged(prints.groupBy(*names).agg(F.min("uid").alias("node")), "wide-nodes")
-    roots = components(bucket_links(_buckets(nodes, words, 16), words, radius))
-    grouped = nodes.join(roots, "node", "left").select(*names, F.coalesce("root", "node").alias("group"))
-    return prints.join(grouped, names).select("uid", "group")
-
-
 def op8_simhash(spark, sf_dir: str) -> DataFrame:
     """Near-duplicate components of every document."""
     out = near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))

@@ -16,14 +16,13 @@ import copy
 import uuid
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import pyarrow.compute
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, keep_only, new_path, open_fs, release, staged, sweep
+from .common import batch, keep_only, new_path, open_fs, release, staged, sweep, tidy
 from .suffix_array import BASE, prefix_classes, suffix_ranks
 
 #: Bytes of a string that must not repeat; bytes hashed for a cut; bytes of a block or of a long text's piece; blocks of a file.
@@ -32,7 +31,9 @@ LENGTH, GRAM, BLOCK_BYTES, FILE_BLOCKS, SEED = 400, 12, 1 << 20, 16, 17
 PLACES, TURNS, CHUNK = 22, 18, 1 << 16
 #: Fingerprints that one task compares at most, about.
 PER_BUCKET = 3_000_000
-NAMES = ("n_bytes", "n_removed", "n_spans", "kept")
+NAMES = ("n_bytes", "n_removed", "n_spans", "kept", "n_shared")
+#: Bytes after a cut that must occur again for n_shared: a repeated passage of 320 bytes, about fifty words, has such a cut.
+HEAD = 192
 
 
 def _tables(n: int):
@@ -68,8 +69,9 @@ class Block:
     own limits the cuts to those at places of a piece itself, without the bytes around it.
     """
 
-    def __init__(self, texts: list[bytes], length: int = LENGTH, found: tuple[np.ndarray, np.ndarray] | None = None, own: tuple[int, int] | None = None):
+    def __init__(self, texts: list[bytes], length: int = LENGTH, found: tuple[np.ndarray, np.ndarray] | None = None, own: tuple[int, int] | None = None, head: int | None = None):
         self.length, self.window = length, window_of(length)
+        self.head = min(head or length, length - self.window + 1)
         self.lens = np.array([len(t) for t in texts], np.int64)
         self.starts = np.cumsum(self.lens) - self.lens
         self.ends = self.starts + self.lens
@@ -81,10 +83,9 @@ class Block:
         if len(doc):
             after[:-1][doc[1:] == doc[:-1]] = self.lows[1:][doc[1:] == doc[:-1]]
         self.highs = np.minimum(after, self.ends[doc] - length + 1)
-        usable = self.lows < self.highs
-        if own:
-            usable &= (self.cuts >= own[0]) & (self.cuts < own[1])
-        self.active = np.flatnonzero(usable)  # each starts two whole phrases
+        mine = (self.cuts >= own[0]) & (self.cuts < own[1]) if own else np.ones(len(self.cuts), bool)
+        self.active = np.flatnonzero(mine & (self.lows < self.highs))  # each starts two whole phrases
+        self.headed = np.flatnonzero(mine & (self.cuts + self.head <= self.ends[doc]))  # these and more
 
     def scan(self) -> tuple[np.ndarray, np.ndarray]:
         """(cuts, first place that belongs to each): a place's cut is the least hash (leftmost) of the window of places from it on."""
@@ -144,9 +145,9 @@ class Block:
         return (self.hashes(self.cuts[index], self.cuts[index + 1] + GRAM) >> np.uint64(1)).astype(np.int64)
 
     def heads(self) -> np.ndarray:
-        """Of each active cut, a hash of the bytes that all strings that belong to it have after it."""
-        lo = self.cuts[self.active]
-        return self.hashes(lo, lo + self.length - self.window + 1)
+        """Of each cut with so many bytes after it, a hash of these: all strings that belong to an active cut have them."""
+        lo = self.cuts[self.headed]
+        return self.hashes(lo, lo + self.head)
 
     def contexts(self) -> tuple[np.ndarray, np.ndarray]:
         """Of each active cut, 96 bits of all bytes of the strings that belong to it and of its place in them."""
@@ -252,7 +253,7 @@ def write_blocks(df: DataFrame, text: str, path: str, length: int, block_bytes:
         if state["out"] is not None:
             state["out"].close()
 
-    return staged(df.mapInArrow(write, MANIFEST), "blocks")
+    return staged(df.mapInArrow(tidy(write), MANIFEST), "blocks")
 
 
 def _open(path: str, number: int) -> pa.RecordBatch:
@@ -271,12 +272,12 @@ def _texts(b: pa.RecordBatch, where: int) -> list[bytes]:
     return [x or b"" for x in b.column(where).cast(pa.binary()).to_pylist()]
 
 
-def _load(r: dict, where: int, length: int) -> tuple[pa.RecordBatch | None, Block]:
+def _load(r: dict, where: int, length: int, head: int | None = None) -> tuple[pa.RecordBatch | None, Block]:
     """The record batch (None for a piece) and the block of a manifest row."""
     record = None if r["raw"] else _open(r["path"], r["batch"])
     texts = [_read(r["raw"], r["skip"], r["size"])] if r["raw"] else _texts(record, where)
     found = tuple(np.cumsum(np.frombuffer(r[c], "<i4"), dtype=np.int64) for c in ("cuts", "lows"))
-    return record, Block(texts, length, found, (r["own_lo"], r["own_hi"]) if r["raw"] else None)
+    return record, Block(texts, length, found, (r["own_lo"], r["own_hi"]) if r["raw"] else None, head)
 
 
 def _rows(b: pa.RecordBatch):
@@ -363,7 +364,7 @@ def _repeated(dealt: DataFrame, parts: int) -> DataFrame:
         if held:
             yield from done()
 
-    bits = dealt.repartition(parts, "bucket").sortWithinPartitions("bucket", "block").mapInArrow(run, "block long, bucket int, bits binary, firsts binary")
+    bits = dealt.repartition(parts, "bucket").sortWithinPartitions("bucket", "block").mapInArrow(tidy(run), "block long, bucket int, bits binary, firsts binary")
     return bits.groupBy("block").agg(F.collect_list(F.struct("bucket", "bits", "firsts")).alias("found"))  # as many bits as the block has fingerprints
 
 
@@ -412,13 +413,16 @@ def _without(data: bytes, spans: list[tuple[int, int]]) -> bytes:
     return b"".join(kept)
 
 
-def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base: int = BASE, block_bytes: int = BLOCK_BYTES, names: tuple[str, ...] = NAMES) -> DataFrame:
-    """df's columns and n_bytes, n_removed, n_spans, kept (binary): texts without the bytes of any repeated string of length bytes.
+def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base: int = BASE, block_bytes: int = BLOCK_BYTES, names: tuple[str, ...] = NAMES, head: int | None = None, whole: bool = False) -> DataFrame:
+    """df's columns and n_bytes, n_removed, n_spans, kept (binary), n_shared: texts without the bytes of any repeated string of length bytes.
 
     A string repeats if it starts at any other place of any document, its own included; matches never cross documents
     and are judged on the input. Null texts count as empty; repeated rows are each other's repeats; an empty table
     gives an empty one. Columns of df stay as they are: where df has a column of an output's name, the output gets
     underscores behind its own. Memory is bounded by blocks; a longer text is compared in pieces.
+
+    whole gives kept as text, without characters that lost some of their bytes. n_shared counts a text's cuts whose next head bytes (as many as every repeated string shares, unless given less)
+    occur elsewhere too: it tells of shorter repeats, none of which are removed.
     """
     spark = df.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -430,15 +434,17 @@ def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base:
     def deal_cuts(batches):
         for b in batches:
             for r in _rows(b):
-                x = _load(r, where, length)[1]
+                x = _load(r, where, length, head)[1]
                 yield from _dealt([*_deal(r["block"], x.heads(), None, buckets), *_deal(r["block"], *x.contexts(), buckets, buckets)])
 
-    some = blocks.where("n > 0").repartition(parts, "block")
-    alike = staged(_repeated(some.mapInArrow(deal_cuts, DEALT_SQL), parts), "alike")
+    some = blocks.where(F.octet_length("cuts") > 0).repartition(parts, "block")
+    alike = staged(_repeated(some.mapInArrow(tidy(deal_cuts), DEALT_SQL), parts), "alike")
 
     def cut_flags(x: Block, found):
-        """Of each active cut: whether it goes on like another, whether its context repeats, whether that is the first copy."""
-        return _flags(x.heads(), None, found, buckets)[0], *_flags(*x.contexts(), found, buckets, buckets)
+        """Of each cut whether its head is another's too; of each active cut whether its context repeats, and whether that is the first copy."""
+        shared = np.zeros(len(x.cuts), bool)
+        shared[x.headed] = _flags(x.heads(), None, found, buckets)[0]
+        return shared, *_flags(*x.contexts(), found, buckets, buckets)
 
     symbols = pa.schema([("pos", pa.int64()), ("sym", pa.int64()), ("ask", pa.bool_()), ("alone", pa.bool_())])
 
@@ -446,16 +452,16 @@ def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base:
         """Cuts to sort, and those that follow them: their place (block, number of the cut) and name, and whether their context is the only one."""
         for b in batches:
             for r in _rows(b):
-                x = _load(r, where, length)[1]
-                heads, many, first = cut_flags(x, r["found"])
-                keep = x.active[heads & (~many | first)]
+                x = _load(r, where, length, head)[1]
+                shared, many, first = cut_flags(x, r["found"])
+                keep = x.active[shared[x.active] & (~many | first)]
                 index = np.unique(np.r_[keep, keep + 1])
                 alone = np.zeros(len(x.cuts), bool)
                 alone[x.active[~many]] = True
                 yield batch({"pos": pa.array((r["block"] << PLACES) + index), "sym": pa.array(x.names(index)), "ask": pa.array(np.isin(index, keep)), "alone": pa.array(alone[index])}, symbols)
 
     both = blocks.join(alike, "block").repartition(parts, "block")
-    seq = staged(both.mapInArrow(survivors, "pos long, sym long, ask boolean, alone boolean"), "phrases")
+    seq = staged(both.mapInArrow(tidy(survivors), "pos long, sym long, ask boolean, alone boolean"), "phrases")
     ranks = suffix_ranks(seq.select("pos", "sym"), base)
     marks = prefix_classes(seq, ranks)
     place = F.col("pos").bitwiseAND(F.lit((1 << PLACES) - 1)).cast("int")
@@ -471,26 +477,27 @@ def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base:
                 x = _load(r, where, length)[1]
                 yield from _dealt(list(_deal(r["block"], *x.strings(x.places(np.array(r["marks"], np.int64))), shelves)))
 
-    again = staged(_repeated(blocks.join(marked, "block").repartition(parts, "block").mapInArrow(deal_strings, DEALT_SQL), parts), "strings").withColumnRenamed("found", "strings")
+    again = staged(_repeated(blocks.join(marked, "block").repartition(parts, "block").mapInArrow(tidy(deal_strings), DEALT_SQL), parts), "strings").withColumnRenamed("found", "strings")
     labels = free_names(names, df.columns)
     out_kind = copy.deepcopy(df.schema)
-    for label, kind in zip(labels, ("long", "long", "long", "binary"), strict=True):
+    for label, kind in zip(labels, ("long", "long", "long", "string" if whole else "binary", "long"), strict=True):
         out_kind = out_kind.add(label, kind)
 
     def finish(batches):
-        def finished(record, sizes, spans, kept):
+        def finished(record, sizes, spans, kept, shared):
             gone = [sum(e - s for s, e in p) for p in spans]
-            more = [pa.array(sizes, pa.int64()), pa.array(gone, pa.int64()), pa.array([len(p) for p in spans], pa.int64()), pa.array(kept, pa.binary())]
+            more = [pa.array(sizes, pa.int64()), pa.array(gone, pa.int64()), pa.array([len(p) for p in spans], pa.int64()), pa.array([k.decode("utf-8", "ignore") for k in kept], pa.string()) if whole else pa.array(kept, pa.binary()), pa.array(shared, pa.int64())]
             return pa.RecordBatch.from_arrays([*record.columns, *more], names=[*record.schema.names, *labels])
 
-        open_at = []
+        open_at, open_shared = [], 0
         for b in batches:
             for r in _rows(b):
-                at = np.empty(0, np.int64)
+                at = cuts = np.empty(0, np.int64)
                 x = record = None
                 if r["found"]:
-                    record, x = _load(r, where, length)
-                    many = cut_flags(x, r["found"])[1]
+                    record, x = _load(r, where, length, head)
+                    shared, many, _ = cut_flags(x, r["found"])
+                    cuts = x.cuts[shared]
                     at = x.places(x.active[many])
                     if r["marks"]:
                         ask = x.places(np.array(r["marks"], np.int64))
@@ -503,33 +510,26 @@ def strip_repeats(df: DataFrame, text: str = "text", length: int = LENGTH, base:
                     edges = np.searchsorted(at, starts)
                     for d in np.flatnonzero(np.diff(edges)).tolist():
                         spans[d] = _spans(at[edges[d] : edges[d + 1]] - starts[d], length)
-                    whole = finished(record, [len(t) for t in texts], spans, [_without(t, s) for t, s in zip(texts, spans, strict=True)])
-                    for lo in range(0, whole.num_rows, 2000):
-                        yield whole.slice(lo, 2000)
+                    shared = np.diff(np.searchsorted(cuts, starts))
+                    done = finished(record, [len(t) for t in texts], spans, [_without(t, s) for t, s in zip(texts, spans, strict=True)], shared)
+                    for lo in range(0, done.num_rows, 2000):
+                        yield done.slice(lo, 2000)
                     continue
                 open_at.append(at + r["skip"])  # a text's pieces come in their order
+                open_shared += len(cuts)
                 if r["last"]:
                     data, spans = _read(r["raw"]), _spans(np.unique(np.concatenate(open_at)), length)
-                    open_at = []
                     bare = _open(r["path"], r["batch"])
                     filled = [pa.array([data], pa.binary()).cast(c.type) if i == where else c for i, c in enumerate(bare.columns)]
-                    yield finished(pa.RecordBatch.from_arrays(filled, names=bare.schema.names), [len(data)], [spans], [_without(data, spans)])
+                    yield finished(pa.RecordBatch.from_arrays(filled, names=bare.schema.names), [len(data)], [spans], [_without(data, spans)], [open_shared])
+                    open_at, open_shared = [], 0
 
     last = blocks.join(alike, "block", "left").join(marked, "block", "left").join(again, "block", "left")
-    return last.repartition(parts, "path").sortWithinPartitions("path", "batch", "piece").mapInArrow(finish, out_kind)
-
-
-def whole_characters(column: str):
-    """Bytes as text, without characters that lost some of their bytes."""
-    @F.pandas_udf("string")
-    def udf(kept: pd.Series) -> pd.Series:
-        return kept.map(lambda b: None if b is None else bytes(b).decode("utf-8", "ignore"))
-
-    return udf(F.col(column))
+    return last.repartition(parts, "path").sortWithinPartitions("path", "batch", "piece").mapInArrow(tidy(finish), out_kind)
 
 
 def op4_suffix_array(spark, sf_dir: str) -> DataFrame:
     """Every document without its repeated strings of 400 bytes."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    out = strip_repeats(docs)
-    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), (F.col("n_bytes") - F.col("n_removed")).alias("kept_bytes"))
+    out = strip_repeats(docs, head=HEAD)
+    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), (F.col("n_bytes") - F.col("n_removed")).alias("kept_bytes"), "n_shared")

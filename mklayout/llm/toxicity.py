@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batch, keep_only, utf8
+from .common import batch, keep_only, sweep, tidy, utf8
 
 #: Windows of WINDOW words start every STRIDE words; the last ends with the text.
 WINDOW, STRIDE = 32, 16
@@ -21,7 +21,7 @@ SEED, RATE, SIZE_OF_STEP, LEAST_STEPS, EPOCHS = 5, 0.01, 256, 300, (2, 4)
 SLOPES = (0.25, 0.5, 1.0, 2.0)
 #: Share of an embedding that decays in a step, times the rate.
 DECAY = 0.3
-HELD = 300_000
+HELD = 150_000
 #: Lower case, with ASCII punctuation as space.
 PLAIN = bytes(32 if b < 128 and not chr(b).isalnum() else b for b in range(256))
 
@@ -313,7 +313,7 @@ class Scorer:
             rows = self.net.project(*inputs(missing))
             base = len(known)
             if len(self.table) < base + len(missing) + 1:
-                grown = np.zeros((max(2 * len(self.table), base + len(missing) + 1), 6 * HIDDEN), np.float32)
+                grown = np.zeros((max(min(2 * len(self.table), HELD + 1), base + len(missing) + 1), 6 * HIDDEN), np.float32)
                 grown[:base] = self.table[:base]
                 self.table = grown
             self.table[base : base + len(missing)] = rows
@@ -331,9 +331,9 @@ class Scorer:
         k = np.arange(len(doc)) - np.repeat(np.cumsum(n) - n, n)
         start = np.minimum(k * STRIDE, np.maximum(lens[doc] - WINDOW, 0))
         out = np.full(len(texts), -np.inf)
-        for lo in range(0, len(doc), 4096):
-            d = doc[lo : lo + 4096]
-            place = start[lo : lo + 4096, None] + np.arange(WINDOW)
+        for lo in range(0, len(doc), 2048):
+            d = doc[lo : lo + 2048]
+            place = start[lo : lo + 2048, None] + np.arange(WINDOW)
             ids = np.where(place < lens[d][:, None], flat[np.minimum(first[d][:, None] + place, max(len(flat) - 1, 0))] if len(flat) else -1, -1)
             np.maximum.at(out, d, self.net.logits(self.table, ids))
         return self.net.probability(out)
@@ -356,9 +356,11 @@ def labelled_windows(documents: DataFrame, labels: DataFrame, use) -> list[tuple
             for doc, toxic, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
                 yield batch({"id": [doc], "toxic": [toxic], "words": [b" ".join(words_of(text.as_py()))]}, schema)
 
-    got = rows.mapInArrow(cut, "id long, toxic int, words binary").dropDuplicates(["id"]).orderBy("id")
+    got = rows.mapInArrow(tidy(cut), "id long, toxic int, words binary").dropDuplicates(["id"]).orderBy("id")
     held: dict[bytes, bytes] = {}
-    return [(r.id, r.toxic, Windows([held.setdefault(w, w) for w in bytes(r.words).split()])) for r in got.collect()]
+    sample = [(r.id, r.toxic, Windows([held.setdefault(w, w) for w in bytes(r.words).split()])) for r in got.collect()]
+    sweep(documents.sparkSession)  # the network is trained beside the driver's JVM
+    return sample
 
 
 def learn_from(doc_id: str = "doc_id"):
@@ -377,11 +379,11 @@ def score(df: DataFrame, net: Network, id_col: str = "doc_id", text: str = "text
         keep_only("toxicity")
         scorer = Scorer(net)
         for b in batches:
-            for lo in range(0, b.num_rows, 1000):
-                part = b.slice(lo, 1000)
+            for lo in range(0, b.num_rows, 500):
+                part = b.slice(lo, 500)
                 yield batch({id_col: part.column(0), "score": pa.array(scorer.scores(part.column(1).to_pylist()))}, schema)
 
-    return df.select(F.col(id_col).cast("long"), F.col(text)).mapInArrow(run, f"`{id_col}` long, score double")
+    return df.select(F.col(id_col).cast("long"), F.col(text)).mapInArrow(tidy(run), f"`{id_col}` long, score double")
 
 
 def keep_below(df: DataFrame, net: Network, limit: float = 0.5, text: str = "text") -> DataFrame:
@@ -392,12 +394,12 @@ def keep_below(df: DataFrame, net: Network, limit: float = 0.5, text: str = "tex
         keep_only("toxicity")
         scorer = Scorer(net)
         for b in batches:
-            for lo in range(0, b.num_rows, 1000):
-                part = b.slice(lo, 1000)
+            for lo in range(0, b.num_rows, 500):
+                part = b.slice(lo, 500)
                 got = scorer.scores(part.column(names.index(text)).to_pylist())
                 yield part.filter(pa.array(got < limit))
 
-    return df.mapInArrow(run, kind)
+    return df.mapInArrow(tidy(run), kind)
 
 
 def op1_toxicity(spark, sf_dir: str) -> DataFrame:

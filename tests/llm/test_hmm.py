@@ -50,8 +50,24 @@ def test_likelihood_rises():
 
 
 def test_pieces():
-    s, n = _pieces(np.array([3, 600, 1, 256]), np.array([True, True, False, True]))
-    assert s.tolist() == [0, 3, 259, 515, 604] and n.tolist() == [3, 256, 256, 88, 256]
+    s, n, left, right = _pieces(np.array([3, 600, 1, 256]), np.array([True, True, False, True]))
+    assert left.tolist() == [0, 0, 24, 24, 0] and right.tolist() == [0, 24, 24, 0, 0]
+    assert (s + left).tolist() == [0, 3, 259, 515, 604] and (n - left - right).tolist() == [3, 256, 256, 88, 256]
+
+
+def test_pieces_count_as_whole_sequences():
+    """Counts of pieces with their surroundings are those of the whole sequences, moves across the cuts included."""
+    r = np.random.default_rng(5)
+    k, n = 4, 12
+    move = np.full((k, k), 0.1) + np.eye(k) * 0.6
+    m = Model(np.full(k, 1 / k), move / move.sum(1, keepdims=True), r.dirichlet(np.full(n, 0.5), k).T + 1e-3)
+    m.emit /= m.emit.sum(0)
+    lens = np.array([1000, 40, 700])
+    flat = r.integers(0, n, lens.sum())
+    whole = m.expect(flat, np.cumsum(lens) - lens, lens)
+    parts = m.expect(flat, *_pieces(lens, np.ones(3, bool)))
+    for a, b in zip(whole[:3], parts[:3]):
+        assert np.allclose(a, b, rtol=1e-3, atol=1e-3) and np.isclose(a.sum(), b.sum())
 
 
 def test_op9_counts(spark, sf):

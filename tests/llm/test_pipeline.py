@@ -1,3 +1,4 @@
+import hashlib
 import zlib
 
 import numpy as np
@@ -52,6 +53,67 @@ def test_run(spark, sf):
     assert same > 0.5 * len(pieces)
 
 
+def test_stages_against_brute_force(spark, sf):
+    """Each stage on what the one before it kept: scores of the same network, all pairs of shingle sets, all windows of bytes."""
+    from mklayout.llm import toxicity
+
+    from test_suffix import brute
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    text = lambda df: {r.doc_id: r.text for r in df.collect()}
+    before = text(docs)
+    one = staged(cp.toxic_out(spark, docs, sf), "t")
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    net = toxicity.fit(toxicity.labelled_windows(docs, labels, toxicity.learn_from()))
+    scores = dict(zip(before, toxicity.Scorer(net).scores(list(before.values())), strict=True))
+    kept = text(one)
+    assert kept == {i: t for i, t in before.items() if scores[i] < cp.REJECT}
+
+    def shingles(t):
+        w = bytes(b + 32 if 65 <= b <= 90 else b for b in (t or "").encode()).split()
+        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} or ({tuple(w)} if w else set())
+
+    two = staged(cp.near_copies_out(spark, one, sf), "t")
+    sets, root = {i: shingles(t) for i, t in kept.items()}, {i: i for i in kept}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    ids = sorted(i for i in kept if sets[i])
+    for k, a in enumerate(ids):
+        for b in ids[k + 1 :]:
+            if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
+                x, y = sorted((find(a), find(b)))
+                root[y] = x
+    assert text(two).keys() == {i for i in kept if find(i) == i}
+
+    three = text(staged(cp.passages_out(spark, two, sf), "t"))
+    left = text(two)
+    want = brute([(t or "").encode() for t in left.values()], cp.PASSAGE)
+    for (i, t), (n, gone, _, digest) in zip(left.items(), want, strict=True):
+        if gone == 0:
+            assert three[i] == t
+        elif t.isascii():
+            assert len(three[i]) == n - gone and hashlib.sha256(three[i].encode()).hexdigest() == digest
+
+
+def test_clashing_columns(spark, sf):
+    """Columns named like the stages' own stay as they are."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").limit(60)
+    for c in ("n_bytes", "n_removed", "n_spans", "kept", "n_shared", "_row", "score", "group", "uid"):
+        docs = docs.withColumn(c, F.col("doc_id") * -1)
+    docs = staged(docs, "t")
+    out = docs
+    for _, stage in cp.STAGES[:-1]:
+        out = staged(stage(spark, out, sf), "t")
+        assert out.columns == docs.columns
+    rows = out.collect()
+    assert rows and all(r[c] == -r.doc_id for r in rows for c in docs.columns[5:])
+    assert cp.packed(spark, out, sf).count() >= len(rows)
+
+
 def test_empty(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").where(F.lit(False))
     for _, stage in cp.STAGES:

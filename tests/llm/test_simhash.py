@@ -2,7 +2,7 @@ import numpy as np
 import xxhash
 from pyspark.sql import functions as F
 
-from mklayout.llm.simhash import _buckets, bucket_links, dealt_buckets, links, near_components, near_duplicates, op8_simhash, similar_groups, simhash, wide_simhash
+from mklayout.llm.simhash import _buckets, bucket_links, dealt_buckets, links, near_components, near_duplicates, op8_simhash, simhash
 
 
 def brute(rows):
@@ -80,28 +80,6 @@ def test_edge_cases(spark):
     assert links(spark.createDataFrame([], "fingerprint long")).count() == 0
 
 
-def test_similar_groups(spark):
-    rows = [(r.doc_id, r.text) for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text").collect()]
-    rows += [(10_000, None), (10_001, " ")]
-    prints = {i: int.from_bytes(wide_simhash(t), "big") for i, t in rows}
-    root = {i: i for i in prints}
-
-    def find(i):
-        while root[i] != i:
-            i = root[i]
-        return i
-
-    ids = sorted(prints)
-    for k, a in enumerate(ids):
-        for b in ids[k + 1 :]:
-            if (prints[a] ^ prints[b]).bit_count() <= 42:
-                x, y = find(a), find(b)
-                root[max(x, y)] = min(x, y)
-    got = {r.uid: r.group for r in similar_groups(spark.createDataFrame(rows, "uid long, text string")).collect()}
-    assert got.keys() == prints.keys()
-    assert sum(got[i] != find(i) for i in ids) <= 2 and sum(got[i] != i for i in ids) > 50
-
-
 def test_large_buckets_are_dealt_in_parts(spark):
     """300 fingerprints of one upper segment: no two parts together pass three times the bound, and links join the same."""
     r = np.random.default_rng(12)

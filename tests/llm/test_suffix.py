@@ -82,6 +82,18 @@ def test_planted_and_edges(spark):
     assert strip_repeats(df.limit(0)).count() == 0
 
 
+def test_shorter_repeats_are_counted(spark):
+    """n_shared: a passage of 330 bytes in two texts, which is too short to go; texts without one have none."""
+    r = np.random.default_rng(3)
+    word = lambda n: "".join(r.choice(list("abcdefghijklmnop "), n))
+    passage = word(330)
+    rows = [(i, word(900) + (passage if i < 2 else word(330)) + word(700)) for i in range(8)]
+    for block_bytes in (1 << 20, 800):
+        out = {x.i: x for x in strip_repeats(spark.createDataFrame(rows, "i long, text string"), head=192, block_bytes=block_bytes).collect()}
+        assert all(x.n_removed == 0 for x in out.values())
+        assert [out[i].n_shared > 0 for i in range(8)] == [i < 2 for i in range(8)]
+
+
 def test_long_text_in_pieces(spark):
     """A text of 20 MB with a repeat across the edge of its pieces, and one that another text has too."""
     r = np.random.default_rng(8)
@@ -111,7 +123,8 @@ def test_pieces_have_the_cuts_of_the_whole():
 def test_equal_strings_share_their_cut(before, shared, after):
     """A string's cut lies at one offset in all its copies, with equal heads and two equal phrase names; every place has one cut."""
     block = Block([before + shared + after, after + shared + before], 100)
-    heads = dict(zip(block.active.tolist(), block.heads().tolist()))
+    heads = dict(zip(block.headed.tolist(), block.heads().tolist()))
+    assert set(block.active.tolist()) <= set(block.headed.tolist())
     assert len(np.unique(block.places(block.active))) == int(np.maximum(block.lens - 99, 0).sum())
     for i in range(len(shared) - 99):
         got = []

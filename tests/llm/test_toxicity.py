@@ -93,3 +93,20 @@ def test_long_texts_count_whole(spark):
     unseen = [text(20_000, k % 2 == 0) for k in range(20)]
     got = t.Scorer(net).scores(unseen)
     assert [x >= 0.5 for x in got] == [k % 2 == 0 for k in range(20)]
+
+
+def test_op1_on_given_labels(spark):
+    """The query's contract and its quality on documents whose labels it has not seen."""
+    import zlib
+
+    where = "/root/testdata/sf0.1"
+    rows = t.op1_toxicity(spark, where).collect()
+    docs = [r.doc_id for r in spark.read.parquet(f"{where}/documents.parquet").select("doc_id").collect()]
+    assert sorted(r.doc_id for r in rows) == sorted(docs)
+    assert all(0 <= r.score <= 1 and r.predicted == int(r.score >= 0.5) and r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) for r in rows)
+    score = {r.doc_id: r.score for r in rows if r.held_out}
+    known = [(score[r.doc_id], r.toxic) for r in spark.read.parquet(f"{where}/labels.parquet").collect() if r.doc_id in score and r.toxic is not None]
+    toxic, clean = (np.array([s for s, y in known if y == k]) for k in (1, 0))
+    auc = float((toxic[:, None] > clean[None]).mean() + 0.5 * (toxic[:, None] == clean[None]).mean())
+    print(f"{len(toxic)} toxic, {len(clean)} clean, AUC {auc:.3f}, caught {(toxic >= 0.5).mean():.3f}, clean marked {(clean >= 0.5).mean():.3f}")
+    assert auc > 0.9 and (toxic >= 0.5).mean() > 0.75 and (clean >= 0.5).mean() < 0.1

@@ -103,3 +103,21 @@ def test_matroska_edges(spark):
     assert got[0].feature == got[1].feature
     assert m.packet_table(media).where("doc_id = 2").agg(F.sum("byte_size")).first()[0] == 64 + 300_032
     assert m.media_features(m.media_column(df.limit(0))).count() == 0
+
+
+def test_clusters_of_unknown_size():
+    """A live recording: a segment and 1,500 clusters whose sizes were never written, cues after them."""
+    head, unknown = m.element(m.EBML, m.element(m.DOCTYPE, b"matroska")), b"\x01" + b"\xff" * 7
+    track = m.element(m.TRACKS, m.element(m.TRACK, m.number(m.NUMBER, 1)))
+    parts, want = [], []
+    for i in range(1500):
+        frame = bytes([i % 251]) * 3
+        parts.append(m.CLUSTER.to_bytes(4, "big") + unknown + m.number(m.TIMESTAMP, i) + m.element(m.SIMPLE, b"\x81" + (0).to_bytes(2, "big") + b"\x80" + frame))
+        want.append(frame)
+    cue = m.element(m.CUES, m.element(m.CUE, m.number(m.CUE_TIME, 7) + m.element(m.CUE_PLACES, m.number(m.CUE_TRACK, 1) + m.number(m.CUE_AT, 99))))
+    data = head + m.SEGMENT.to_bytes(4, "big") + unknown + track + b"".join(parts) + cue
+    packets, tracks, cues = m.packets(data)
+    assert [data[p.offset : p.offset + p.size] for p in packets] == want and list(tracks) == [1]
+    assert [p.timestamp for p in packets] == [i * 1_000_000 for i in range(1500)] and len(cues) == 1
+    assert m.demux(data) == b"".join(want)
+    assert {d for k, _, _, d in m.walk(data) if k == m.CLUSTER} == {1}
