@@ -145,6 +145,29 @@ def plan_exchanges(df: DataFrame) -> int:
     return len(re.findall(r"(?<!Broadcast)(?<!Reused)Exchange (?:hash|range|single|round|rebal)", df._jdf.queryExecution().executedPlan().toString()))
 
 
+def shuffled(df: DataFrame) -> dict[str, int]:
+    """Run df and add up its shuffles: exchanges, rows and bytes written to them."""
+    execution = df._jdf.queryExecution()
+    execution.toRdd().count()
+    total = {"exchanges": 0, "rows": 0, "bytes": 0}
+    todo = [execution.executedPlan()]
+    while todo:
+        node = todo.pop()
+        name = node.getClass().getSimpleName()
+        if name == "AdaptiveSparkPlanExec":
+            todo.append(node.executedPlan())
+        elif name.endswith("QueryStageExec"):
+            todo.append(node.plan())
+        elif name != "ReusedExchangeExec":
+            if name == "ShuffleExchangeExec":
+                total["exchanges"] += 1
+                total["rows"] += node.metrics().apply("shuffleRecordsWritten").value()
+                total["bytes"] += node.metrics().apply("shuffleBytesWritten").value()
+            children = node.children()
+            todo += [children.apply(i) for i in range(children.size())]
+    return total
+
+
 def median_runs(fn, runs: int = 3):
     """Median of a number that fn returns over some runs."""
     return statistics.median(fn() for _ in range(runs))
