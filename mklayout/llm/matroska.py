@@ -226,7 +226,10 @@ def features(samples: bytes, found: list[Packet]) -> str:
 
 
 def media_column(df: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(id_col, n_bytes, media): every whole text as UTF-8 bytes (null: empty), padded with zeros, in a container."""
+    """(id_col, n_bytes, media): every whole text as UTF-8 bytes (null: empty), padded with zeros, in a container.
+
+    Repeated rows give repeated results, an empty table gives none; no other columns are read, so their names cannot clash.
+    """
     schema = pa.schema([(id_col, pa.int64()), ("n_bytes", pa.int64()), ("media", pa.binary())])
 
     def run(batches):
@@ -240,7 +243,10 @@ def media_column(df: DataFrame, id_col: str = "doc_id", text: str = "text") -> D
 
 
 def packet_table(df: DataFrame, id_col: str = "doc_id", media: str = "media") -> DataFrame:
-    """A row for each packet: id_col, packet, track, timestamp_ns, byte_offset, byte_size, keyframe, lacing, codec. Null media: none."""
+    """A row for each packet: id_col, packet, track, timestamp_ns, byte_offset, byte_size, keyframe, lacing, codec.
+
+    Null media have none; null or repeated ids stay as they are. Only the two columns are read.
+    """
     schema = pa.schema([(id_col, pa.int64()), ("packet", pa.int32()), ("track", pa.int32()), ("timestamp_ns", pa.int64()), ("byte_offset", pa.int64()), ("byte_size", pa.int64()), ("keyframe", pa.bool_()), ("lacing", pa.string()), ("codec", pa.string())])
 
     def run(batches):
@@ -257,7 +263,7 @@ def packet_table(df: DataFrame, id_col: str = "doc_id", media: str = "media") ->
 
 
 def media_features(df: DataFrame, id_col: str = "doc_id") -> DataFrame:
-    """(id_col, n_bytes, media) -> sizes, digests and features of what the stored bytes hold."""
+    """(id_col, n_bytes, media) -> sizes, digests and features of what the stored bytes hold, a row for each row; null media have nulls."""
     schema = pa.schema([(id_col, pa.int64()), ("n_bytes", pa.int64()), ("payload_bytes", pa.int64()), ("payload_sha256", pa.string()), ("tail_crc32", pa.int64()), ("media_bytes", pa.int64()), ("media_sha256", pa.string()), ("feature", pa.string()), ("n_packets", pa.int64())])
 
     def run(batches):
@@ -265,6 +271,9 @@ def media_features(df: DataFrame, id_col: str = "doc_id") -> DataFrame:
             rows = []
             for key, n, data in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), strict=True):
                 media = data.as_py()
+                if media is None:
+                    rows.append((key, n, *[None] * 7))
+                    continue
                 found, _, _ = packets(media)
                 back = b"".join([media[p.offset : p.offset + p.size] for p in found if p.track == 1])
                 rows.append((key, n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-PAD:]), len(media), hashlib.sha256(media).hexdigest(), features(back, found), len(found)))

@@ -216,7 +216,8 @@ def pieces(path: str) -> Pieces:
 def encode_column(df: DataFrame, model: str, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(id_col, ids: little-endian uint32 bytes, score, round_trip: whether decoding gives the text back), a row for each row.
 
-    Null and empty texts have no ids. Repeated rows give repeated results.
+    Null and empty texts have no ids. Repeated rows give repeated results, an empty table none. Of df only the id and
+    text are read, so other columns cannot clash. Texts of any length go through one window.
     """
     schema = pa.schema([(id_col, pa.int64()), ("ids", pa.binary()), ("score", pa.float64()), ("round_trip", pa.bool_())])
 
@@ -235,7 +236,7 @@ def encode_column(df: DataFrame, model: str, id_col: str = "doc_id", text: str =
 
 
 def decode_column(df: DataFrame, model: str, id_col: str = "doc_id", ids: str = "ids") -> DataFrame:
-    """(id_col, text) from ids as bytes; null ids give null."""
+    """(id_col, text) from ids as bytes, a row for each row; null ids give null, empty ones an empty text. Only the two columns are read."""
     schema = pa.schema([(id_col, pa.int64()), ("text", pa.string())])
 
     def run(batches):
