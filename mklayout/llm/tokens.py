@@ -72,8 +72,8 @@ class Encoder:
             older = self.older
             known.update({k: older[k] for k in missing if k in older})
             new = [k for k in missing if k not in older]
-            # a mark after a letter or digit is a pre-token of its own
-            bare = {k: k[:-1] for k in new if k[-1] in MARKS and k[-2:-1].isalnum()}
+            # a mark after a letter or digit is a pre-token of its own, unless lower case ends the letter in a mark
+            bare = {k: k[:-1] for k in new if k[-1] in MARKS and len(c := k[-2:-1].lower()) == 1 and c.isalnum()}
             known.update({k: older[k] for k in bare.values() if k not in known and k in older})
             ask = list({bare.get(k, k) for k in new}.difference(known))
             for k, ids in zip(ask, self._direct([k[1:] if k[0] == "\0" else k if k[0] == "\n" else " " + k for k in ask]), strict=True):

@@ -19,7 +19,7 @@ def test_same_ids_as_library(spark, name):
     path = vocabulary(name)
     mine, lib = Encoder(path), Tokenizer.from_file(path)
     texts = [r.text for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("text").collect()]
-    texts += ["", " ", "\n\n a  b\t\tc \n", "x   y", "a<|endoftext|> b", "é é ́x", "it's  'S we'll", "\r\na\x0b b", "😀 ok  ", "1234 5", "a" * 5000]
+    texts += ["", " ", "\n\n a  b\t\tc \n", "x   y", "a<|endoftext|> b", "é é ́x", "it's  'S we'll", "\r\na\x0b b", "😀 ok  ", "1234 5", "a" * 5000, "İ.", "aİ. b", "ǰ!", "ŉ?"]
     for t in texts:
         assert mine.encode(t).tolist() == lib.encode(t, add_special_tokens=False).ids
 
