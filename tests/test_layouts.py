@@ -65,6 +65,13 @@ def test_graph_sizes(spark):
         graphs.row_vertex_graph(df, keys, limit=10)
 
 
+def test_row_graphs_are_not_refused_for_their_size(spark):
+    """One value of 10,200 rows: 52 million edges, which a bound of 50 million used to refuse, as pairs and as cliques."""
+    df = spark.range(10_200).select(F.col("id").alias("row_id"), F.lit(1).alias("a"), F.col("id").alias("b"), F.expr("nullif(id % 5100, 0)").alias("c"))
+    n = 10_200 * 10_199 // 2
+    assert graphs.edge_count(graphs.row_vertex_cliques(df, ["a", "b"], form="distinct")).first().edges == n
+
+
 @pytest.fixture(scope="module")
 def frame(spark):
     data = [(i, i % 50, (i % 50 if i % 9 else (i * 7) % 50), float(i % 5)) for i in range(2000)]
