@@ -69,6 +69,8 @@ def test_row_graphs_are_not_refused_for_their_size(spark):
     """One value of 10,200 rows: 52 million edges, which a bound of 50 million used to refuse, as pairs and as cliques."""
     df = spark.range(10_200).select(F.col("id").alias("row_id"), F.lit(1).alias("a"), F.col("id").alias("b"), F.expr("nullif(id % 5100, 0)").alias("c"))
     n = 10_200 * 10_199 // 2
+    for form in ("multi",):
+        assert graphs.row_vertex_graph(df, ["a", "b"], form=form).count() == n
     assert graphs.edge_count(graphs.row_vertex_cliques(df, ["a", "b"], form="distinct")).first().edges == n
 
 
