@@ -69,9 +69,23 @@ def test_row_graphs_are_not_refused_for_their_size(spark):
     """One value of 10,200 rows: 52 million edges, which a bound of 50 million used to refuse, as pairs and as cliques."""
     df = spark.range(10_200).select(F.col("id").alias("row_id"), F.lit(1).alias("a"), F.col("id").alias("b"), F.expr("nullif(id % 5100, 0)").alias("c"))
     n = 10_200 * 10_199 // 2
-    for form in ("multi",):
+    for form in ("multi", "weighted"):
         assert graphs.row_vertex_graph(df, ["a", "b"], form=form).count() == n
     assert graphs.edge_count(graphs.row_vertex_cliques(df, ["a", "b"], form="distinct")).first().edges == n
+    weights = graphs.row_vertex_graph(df, ["c", "a"], form="weighted").groupBy("weight").count().collect()
+    assert {r.weight: r["count"] for r in weights} == {1: n - 5099, 2: 5099}
+
+
+def test_row_graph_weights_match_pairs(spark):
+    """Weights, multigraph and cliques against all pairs, with NULL keys, which agree with nothing."""
+    r = np.random.default_rng(6)
+    rows = [(i, *[None if x == 0 else int(x) for x in r.integers(0, 5, 3)]) for i in range(70)]
+    df, keys = spark.createDataFrame(rows, "row_id long, a int, b int, c int"), ["a", "b", "c"]
+    want = {(x[0], y[0]): sum(p is not None and p == q for p, q in zip(x[1:], y[1:])) for x in rows for y in rows if x[0] < y[0]}
+    want = {k: w for k, w in want.items() if w}
+    assert sorted(map(tuple, graphs.row_vertex_graph(df, keys, form="weighted").collect())) == sorted((*k, w) for k, w in want.items())
+    for form in ("multi", "distinct"):
+        assert graphs.edge_count(graphs.row_vertex_cliques(df, keys, form=form)).first().edges == graphs.row_vertex_graph(df, keys, form=form).count()
 
 
 @pytest.fixture(scope="module")
