@@ -1,4 +1,4 @@
-"""Groups of texts whose sets of five-word shingles are alike: MinHash bands find candidates, exact Jaccard similarity decides."""
+"""Groups of texts whose sets of five-word shingles are alike: SimHash fingerprints link first, MinHash bands find what these leave, exact Jaccard similarity decides."""
 
 from __future__ import annotations
 
@@ -9,7 +9,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import LOWER, batch, keep_only, release, staged, tidy, utf8
-from .components import components
+from .components import components, forest
+from .simhash import links as fingerprint_links
+from .simhash import simhash
 
 SHINGLE, LEAST = 5, 0.8
 #: Bands of ROWS minima: a pair at 0.8 misses all with (1 - 0.8^5)^30 = 7e-6.
@@ -100,13 +102,16 @@ def _crowds(apart: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     odd = F.col("comp") != F.col("top")
     blocks = lambda rows, grams: F.greatest(F.ceil(rows / CROWD), F.ceil(grams * 8 / CROWD_BYTES), F.lit(1)).cast("int")
     sized = apart.groupBy("key").agg(blocks(F.count_if(odd), F.coalesce(F.sum(F.when(odd, F.col("n"))), F.lit(0))).alias("lefts"), blocks(F.count("*"), F.sum("n")).alias("rights"))
-    rows = apart.join(sized, "key").join(sets.toDF("node", "grams"), "node")
+    # a node meets its set once, with all of its buckets (BANDS at most) beside it
+    mine = apart.join(sized, "key").groupBy("node").agg(F.first("comp").alias("comp"), F.collect_list(F.struct("key", "lefts", "rights", odd.alias("odd"))).alias("of"))
+    rows = mine.join(sets.toDF("node", "grams"), "node").select("node", "comp", "grams", F.explode("of").alias("o")).select("node", "comp", "grams", "o.*")
     block = lambda count: F.pmod(F.xxhash64("node", F.lit(3)), F.col(count)).cast("int")
-    every = lambda count: F.explode(F.sequence(F.lit(0), F.col(count) - 1))
-    row = ["node", "comp", "grams"]
-    lefts = rows.where(odd).select("key", block("lefts").alias("l"), every("rights").alias("r"), F.lit(0).alias("side"), *row)
-    rights = rows.select("key", every("lefts").alias("l"), block("rights").alias("r"), F.lit(1).alias("side"), *row)
-    dealt = lefts.union(rights).repartition(parts, "key", "l", "r").sortWithinPartitions("key", "l", "r", "side")
+    every = lambda count: F.sequence(F.lit(0), F.col(count) - 1)
+    place = lambda left, right, side: F.struct(left.alias("l"), right.alias("r"), F.lit(side).alias("side"))
+    lefts = F.when(F.col("odd"), F.transform(every("rights"), lambda r: place(block("lefts"), r, 0)))
+    rights = F.transform(every("lefts"), lambda l: place(l, block("rights"), 1))  # noqa: E741
+    placed = rows.select("key", F.explode(F.concat(F.coalesce(lefts, F.slice(rights, 1, 0)), rights)).alias("p"), "node", "comp", "grams")
+    dealt = placed.select("key", "p.l", "p.r", "p.side", "node", "comp", "grams").repartition(parts, "key", "l", "r").sortWithinPartitions("key", "l", "r", "side")
     schema = pa.schema([("src", pa.int64()), ("dst", pa.int64())])
 
     def run(batches):
@@ -128,22 +133,33 @@ def _crowds(apart: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     return staged(dealt.mapInArrow(tidy(run), "src long, dst long"), "alike-crowds")
 
 
+def _fingerprint_pairs(nodes: DataFrame) -> DataFrame:
+    """Pairs (src, dst) of nodes by operator 8: fingerprints at 3 or fewer differing bits, by their least nodes, and nodes of one fingerprint with its least."""
+    prints = staged(nodes.groupBy("fingerprint").agg(F.min("node").alias("low")), "alike-fingerprints")
+    same = nodes.join(prints, "fingerprint").where("node <> low").select(F.col("low").alias("a"), F.col("node").alias("b"))
+    one, two = prints.toDF("src", "a"), prints.toDF("dst", "b")
+    near = fingerprint_links(prints).join(one, "src").join(two, "dst").select("a", "b")
+    return same.union(near).select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst"))
+
+
 def alike_groups(df: DataFrame, least: float = LEAST, text: str = "text", small: int = SMALL) -> DataFrame:
     """df(uid, text) -> (uid, group): rows joined by links of Jaccard similarity least or more of their shingle sets; group is the smallest uid.
 
-    Equal sets are one node. Every pair that shares a bucket is compared by its whole sets (as 64-bit hashes), unless
-    other links join it already: in a large bucket all meet a few pivots, and what these leave apart is compared block by block.
+    Equal sets are one node. Operator 8's fingerprints link nodes first, as far as their sets bear it out. Every pair that
+    shares a MinHash bucket is then compared by its whole sets (as 64-bit hashes), unless other links join it already: in
+    a large bucket all meet a few pivots, and what these leave apart is compared block by block.
     """
-    kind = pa.schema([("uid", pa.int64()), ("d0", pa.int64()), ("d1", pa.int64()), ("n", pa.int64()), ("keys", pa.list_(pa.int64()))])
+    kind = pa.schema([("uid", pa.int64()), ("d0", pa.int64()), ("d1", pa.int64()), ("n", pa.int64()), ("fingerprint", pa.int64()), ("keys", pa.list_(pa.int64()))])
 
     def sketch(batches):
         keep_only("alike")
         for b in batches:
             for lo in range(0, b.num_rows, 1000):
                 part = b.slice(lo, 1000)
-                sets = [shingles(t) for t in part.column(1).to_pylist()]
+                texts = part.column(1).to_pylist()
+                sets = [shingles(t) for t in texts]
                 digest = np.frombuffer(b"".join([xxhash.xxh3_128_digest(s.tobytes()) for s in sets]), np.int64).reshape(-1, 2)
-                yield batch({"uid": part.column(0), "d0": np.ascontiguousarray(digest[:, 0]), "d1": np.ascontiguousarray(digest[:, 1]), "n": [len(s) for s in sets], "keys": [band_keys(s).tolist() if len(s) else [] for s in sets]}, kind)
+                yield batch({"uid": part.column(0), "d0": np.ascontiguousarray(digest[:, 0]), "d1": np.ascontiguousarray(digest[:, 1]), "n": [len(s) for s in sets], "fingerprint": [simhash(t) for t in texts], "keys": [band_keys(s).tolist() if len(s) else [] for s in sets]}, kind)
 
     def spelt(batches):
         keep_only("alike")
@@ -151,10 +167,10 @@ def alike_groups(df: DataFrame, least: float = LEAST, text: str = "text", small:
             yield batch({"uid": b.column(0), "grams": [shingles(t).tobytes() for t in b.column(1).to_pylist()]}, pa.schema([("uid", pa.int64()), ("grams", pa.binary())]))
 
     rows = df.select("uid", text)
-    prints = staged(rows.mapInArrow(tidy(sketch), "uid long, d0 long, d1 long, n long, keys array<long>"), "alike-prints")
-    nodes = staged(prints.groupBy("d0", "d1").agg(F.min("uid").alias("node"), F.first("n").alias("n"), F.first("keys").alias("keys")), "alike-nodes")
+    prints = staged(rows.mapInArrow(tidy(sketch), "uid long, d0 long, d1 long, n long, fingerprint long, keys array<long>"), "alike-prints")
+    nodes = staged(prints.groupBy("d0", "d1").agg(F.min("uid").alias("node"), F.min_by(F.struct("n", "fingerprint", "keys"), "uid").alias("x")).select("d0", "d1", "node", "x.*"), "alike-nodes")
     bands = nodes.select("node", "n", F.explode("keys").alias("key"))
-    met = staged(bands.join(bands.groupBy("key").agg(F.count("*").alias("m")).where("m > 1"), "key"), "alike-buckets")
+    buckets = met = staged(bands.join(bands.groupBy("key").agg(F.count("*").alias("m")).where("m > 1"), "key"), "alike-buckets")
     sets = staged(rows.join(met.select(F.col("node").alias("uid")).distinct(), "uid", "left_semi").mapInArrow(tidy(spelt), "uid long, grams binary"), "alike-sets")
 
     def pairs(a: DataFrame, b: DataFrame, apart: str) -> DataFrame:
@@ -162,20 +178,25 @@ def alike_groups(df: DataFrame, least: float = LEAST, text: str = "text", small:
         both = a.alias("a").join(b.alias("b"), "key").where(apart).where(F.least("a.n", "b.n") >= F.greatest("a.n", "b.n") * (least - 1e-9))
         return both.select(F.least("a.node", "b.node").alias("src"), F.greatest("a.node", "b.node").alias("dst"))
 
+    found = [forest(_verified(_fingerprint_pairs(nodes), sets, least))]
+    known = staged(components(found[0]), "alike-roots")
+    met = met.join(known, "node", "left").select("key", "node", "n", "m", F.coalesce("root", "node").alias("comp"))
     few, many = met.where(F.col("m") <= small), met.where(F.col("m") > small)
-    found = [_verified(pairs(few, few, "a.node < b.node"), sets, least)]
+    found.append(forest(_verified(pairs(few, few, "a.node < b.node and a.comp <> b.comp"), sets, least)))
     # a text that others were made from shares more of their buckets than they do of each other's
-    weight = many.groupBy("node").agg(F.sum("m").alias("weight"))
-    many = staged(many.join(weight, "node").select("key", "node", "n", "weight"), "alike-crowds")
-    open_rows, turn = many.withColumn("comp", F.col("node")), 0
+    many = many.groupBy("node").agg(F.first("n").alias("n"), F.first("comp").alias("comp"), F.sum("m").alias("weight"), F.collect_list("key").alias("keys"))
+    many = staged(many.select(F.explode("keys").alias("key"), "node", "n", "weight", "comp"), "alike-crowds")
+    open_rows, turn = many, 0
     crowded = not many.isEmpty()
     while crowded:
         share = F.pmod(F.xxhash64("node", F.lit(turn)), F.lit(PIVOTS))
         pivot = F.max_by(F.struct("node", "n", "comp"), F.struct("weight", F.xxhash64("node", F.lit(turn))))
         chosen = open_rows.groupBy("key", share.alias("share")).agg(pivot.alias("p")).select("key", "p.node", "p.n", "p.comp")
         found.append(_verified(pairs(open_rows, chosen, "a.comp <> b.comp"), sets, least))
-        roots = staged(components(_union(found)), "alike-roots")
-        now = many.join(roots, "node", "left").select("key", "node", "n", "weight", F.coalesce("root", "node").alias("comp"))
+        before, found = found, [forest(_union(found))]
+        release(*before)
+        roots = staged(components(found[0]), "alike-roots")
+        now = many.drop("comp").join(roots, "node", "left").select("key", "node", "n", "weight", F.coalesce("root", "node").alias("comp"))
         parts = staged(now.groupBy("key", "comp").agg(F.count("*").alias("c")), "alike-parts")
         largest = parts.groupBy("key").agg(F.max_by("comp", F.struct("c", "comp")).alias("top"), F.sum("c").alias("m"), F.count("*").alias("parts")).where("parts > 1")
         apart = staged(now.join(largest, "key").select("key", "node", "n", "weight", "comp", "top", "m"), "alike-open")
@@ -186,10 +207,10 @@ def alike_groups(df: DataFrame, least: float = LEAST, text: str = "text", small:
         if turn == ROUNDS or rest <= PIVOTS * rows_left:
             found.append(_crowds(apart, sets, least))
             break
-    roots = components(_union(found))
+    roots = components(forest(_union(found)))
     grouped = nodes.join(roots, "node", "left").select("d0", "d1", F.coalesce("root", "node").alias("group"))
     out = staged(prints.join(grouped, ["d0", "d1"]).select("uid", "group"), "alike-groups")
-    release(prints, nodes, met, sets, *found)
+    release(prints, nodes, buckets, sets, *found)
     return out
 
 

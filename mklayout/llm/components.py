@@ -2,10 +2,46 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import release, staged
+from .common import batch, release, staged, tidy
+
+#: Links that one task of forest() takes.
+FOREST = 250_000
+
+
+def forest(links: DataFrame) -> DataFrame:
+    """links(src, dst), staged: the same components by stars around each task's smallest nodes, at most a link a node and task. Staged links are released."""
+    kept = links if getattr(links, "staged_path", None) else staged(links, "links")
+    parts = max(1, -(-kept.count() // FOREST))
+    schema = pa.schema([("src", pa.int64()), ("dst", pa.int64())])
+
+    def run(batches):
+        root: dict[int, int] = {}
+
+        def find(x):
+            top = x
+            while (up := root.setdefault(top, top)) != top:
+                top = up
+            while root[x] != top:
+                root[x], x = top, root[x]
+            return top
+
+        for b in batches:
+            for x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                x, y = find(x), find(y)
+                root[max(x, y)] = min(x, y)
+        stars = [(find(x), x) for x in root]
+        stars = [(low, x) for low, x in stars if low != x]
+        for lo in range(0, len(stars), 50_000):
+            src, dst = zip(*stars[lo : lo + 50_000], strict=True)
+            yield batch({"src": src, "dst": dst}, schema)
+
+    out = staged(kept.coalesce(parts).mapInArrow(tidy(run), "src long, dst long"), "forest")
+    release(kept)
+    return out
 
 
 def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:

@@ -104,3 +104,22 @@ def test_crowded_buckets_lose_no_link(spark):
     half = [(i, i, sets[i]) for i in range(0, 260, 2)], [(i, i, sets[i]) for i in range(260)]
     links = _links_of(*half, 0.8)
     assert all(jaccard(sets[a], sets[b]) >= 0.8 for a, b in links) and len(links) < 260
+
+
+def test_fingerprints_link_first(spark):
+    """Operator 8's links are the stage's first candidates: all pairs of nodes within 3 bits are joined by them."""
+    from mklayout.llm.alike import _fingerprint_pairs
+
+    prints = [(0, 5), (1, 5), (2, 5 ^ 1 << 40), (3, 5 ^ 7 << 50), (4, ~5), (5, 5 ^ 1 << 40 ^ 7 << 30)]
+    got = {(r.src, r.dst) for r in _fingerprint_pairs(spark.createDataFrame(prints, "node long, fingerprint long")).collect()}
+    assert got == {(0, 1), (0, 2), (0, 3), (2, 5)}
+
+
+def test_links_shrink_to_a_forest(spark):
+    """A group of m near copies leaves m - 1 links in a task, however many pairs were alike."""
+    from mklayout.llm.components import components, forest
+
+    pairs = [(a, b) for a in range(60) for b in range(a)] + [(100, 101), (102, 101), (7, 7)]
+    stars = forest(spark.createDataFrame(pairs, "src long, dst long").coalesce(1))
+    assert sorted(map(tuple, stars.collect())) == [(0, i) for i in range(1, 60)] + [(100, 101), (100, 102)]
+    assert {r.node: r.root for r in components(stars).collect()} == {i: 0 for i in range(60)} | {100: 100, 101: 100, 102: 100}
