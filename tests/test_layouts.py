@@ -148,3 +148,20 @@ def test_key_dropping_and_trivial(spark):
 def test_row_ids_are_dense(spark):
     df = spark.createDataFrame([(3,), (1,), (1,), (2,)], "v int").repartition(4)
     assert [(r.v, r.row_id) for r in with_row_id(df).orderBy("row_id").collect()] == [(1, 0), (1, 1), (2, 2), (3, 3)]
+
+
+def test_least_loaded_reads_its_map_once(spark):
+    """The slot map, a whole graph layout, is made once: later steps read it from where it was staged."""
+    from mklayout.operators.backmap import resolve_conflicts
+
+    made = spark.sparkContext.accumulator(0)
+
+    def count(batches):
+        for b in batches:
+            made.add(len(b))
+            yield b
+
+    rows = spark.createDataFrame([(i, 0 if i < 60 else i % 2, i >= 80, 0) for i in range(100)], "row_id long, slot int, conflict boolean, raw_part int")
+    got = resolve_conflicts(rows.mapInPandas(count, rows.schema), 4).collect()
+    assert len(got) == 100 and made.value == 100
+    assert {r.slot for r in got if not r.conflict} == {0, 1} and {r.slot for r in got if r.conflict} <= {1, 2, 3}
