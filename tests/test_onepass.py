@@ -132,3 +132,38 @@ def test_no_combiner_is_local_on_both(spark):
         assert any(r.violating_values for r in check_locality(x, ["a", "b"]).collect())
     assert not any(r.violating_values for r in check_locality(layout_surrogate(df, ["a", "b"], 8, "constant"), ["a", "b"]).collect())
     assert plan_exchanges(df.groupBy("a").count()) == 1
+
+
+def test_the_plain_loop_is_the_method():
+    import random
+
+    from mklayout.operators.onepass import Assigner
+
+    r = random.Random(3)
+    values = [(f"a{r.randrange(60)}", f"b{r.randrange(60)}") for _ in range(3000)]
+    values[1500:1520] = [(None, v) for _, v in values[1500:1520]]
+    weights = [r.randrange(1, 5) for _ in values]
+    one, all_ = Assigner(2, 7), Assigner(2, 7)
+    want = [one.assign(v, w) for v, w in zip(values, weights)]
+    got = [x for lo in range(0, 3000, 100) for x in all_.assign_all(values[lo : lo + 100], weights[lo : lo + 100])]
+    assert got == want and (all_.sizes, all_.pointer, all_.cases, all_.maps) == (one.sizes, one.pointer, one.cases, one.maps)
+    assert min(one.cases) > 0
+
+
+@pytest.mark.parametrize("slots", [3, 200])
+def test_quality_by_combination_is_that_of_rows(spark, slots):
+    """Without the rows' layout: the same balance and rates, empty slots and NULLs included."""
+    from mklayout.functions import measures
+    from mklayout.operators.backmap import apply_layout
+    from mklayout.operators.exceptions import with_flags
+    from mklayout.operators.onepass import assign_combinations, assign_sequential, assigned_rows, combinations
+
+    df = spark.range(900).selectExpr("id as row_id", "nullif(id * 7919 % 41, 5) as a", "id * 31 % 37 % 29 as b")
+    by_units = measures.assigned_quality(assign_combinations(combinations(df, ["a", "b"], []), 2, slots), 2, slots)
+    by_rows = measures.assigned_quality(assigned_rows(df, ["a", "b"], slots, []), 2, slots)
+    for got, unit in ((by_units, "combination"), (by_rows, "row")):
+        laid = with_flags(apply_layout(df, assign_sequential(df, ["a", "b"], slots, [], unit=unit)), ["a", "b"])
+        x = measures.imbalance(laid, slots).first()
+        rates = {r.key: r.percent for r in measures.exception_rates(laid, ["a", "b"]).collect()}
+        assert (got["alpha"], got["alpha_nonempty"], got["empty"]) == (x.alpha, x.alpha_nonempty, x.empty_slots)
+        assert got["exc"] == pytest.approx([rates["a"], rates["b"]])
