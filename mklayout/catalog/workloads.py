@@ -7,7 +7,7 @@ customer's nation, region and segment (few values). Group `many` aggregates on t
 from __future__ import annotations
 
 import random
-from functools import reduce
+from functools import partial, reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -177,7 +177,20 @@ def _exp1(method, parts: list[int], names: list[str] | None = None):
     return run
 
 
-add("workload__exp1_onepass", _exp1(lambda rows, keys, n, order: onepass.assign_sequential(rows, keys, n, order, unit="combination"), [4, 32, 96]))
+
+
+@query("workload__exp1_onepass")
+def exp1_onepass(spark, sf_dir):
+    """Each key set's combinations are made once; the one-task assignments to 4, 32 and 96 slots run side by side and are measured by combination."""
+    def measured(name, keys, units, n):
+        q = measures.assigned_quality(onepass.assign_combinations(units, len(keys), n), len(keys), n)
+        return name, ",".join(keys), n, q["alpha"], q["alpha_nonempty"], q["empty"], [round(x, 3) for x in q["exc"]]
+
+    units = {name: (keys, onepass.combinations(rows, keys, order)) for name, (rows, keys, order) in key_sets(spark, sf_dir).items()}
+    out = measures.at_once([partial(measured, name, keys, u, n) for name, (keys, u) in units.items() for n in (4, 32, 96)])
+    return spark.createDataFrame(out, "name string, keys string, slots int, alpha double, alpha_nonempty double, empty_slots long, exceptions array<double>")
+
+
 add("workload__exp1_graph", _exp1(lambda rows, keys, n, order: hybrid.layout_graph(rows, keys, n, "expansion"), [4], ["two roles", "host and title", "few values, correlated", "roles and supplier"]))
 
 
