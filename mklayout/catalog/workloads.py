@@ -228,10 +228,14 @@ def order_sensitivity(spark, sf_dir):
 @query("workload__shuffled_arrivals")
 def shuffled_arrivals(spark, sf_dir):
     """The two roles in three random orders of arrival: exceptions and balance of each."""
-    rows, out = roles(spark, sf_dir), []
-    for seed in (1, 2, 3):
+    rows = roles(spark, sf_dir)
+
+    def measured(seed):
         mixed = rows.withColumn("turn", F.xxhash64("row_id", F.lit(seed)))
-        out.append((seed, *quality_row(mixed, ROLES, 4, onepass.assign_sequential(mixed, ROLES, 4, ["turn"]))))
+        q = measures.assigned_quality(onepass.assigned_rows(mixed, ROLES, 4, ["turn"]), 2, 4)
+        return seed, q["alpha"], q["alpha_nonempty"], q["empty"], [round(x, 3) for x in q["exc"]]
+
+    out = measures.at_once([partial(measured, seed) for seed in (1, 2, 3)])
     return spark.createDataFrame(out, "seed int, alpha double, alpha_nonempty double, empty_slots long, exceptions array<double>")
 
 
