@@ -308,11 +308,14 @@ def stored_bytes(spark, path: str) -> int:
 
 @query("workload__replication_cost", "SELECT CAST(5 AS BIGINT) AS copies, true AS about_as_many_times")
 def replication_cost(spark, sf_dir):
-    """A copy for each of five columns: about five times the bytes of one."""
+    """A copy for each of five columns, each with all lines: about five times the bytes of one."""
     copies = layouts(spark, sf_dir)["replicated"]
     sizes = {k: stored_bytes(spark, f"{work_dir(spark)}/{f.table}") for k, f in copies.items()}
     ratio = measures.storage_ratio(sizes, ROLES[0])
-    return spark.createDataFrame([(len(copies), 3.5 < ratio < 6.5)], "copies long, about_as_many_times boolean")
+    digest = lambda df: tuple(df.agg(F.count("*"), F.sum("l_orderkey"), F.sum("l_partkey")).first())
+    lines = digest(tables.read(spark, sf_dir, "lineitem"))
+    whole = sum(digest(f.df) == lines for f in copies.values())
+    return spark.createDataFrame([(whole, 3.5 < ratio < 6.5)], "copies long, about_as_many_times boolean")
 
 
 @query("workload__hierarchical_skew", BILL_SHIP + """, w AS (SELECT bill_cust % 4 AS a, ship_cust % 4 AS b, l_partkey % 4 AS c, l_suppkey % 4 AS d FROM bs)
