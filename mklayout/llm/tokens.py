@@ -18,6 +18,19 @@ ODD = re.compile(f"[{''.join(map(chr, SPACES))}]|<[|]")
 #: A run of non-space with the space before it. No pre-token of the two vocabularies crosses the end of such a run.
 RUN = re.compile(r"[ \n\t]*[^ \n\t]+|[ \n\t]+")
 LONGEST, HELD, MARKS = 48, 450_000, ".,;:!?"
+#: A run of letters of Latin-1 alone: one pre-token of either vocabulary, with the space before it where that keeps spaces.
+LETTERS = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+").fullmatch
+#: The byte-level alphabet: bytes that are no visible Latin-1 character are the code points from 256 on, in order.
+_SEEN = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+BYTES = {b: 256 + i for i, b in enumerate(b for b in range(256) if b not in _SEEN)}
+#: Normalizer and pre-tokenizer of the two vocabularies, as far as runs of letters tell them apart: whether case is folded, and the space kept.
+_LEVEL = {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True}
+_SPLIT = {"type": "Split", "pattern": {"Regex": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"}, "behavior": "Removed", "invert": True}
+_FOLD = [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]
+SHAPES = (
+    (None, _LEVEL | {"use_regex": True}),
+    ({"type": "Sequence", "normalizers": _FOLD}, {"type": "Sequence", "pretokenizers": [_SPLIT, _LEVEL | {"use_regex": False}]}),
+)
 
 
 def _keys(text: str) -> list[str]:
@@ -38,28 +51,60 @@ def _latin(text: str) -> bool:
     return True
 
 
+def _made_of(part) -> dict | None:
+    """The JSON of a tokenizer's normalizer or pre-tokenizer."""
+    return None if part is None else json.loads(part.__getstate__())
+
+
 class Encoder:
-    """Encodes whole texts; runs of at most LONGEST characters are remembered in two generations of HELD entries.
+    """Encodes whole texts; runs of at most LONGEST characters are remembered in two generations of held entries.
 
-    The memory only saves time: ids are those of encode(text, add_special_tokens=False) whatever it holds.
+    The memory only saves time: ids are those of encode(text, add_special_tokens=False) whatever it holds. Runs of
+    letters go to the library's model at once, which takes a quarter of the time of its whole path; a vocabulary file of
+    another shape than SHAPES takes that path for every run.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, held: int = HELD):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
+        self.held = held
         self.known: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
         self.wide = self.library.get_vocab_size() > 1 << 16
-        self.folds = "Lowercase" in json.dumps(json.loads(self.library.to_str())["normalizer"])
+        shape = _made_of(self.library.normalizer), _made_of(self.library.pre_tokenizer)
+        self.folds = "Lowercase" in json.dumps(shape[0])
+        self.model = self.library.model if shape in SHAPES else None
+        self.space = "" if self.folds else chr(BYTES[0x20])
         self.kind, self.code = np.dtype("<u4" if self.wide else "<u2"), "I" if self.wide else "H"
         self.marks = dict(zip(MARKS, self._direct(list(MARKS)), strict=True))
+        self.line = self._direct(["\n"])[0]
 
     def _direct(self, texts: list[str]) -> list[bytes]:
         code = self.code
         return [array(code, e.ids).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def _runs(self, keys: list[str]) -> list[bytes]:
+        """Ids of each run: letters by the model itself, what else there is by the library's whole path."""
+        code, model, space, out, rest = self.code, self.model, self.space, [], []
+        for k in keys:
+            lead = k[0]
+            word = k[1:] if lead == "\0" or lead == "\n" else k
+            if model is None or not LETTERS(word):
+                rest.append(len(out))
+                out.append(k[1:] if lead == "\0" else k if lead == "\n" else " " + k)
+                continue
+            if self.folds:
+                word = word.lower()
+            if not word.isascii():
+                word = word.encode().decode("latin-1").translate(BYTES)
+            ids = array(code, [t.id for t in model.tokenize(word if lead == "\0" or lead == "\n" else space + word)]).tobytes()
+            out.append(self.line + ids if lead == "\n" else ids)
+        for i, ids in zip(rest, self._direct([out[i] for i in rest]), strict=True):
+            out[i] = ids
+        return out
+
     def _raw(self, text: str) -> bytes:
         if ODD.search(text):
             return self._direct([text])[0]
@@ -76,7 +121,7 @@ class Encoder:
             bare = {k: k[:-1] for k in new if k[-1] in MARKS and len(c := k[-2:-1].lower()) == 1 and c.isalnum()}
             known.update({k: older[k] for k in bare.values() if k not in known and k in older})
             ask = list({bare.get(k, k) for k in new}.difference(known))
-            for k, ids in zip(ask, self._direct([k[1:] if k[0] == "\0" else k if k[0] == "\n" else " " + k for k in ask]), strict=True):
+            for k, ids in zip(ask, self._runs(ask), strict=True):
                 (known if len(k) < LONGEST else long)[k] = ids
             for k, base in bare.items():
                 (known if len(k) <= LONGEST else long)[k] = (long[base] if base in long else known[base]) + self.marks[k[-1]]
@@ -84,7 +129,7 @@ class Encoder:
             out = b"".join([long[k] if k in long else known[k] for k in keys])
         else:
             out = b"".join(map(known.__getitem__, keys))
-        if len(known) > HELD:
+        if len(known) > self.held:
             self.older, self.known = known, {}
         return out
 
@@ -99,9 +144,9 @@ class Encoder:
         return out
 
 
-def encoder(path: str) -> Encoder:
+def encoder(path: str, held: int = HELD) -> Encoder:
     """The worker's encoder for a vocabulary file."""
-    return keep_only(f"encoder {path}", lambda: Encoder(path))
+    return keep_only(f"encoder {held} {path}", lambda: Encoder(path, held))
 
 
 def vocabulary(name: str, path: str | None = None) -> str:

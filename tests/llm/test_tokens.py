@@ -45,6 +45,29 @@ def test_simple8b_round_trip(values, zeros):
         assert np.array_equal(simple8b.decode(words[lo:hi], offsets[1:3] - lo, n), ids[simple8b.BLOCK :][:n])
 
 
+LETTER_RUNS = "Zebraqx été\nÜberfluß ñandúes. STRAẞE  İx aªb µm x×y ÀÖØöøÿ don't Zebraqx\tqueux, \n\nodd\nend"
+
+
+@pytest.mark.parametrize("name", NAMES)
+def test_letters_go_to_the_model(name):
+    """New words of letters don't take the library's whole path, and have its ids."""
+    mine, sent = Encoder(vocabulary(name)), []
+    want, whole = mine.library.encode(LETTER_RUNS, add_special_tokens=False).ids, mine._direct
+    mine._direct = lambda texts: sent.extend(texts) or whole(texts)
+    assert mine.encode(LETTER_RUNS).tolist() == want
+    assert mine.encode("anst heontiher thedwh\nonou").tolist() == mine.library.encode("anst heontiher thedwh\nonou", add_special_tokens=False).ids
+    assert not any(w in x.lower() for x in sent for w in ("zebraqx", "thedwh", "onou"))
+
+
+def test_other_vocabularies_take_the_whole_path(tmp_path):
+    from tokenizers import pre_tokenizers
+
+    lib = Tokenizer.from_file(vocabulary(NAMES[0]))
+    lib.pre_tokenizer = pre_tokenizers.ByteLevel(add_prefix_space=True)
+    lib.save(str(tmp_path / "other.json"))
+    assert Encoder(str(tmp_path / "other.json")).model is None and Encoder(vocabulary(NAMES[0])).model is not None
+
+
 def expected(spark, sf, name, end):
     lib = Tokenizer.from_file(vocabulary(name))
     rows = sorted((r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect())
