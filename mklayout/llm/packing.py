@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import batch, tidy
-from .tokens import encoder, vocabulary
+from .tokens import HELD, encoder, vocabulary
 
 #: Context sizes, longest first; each is half of the one before.
 TIERS = (2048, 1024, 512, 256)
@@ -99,17 +99,18 @@ class Packer:
         return out
 
 
-def pack(df: DataFrame, tokenizer: str, end: int | None, id_col: str = "doc_id", text: str = "text", tiers: tuple[int, ...] = TIERS, pool: int = POOL) -> DataFrame:
+def pack(df: DataFrame, tokenizer: str, end: int | None, id_col: str = "doc_id", text: str = "text", tiers: tuple[int, ...] = TIERS, pool: int = POOL, held: int = HELD) -> DataFrame:
     """Pieces of packed sequences: id_col, start, length, ids (little-endian uint32 bytes), doc_tokens, sequence_id, offset, tier, step_group.
 
     No shuffle: every input partition packs its own documents, pool by pool, and pads one sequence at most. Null and
     empty texts have the end id only; repeated rows are packed as often as they come; ids may repeat or be null.
-    sequence_id and step_group start with the partition's number. tier is the window's size: its padded length.
+    sequence_id and step_group start with the partition's number. tier is the window's size: its padded length. held
+    bounds what a worker remembers of runs (see tokens.Encoder): time against memory, never the ids.
     """
     schema = pa.schema([(id_col, pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids", pa.binary()), ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64()), ("tier", pa.int32()), ("step_group", pa.int64())])
 
     def run(batches):
-        coder, packer, part = encoder(tokenizer), Packer(tiers), TaskContext.get().partitionId()
+        coder, packer, part = encoder(tokenizer, held), Packer(tiers), TaskContext.get().partitionId()
         docs: dict[int, tuple[int | None, np.ndarray]] = {}
         turn = sequence = group = 0
 

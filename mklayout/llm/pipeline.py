@@ -15,6 +15,8 @@ from .tokens import vocabulary
 
 #: A document is rejected from this score on; bytes of a string that must not repeat, whatever its words: 51 short words can have fewer and stay.
 REJECT, PASSAGE = 0.5, 200
+#: Runs that a packing worker remembers in a generation: the heap beside it has grown for the stages before.
+HELD = 50_000
 
 
 def _numbered(docs: DataFrame, name: str) -> DataFrame:
@@ -64,7 +66,7 @@ def passages_out(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of packed sequences, without the ids' bytes but their checksum. A null or empty text is its end id alone."""
-    out = packing.pack(docs, vocabulary("word_bpe_49k.json"), 1)
+    out = packing.pack(docs, vocabulary("word_bpe_49k.json"), 1, held=HELD)
     return out.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset", "tier", "step_group")
 
 

@@ -1,4 +1,5 @@
 import zlib
+from types import SimpleNamespace
 
 import numpy as np
 import pytest
@@ -68,6 +69,25 @@ def test_other_vocabularies_take_the_whole_path(tmp_path):
     assert Encoder(str(tmp_path / "other.json")).model is None and Encoder(vocabulary(NAMES[0])).model is not None
 
 
+def test_held_bounds_memory_not_ids():
+    """What an encoder remembers stays within two generations of held and a text's runs; forgetting changes no id."""
+    path = vocabulary(NAMES[1])
+    mine, texts = Encoder(path, held=100), [" ".join(f"w{chr(97 + i % 26)}{'xyz'[j % 3]}{j}" for j in range(40)) for i in range(40)]
+    for t in texts + texts:
+        assert mine.encode(t).tolist() == mine.library.encode(t, add_special_tokens=False).ids
+        assert len(mine.known) + len(mine.older) <= 2 * 140
+
+
+def test_pipeline_packs_with_little_memory(monkeypatch):
+    from mklayout.llm import packing, pipeline, tokens
+
+    got = {}
+    monkeypatch.setattr(packing, "pack", lambda df, *a, **k: got.update(k) or df)
+    monkeypatch.setattr(pipeline.F, "crc32", lambda c: SimpleNamespace(alias=str))
+    pipeline.packed(None, SimpleNamespace(select=lambda *c: c), "")
+    assert got["held"] < tokens.HELD
+
+
 def expected(spark, sf, name, end):
     lib = Tokenizer.from_file(vocabulary(name))
     rows = sorted((r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect())
