@@ -8,41 +8,42 @@ import numpy as np
 COUNTS = np.array([240, 1, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1])
 WIDTHS = np.array([0, 64, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60])
 BLOCK, ESCAPE = 1024, 1
-_LOW60 = np.uint64((1 << 60) - 1)
+#: Selectors from the one of fewest ids a word to the one of most, without the escape.
+_ORDER = (*range(15, 1, -1), 0)
+_MOST = int(COUNTS.max())
+#: Classes (see _classes) of ids of up to _BITS bits.
+_BITS = 20
+_SMALL = np.repeat(np.array((0, *range(2, 14)), np.uint8), np.diff([0, *(1 << WIDTHS[[0, *range(2, 14)]])]))
 
 
-def _plan(ids: np.ndarray) -> np.ndarray:
-    """Best selector for a word that starts at each position; a word never leaves its block."""
-    n = len(ids)
-    at = np.arange(n, dtype=np.int32)
-    left = np.minimum(BLOCK - at % BLOCK, n - at)
-    out = np.full(n, ESCAPE, np.int8)
-    todo = np.ones(n, bool)
-    # where no eight ids in a row have seven bits, words of eight or more could only end a block: leave them out
-    plain = n >= 64 and not (_windows(ids < 128) == 8).any()
-    for s in range(9, 16) if plain else (0, *range(2, 16)):
-        small = ids < (np.uint64(1) << np.uint64(WIDTHS[s]))
-        if s < 15 and not small.any():
-            continue
-        if small.all():
-            run = left
-        else:
-            stop = np.where(small, n, at)
-            run = np.minimum.accumulate(stop[::-1])[::-1] - at
-        fits = todo & (run >= np.minimum(COUNTS[s], left))
-        out[fits] = s
-        todo &= ~fits
-        if not todo.any():
-            break
+def _classes(ids: np.ndarray) -> np.ndarray:
+    """The least selector whose width holds each id, 16 where none does."""
+    if ids.max() < 1 << _BITS:
+        return _SMALL[ids]
+    out = _SMALL[np.minimum(ids, np.uint64((1 << _BITS) - 1))]
+    for s in (13, 14, 15):
+        out[ids >= np.uint64(1 << int(WIDTHS[s]))] = s + 1
     return out
 
 
-def _windows(small: np.ndarray) -> np.ndarray:
-    """How many of the eight values from each place on are small."""
-    x = small.astype(np.int8)
-    for w in (1, 2, 4):
-        x = x[:-w] + x[w:]
-    return x
+def _plan(ids: np.ndarray) -> np.ndarray:
+    """Best selector for a word that starts at each position; a word never leaves its block."""
+    n = len(ids)
+    blocks = -(-n // BLOCK)
+    # largest class of the ids from each place on, as many as a word has; what follows a block counts as zeros
+    top = np.zeros((blocks, BLOCK + _MOST - 1), np.uint8)
+    cls = np.zeros(blocks * BLOCK, np.uint8)
+    cls[:n] = _classes(ids)
+    top[:, :BLOCK] = cls.reshape(blocks, BLOCK)
+    out = np.full((blocks, BLOCK), ESCAPE, np.int8)
+    have = 1
+    for s in _ORDER:
+        while have < COUNTS[s]:
+            more = min(have, int(COUNTS[s]) - have)
+            top = np.maximum(top[:, :-more], top[:, more:])
+            have += more
+        np.putmask(out, top[:, :BLOCK] <= s, s)
+    return out.reshape(-1)[:n]
 
 
 def encode(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -55,33 +56,34 @@ def encode(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     first = np.arange(0, n, BLOCK)
     ends = np.minimum(first + BLOCK, n)
     # all blocks advance together, one word each a step
-    where, block, step = first.copy(), np.arange(len(first)), 0
-    starts, owners, steps = [], [], []
+    where, stop, begins, counts = first, ends, np.zeros(n, bool), COUNTS[best]
     while len(where):
-        starts.append(where)
-        owners.append(block)
-        steps.append(np.full(len(where), step))
-        where = where + COUNTS[best[where]]
-        go = where < ends[block]
-        where, block, step = where[go], block[go], step + 1
-    start, owner, turn = map(np.concatenate, (starts, owners, steps))
-    order = np.lexsort((turn, owner))
-    start, owner = start[order], owner[order]
+        begins[where] = True
+        where = where + counts[where]
+        go = where < stop
+        where, stop = where[go], stop[go]
+    start = np.flatnonzero(begins)
+    owner = start // BLOCK
     sel = best[start].astype(np.int64)
     size = np.where(sel == ESCAPE, 2, 1)
     place = np.cumsum(size) - size
     words = np.zeros(int(size.sum()), np.uint64)
     words[place] = sel.astype(np.uint64) << np.uint64(60)
-    padded = np.concatenate([ids, np.zeros(COUNTS.max(), np.uint64)])
+    padded = np.zeros((len(first), BLOCK + _MOST - 1), np.uint64)  # zeros after each block
+    full = n // BLOCK
+    padded[:full, :BLOCK] = ids[: full * BLOCK].reshape(full, BLOCK)
+    if full < len(first):
+        padded[full, : n - full * BLOCK] = ids[full * BLOCK :]
+    padded = padded.reshape(-1)
     for s in np.unique(sel):
-        mine = sel == s
+        mine = np.flatnonzero(sel == s)
         if s == ESCAPE:
             words[place[mine] + 1] = ids[start[mine]]
         elif s:
-            k = np.arange(COUNTS[s])
-            at = start[mine][:, None] + k
-            got = np.where(at < ends[owner[mine]][:, None], padded[at], np.uint64(0))
-            words[place[mine]] |= np.bitwise_or.reduce(got << (k * WIDTHS[s]).astype(np.uint64), axis=1)
+            at, got = start[mine] + owner[mine] * (_MOST - 1), np.zeros(len(mine), np.uint64)
+            for k in range(COUNTS[s]):
+                got |= padded[at + k] << np.uint64(k * WIDTHS[s])
+            words[place[mine]] |= got
     offsets = np.r_[place[np.searchsorted(owner, np.arange(len(first)))], len(words)]
     return words, offsets
 

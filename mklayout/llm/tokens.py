@@ -6,6 +6,7 @@ import json
 import os
 import re
 from array import array
+from unicodedata import normalize
 
 import numpy as np
 
@@ -15,9 +16,12 @@ from .common import keep_only
 SPACES = (0, *range(0x0B, 0x0E), *range(0x1C, 0x20), 0x85, 0xA0, 0x1680, 0x180E, *range(0x2000, 0x200C), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000, 0xFEFF)
 #: Odd white space or a special token's start: such texts go to the library whole.
 ODD = re.compile(f"[{''.join(map(chr, SPACES))}]|<[|]")
+_ODD_LATIN = bytes(c for c in SPACES if c < 256)
 #: A run of non-space with the space before it. No pre-token of the two vocabularies crosses the end of such a run.
 RUN = re.compile(r"[ \n\t]*[^ \n\t]+|[ \n\t]+")
-LONGEST, HELD, MARKS = 48, 450_000, ".,;:!?"
+LONGEST, HELD = 48, 450_000
+#: Marks of ASCII but the apostrophe, which may begin a pre-token of letters: after a letter or digit they are one pre-token.
+MARKS = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
 #: A run of letters of Latin-1 alone: one pre-token of either vocabulary, with the space before it where that keeps spaces.
 LETTERS = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+").fullmatch
 #: The byte-level alphabet: bytes that are no visible Latin-1 character are the code points from 256 on, in order.
@@ -42,13 +46,19 @@ def _keys(text: str) -> list[str]:
     return keys
 
 
-def _latin(text: str) -> bool:
-    """Whether lower case is one to one here and nothing composes: then a vocabulary that folds case may be given lower case."""
+def _latin(text: str) -> bytes | None:
+    """A text of Latin-1 as its bytes. Lower case is one to one there and nothing composes: a vocabulary that folds case may be given lower case."""
     try:
-        text.encode("latin-1")
+        return text.encode("latin-1")
     except UnicodeEncodeError:
-        return False
-    return True
+        return None
+
+
+def _odd(text: str, latin: bytes | None) -> bool:
+    """Whether ODD is found; in Latin-1 by bytes, which takes a fraction of the time."""
+    if latin is None:
+        return ODD.search(text) is not None
+    return len(latin.translate(None, _ODD_LATIN)) < len(latin) or b"<|" in latin
 
 
 def _made_of(part) -> dict | None:
@@ -56,6 +66,28 @@ def _made_of(part) -> dict | None:
     return None if part is None else json.loads(part.__getstate__())
 
 
+class _Held(dict):
+    """Ids by run of one generation; a run that is not there comes from the generation before, or is asked for."""
+
+    def __init__(self, ask, older: dict[str, bytes]):
+        self.ask, self.older, self.long = ask, older, []
+
+    def __missing__(self, key: str) -> bytes:
+        ids = self.older.get(key)
+        if ids is None:
+            ids = self.ask(key)
+        self[key] = ids
+        if len(key) > LONGEST:
+            self.long.append(key)
+        return ids
+
+    def end_text(self) -> None:
+        """Forget the long runs, which are held for one text only."""
+        for key in self.long:
+            del self[key]
+        self.long.clear()
+
+
 class Encoder:
     """Encodes whole texts; runs of at most LONGEST characters are remembered in two generations of held entries.
 
@@ -70,67 +102,52 @@ class Encoder:
 
         self.library = Tokenizer.from_file(path)
         self.held = held
-        self.known: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
+        self.known = _Held(self._run, self.older)
         self.wide = self.library.get_vocab_size() > 1 << 16
         shape = _made_of(self.library.normalizer), _made_of(self.library.pre_tokenizer)
         self.folds = "Lowercase" in json.dumps(shape[0])
         self.model = self.library.model if shape in SHAPES else None
         self.space = "" if self.folds else chr(BYTES[0x20])
         self.kind, self.code = np.dtype("<u4" if self.wide else "<u2"), "I" if self.wide else "H"
-        self.marks = dict(zip(MARKS, self._direct(list(MARKS)), strict=True))
         self.line = self._direct(["\n"])[0]
 
     def _direct(self, texts: list[str]) -> list[bytes]:
         code = self.code
         return [array(code, e.ids).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _runs(self, keys: list[str]) -> list[bytes]:
-        """Ids of each run: letters by the model itself, what else there is by the library's whole path."""
-        code, model, space, out, rest = self.code, self.model, self.space, [], []
-        for k in keys:
-            lead = k[0]
-            word = k[1:] if lead == "\0" or lead == "\n" else k
-            if model is None or not LETTERS(word):
-                rest.append(len(out))
-                out.append(k[1:] if lead == "\0" else k if lead == "\n" else " " + k)
-                continue
-            if self.folds:
-                word = word.lower()
-            if not word.isascii():
-                word = word.encode().decode("latin-1").translate(BYTES)
-            ids = array(code, [t.id for t in model.tokenize(word if lead == "\0" or lead == "\n" else space + word)]).tobytes()
-            out.append(self.line + ids if lead == "\n" else ids)
-        for i, ids in zip(rest, self._direct([out[i] for i in rest]), strict=True):
-            out[i] = ids
-        return out
+    def _run(self, key: str) -> bytes:
+        """Ids of a run: letters by the model itself, marks after them as a run of their own, what else there is by the library's whole path."""
+        if key.isascii() and key.isalpha():
+            lead, word, plain = "", key, True
+        else:
+            bare = key.rstrip(MARKS)
+            # unless lower case or composition ends the letter in something else
+            if bare != key and self.model is not None and (c := bare[-1:]).isalnum() and len(normalize("NFC", c).lower()) == 1:
+                return self.known[bare] + self.known["\0" + key[len(bare) :]]
+            lead = key[0] if key[0] in "\0\n" else ""
+            word = key[1:] if lead else key
+            plain = LETTERS(word) is not None
+        if not plain or self.model is None:
+            return self._direct([word if lead == "\0" else key if lead else " " + key])[0]
+        if self.folds:
+            word = word.lower()
+        if not word.isascii():
+            word = word.encode().decode("latin-1").translate(BYTES)
+        ids = array(self.code, [t.id for t in self.model.tokenize(word if lead else self.space + word)]).tobytes()
+        return self.line + ids if lead == "\n" else ids
 
     def _raw(self, text: str) -> bytes:
-        if ODD.search(text):
+        latin = _latin(text)
+        if _odd(text, latin):
             return self._direct([text])[0]
-        if self.folds and _latin(text):
+        if self.folds and latin is not None:
             text = text.lower()
-        keys, known = _keys(text), self.known
-        missing = set(keys).difference(known)
-        long = {}
-        if missing:
-            older = self.older
-            known.update({k: older[k] for k in missing if k in older})
-            new = [k for k in missing if k not in older]
-            # a mark after a letter or digit is a pre-token of its own, unless lower case ends the letter in a mark
-            bare = {k: k[:-1] for k in new if k[-1] in MARKS and len(c := k[-2:-1].lower()) == 1 and c.isalnum()}
-            known.update({k: older[k] for k in bare.values() if k not in known and k in older})
-            ask = list({bare.get(k, k) for k in new}.difference(known))
-            for k, ids in zip(ask, self._runs(ask), strict=True):
-                (known if len(k) < LONGEST else long)[k] = ids
-            for k, base in bare.items():
-                (known if len(k) <= LONGEST else long)[k] = (long[base] if base in long else known[base]) + self.marks[k[-1]]
-        if long:
-            out = b"".join([long[k] if k in long else known[k] for k in keys])
-        else:
-            out = b"".join(map(known.__getitem__, keys))
-        if len(known) > self.held:
-            self.older, self.known = known, {}
+        out = b"".join(map(self.known.__getitem__, _keys(text)))
+        self.known.end_text()
+        if len(self.known) > self.held:
+            self.known.older = {}  # or no generation would ever go
+            self.older, self.known = self.known, _Held(self._run, self.known)
         return out
 
     def encode(self, text: str | None, end: int | None = None) -> np.ndarray:

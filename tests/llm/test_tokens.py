@@ -60,6 +60,38 @@ def test_letters_go_to_the_model(name):
     assert not any(w in x.lower() for x in sent for w in ("zebraqx", "thedwh", "onou"))
 
 
+MARKED = "Zebraqx&&& Zebraqx,%%% queux!! été...\nÜberfluß### queux's, .queux. x-- 7$$$ 'S! İ.. aİ,, \ufb1d,, ª;; 中,. ,,, \"queux\" <queux> [x]_"
+
+
+@pytest.mark.parametrize("name", NAMES)
+def test_marks_after_letters_leave_them_to_the_model(name):
+    """Words with several marks after them don't take the library's whole path either, and have its ids."""
+    mine, sent = Encoder(vocabulary(name)), []
+    want, whole = mine.library.encode(MARKED, add_special_tokens=False).ids, mine._direct
+    mine._direct = lambda texts: sent.extend(texts) or whole(texts)
+    assert mine.encode(MARKED).tolist() == want
+    assert mine.encode("Plainx&&& plainx,%%%\nplainx### plainx.").tolist() == mine.library.encode("Plainx&&& plainx,%%%\nplainx### plainx.", add_special_tokens=False).ids
+    assert not any(w in x.lower() for x in sent for w in ("zebraqx", "überfluß", "plainx"))
+
+
+@settings(max_examples=100, deadline=None)
+@given(st.lists(st.tuples(st.sampled_from([0, 1, 3, 127, 128, 1023, 4095, 32767, 50256, 2**20, 2**30, 2**60, 2**64 - 1]), st.integers(1, 300)), min_size=1, max_size=12))
+def test_simple8b_takes_the_fullest_word(runs):
+    """Each word is the one that holds most of what its block has left; its place by hand, an id at a time."""
+    ids = np.concatenate([np.full(n, v, np.uint64) for v, n in runs])
+    words, offsets = simple8b.encode(ids)
+    sizes = []
+    for first in range(0, len(ids), simple8b.BLOCK):
+        rest, size = ids[first : first + simple8b.BLOCK].tolist(), 0
+        while rest:
+            fit = next((int(simple8b.COUNTS[s]) for s in (0, *range(2, 16)) if all(v < 1 << int(simple8b.WIDTHS[s]) for v in rest[: simple8b.COUNTS[s]])), None)
+            size += 1 if fit else 2
+            rest = rest[fit or 1 :]
+        sizes.append(size)
+    assert np.diff(offsets).tolist() == sizes and len(words) == sum(sizes)
+    assert np.array_equal(simple8b.decode(words, offsets, len(ids)), ids)
+
+
 def test_other_vocabularies_take_the_whole_path(tmp_path):
     from tokenizers import pre_tokenizers
 
@@ -78,6 +110,16 @@ def test_held_bounds_memory_not_ids():
         assert len(mine.known) + len(mine.older) <= 2 * 140
 
 
+def test_long_runs_are_held_for_one_text():
+    mine, sent = Encoder(vocabulary(NAMES[0]), held=3), []
+    whole, mine._direct = mine._direct, lambda texts: sent.extend(texts) or whole(texts)
+    text = "one " + "1a" * 40 + " two " + "1a" * 40 + " " + "1a" * 40 + ", three four"
+    for _ in range(2):
+        assert mine.encode(text).tolist() == mine.library.encode(text, add_special_tokens=False).ids
+        assert max(map(len, [*mine.known, *mine.older])) < 80 and not mine.older.older
+    assert sum("1a" * 40 in x for x in sent) == 2  # once a text
+
+
 def test_pipeline_packs_with_little_memory(monkeypatch):
     from mklayout.llm import packing, pipeline, tokens
 
